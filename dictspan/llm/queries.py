@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
+from dictspan.llm.langid import op9_language_id
 from dictspan.llm.mixing import op10_mix_sources
 from dictspan.llm.simhash import op1_simhash_near_dedup
+from dictspan.llm.toxicity import op3_toxicity
 
 
 def queries() -> dict:
-    return {"op1_simhash_near_dedup": op1_simhash_near_dedup, "op10_mix_sources": op10_mix_sources}
+    found = [op1_simhash_near_dedup, op3_toxicity, op9_language_id, op10_mix_sources]
+    return {f.__name__: f for f in found}
 
 
 def oracle_sql() -> dict[str, str]:
