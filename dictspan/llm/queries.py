@@ -7,11 +7,12 @@ from dictspan.llm.langid import op9_language_id
 from dictspan.llm.mixing import op10_mix_sources
 from dictspan.llm.pii import op5_pii
 from dictspan.llm.simhash import op1_simhash_near_dedup
+from dictspan.llm.substrings import op7_substring_dedup
 from dictspan.llm.toxicity import op3_toxicity
 
 
 def queries() -> dict:
-    found = [op1_simhash_near_dedup, op2_decontaminate, op3_toxicity, op5_pii, op9_language_id, op10_mix_sources]
+    found = [op1_simhash_near_dedup, op2_decontaminate, op3_toxicity, op5_pii, op7_substring_dedup, op9_language_id, op10_mix_sources]
     return {f.__name__: f for f in found}
 
 
