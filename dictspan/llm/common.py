@@ -18,15 +18,21 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """Write ``df`` to the session's checkpoint folder and read it from there.
+def shared_folder(spark: SparkSession) -> str:
+    """The session's checkpoint folder, which all executors share.
 
-    ``spark.checkpoint.dir`` names a folder that all executors share.  Only
-    where it is unset (tests in one JVM) is a temporary folder taken.
+    It is the one that ``spark.checkpoint.dir`` names; only where none is set
+    (tests in one JVM) is a temporary folder taken.
     """
-    sc = df.sparkSession.sparkContext
+    sc = spark.sparkContext
     if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(tempfile.mkdtemp(prefix="checkpoints-"))
+        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoints-"))
+    return sc.getCheckpointDir()
+
+
+def cut(df: DataFrame) -> DataFrame:
+    """Write ``df`` to the shared folder and read it from there."""
+    shared_folder(df.sparkSession)
     return df.checkpoint()
 
 
@@ -153,7 +159,7 @@ def components(links: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     alone = both.where("lo = hi").select(F.col("lo").alias("node"))
     edges = cut(both.where("lo < hi"))
     nodes = edges.select(F.col("lo").alias("node")).union(edges.select(F.col("hi").alias("node"))).union(alone).distinct()
-    first, state = edges, None
+    state = None
     while True:
         sym = edges.select(F.col("lo").alias("u"), F.col("hi").alias("v")).union(edges.select(F.col("hi").alias("u"), F.col("lo").alias("v")))
         low = sym.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
@@ -166,6 +172,5 @@ def components(links: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
         if now == state:
             break
         state = now
-    del first
     roots = edges.groupBy("hi").agg(F.min("lo").alias("root"))
     return nodes.join(roots, nodes.node == roots.hi, "left").select("node", F.coalesce("root", "node").alias("root"))

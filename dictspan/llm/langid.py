@@ -181,8 +181,8 @@ def pooled(p: dict, data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
     return out / np.maximum(size, 1)[:, None]
 
 
-def identify(docs: DataFrame, learn_from: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "lang") -> DataFrame:
-    """(id, text-independent columns dropped) ``id, language, score`` of every row of ``docs``."""
+def identify(docs: DataFrame, learn_from: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "lang", keep: tuple[str, ...] = ()) -> DataFrame:
+    """``id, language, score`` of every row of ``docs``; ``keep`` names columns to carry, as kept_<name>."""
     names, windows, labels = labelled_windows(learn_from.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), F.col(label_col).cast("string").alias("label")))
     p = train(windows, labels, len(names)) if windows else None
 
@@ -200,10 +200,14 @@ def identify(docs: DataFrame, learn_from: DataFrame, id_col: str = "doc_id", tex
                 score[lo:hi] = means[np.arange(hi - lo), best].clip(0, 1)
                 lang += [names[k] for k in best]
             lang = [x if ok else UNKNOWN for x, ok in zip(lang, letters)]
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(lang, pa.string()), pa.array(np.where(letters, score, 0.0))], ["id", "language", "score"])
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(lang, pa.string()), pa.array(np.where(letters, score, 0.0)), *(b.column(3 + i) for i in range(len(keep)))], names_out)
 
+    kinds = dict(docs.dtypes)
+    names_out = ["id", "language", "score", *(f"kept_{c}" for c in keep)]
+    types = [kinds[id_col], "string", "double", *(kinds[c] for c in keep)]
     letter = F.coalesce(F.col(text_col).rlike("\\p{L}"), F.lit(False))
-    return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), letter.alias("letters")).mapInArrow(run, f"id {dict(docs.dtypes)[id_col]}, language string, score double")
+    rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), letter.alias("letters"), *(F.col(c).alias(f"kept_{c}") for c in keep))
+    return rows.mapInArrow(run, ", ".join(f"`{n}` {t}" for n, t in zip(names_out, types)))
 
 
 def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
