@@ -9,6 +9,8 @@ exchange of the documents again.
 
 from __future__ import annotations
 
+import ctypes
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -22,10 +24,30 @@ SHARD_ENTRIES = 3 << 20
 LARGEST = np.int64(2**63 - 1)
 
 
-def dealt(docs: DataFrame, id_col: str, text_col: str, keep: tuple = ()) -> tuple[DataFrame, int, int]:
+def tidy() -> None:
+    """Give freed arrays back to the system, so that reused workers stay at the size of one block."""
+    try:
+        libc = ctypes.CDLL("libc.so.6")
+        libc.mallopt(-3, 1 << 20)  # larger arrays are mapped, and unmapped when freed
+        libc.malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
+    pa.default_memory_pool().release_unused()
+
+
+def tidied(run, *args):
+    """``run(*args)`` between two calls of `tidy`."""
+    tidy()
+    try:
+        return run(*args)
+    finally:
+        tidy()
+
+
+def dealt(docs: DataFrame, id_col: str, text_col: str, keep: tuple = (), block_bytes: int | None = None) -> tuple[DataFrame, int, int]:
     """Documents (id, text, kept columns, blk) in one exchange by block; number of blocks; bytes of text."""
     total = text_bytes(docs, text_col)
-    n = max(1, -(-total // BLOCK_BYTES))
+    n = max(1, -(-total // (block_bytes or BLOCK_BYTES)))
     frame = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"), *keep, F.pmod(F.xxhash64(F.col(id_col)), F.lit(n)).cast("int").alias("blk"))
     return frame.repartition("blk"), n, total
 

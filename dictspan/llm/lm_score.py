@@ -27,14 +27,19 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dictspan.llm.blocks import SHARD_ENTRIES, block_words, dealt, narrow, widened
+from dictspan.llm.blocks import block_words, dealt, narrow, tidied, widened
 from dictspan.llm.common import crc_mod, mixed, table
 from dictspan.llm.ngram_trie import DECODED, NgramTrie
 
 ORDER = 3
 #: Smoothing masses of the contexts of one and of two words.
 MU = (1000.0, 20.0)
+#: Bits of a word's key among the successors of one and of two words (whole bytes).  A word that
+#: never followed a context is mistaken for one of its m successors with probability m / 2**bits.
+KEY_BITS = (32, 24)
 END = np.uint64(0x1D8AF066A5C0F2C3)
+#: Text of a block, and entries of a shard; both bound what a worker holds.
+BLOCK_BYTES, SHARD_ENTRIES = 9 << 20, 1_000_000
 #: Documents of the sample that finds words with a large share.
 SAMPLE = 2000
 _SENT = "shard int, blk int, data array<binary>"
@@ -46,7 +51,7 @@ def tokens(block: pa.Table) -> tuple[np.ndarray, np.ndarray]:
     """(hash, row) of all tokens of a block, each row closed by the end token."""
     h, rows, counts = block_words(block, lower=True)
     n = len(counts)
-    out, where = np.full(len(h) + n, END, np.uint64), np.repeat(np.arange(n), counts + 1)
+    out, where = np.full(len(h) + n, END, np.uint64), np.repeat(np.arange(n, dtype=np.int32), counts + 1)
     out[np.arange(len(h)) + rows] = h
     return out, where
 
@@ -55,25 +60,25 @@ class Grams:
     """Distinct n-grams of a block as a trie of arrays, dealt to shards."""
 
     def __init__(self, h: np.ndarray, rows: np.ndarray, train: np.ndarray, order: int, shards: int, hot: dict[int, int]):
-        key = mixed(h) >> np.uint64(32)
-        self.words, self.ids = np.unique(h, return_inverse=True)
-        self.counts = [np.bincount(self.ids, train, len(self.words)).astype(np.uint64)]
-        self.parents, self.keys, self.back = [], [], [self.ids]
-        above = self.ids.astype(np.int64)
+        key = (mixed(h) >> np.uint64(32)).astype(np.uint32)
+        self.words, ids = np.unique(h, return_inverse=True)
+        ids = ids.astype(np.int32)
+        self.counts = [np.bincount(ids, train, len(self.words)).astype(np.uint32)]
+        self.parents, self.keys, self.back = [], [], [ids]
+        above = ids
         for k in range(1, order):
             m = max(0, len(h) - k)
-            ok = rows[:m] == rows[k:]
-            at = np.flatnonzero(ok)
-            comp, back = np.unique(above[at].astype(np.uint64) << np.uint64(32) | key[at + k], return_inverse=True)
-            self.parents.append((comp >> np.uint64(32)).astype(np.int64))
-            self.keys.append(comp & np.uint64(0xFFFFFFFF))
-            self.counts.append(np.bincount(back, train[at], len(comp)).astype(np.uint64))
-            node = np.full(len(h), -1, np.int64)  # n-gram that begins at a token
-            node[at] = back
-            self.back.append(node)
-            above = node
-            rows_ok = np.zeros(len(h), bool)
-            rows_ok[at] = True
+            at = np.flatnonzero(rows[:m] == rows[k:])
+            last = key[at + k] >> np.uint32(32 - KEY_BITS[k - 1])
+            comp, back = np.unique(above[at].astype(np.uint64) << np.uint64(32) | last, return_inverse=True)
+            self.parents.append((comp >> np.uint64(32)).astype(np.int32))
+            self.keys.append((comp & np.uint64(0xFFFFFFFF)).astype(np.uint32))
+            self.counts.append(np.bincount(back, train[at], len(comp)).astype(np.uint32))
+            above = np.full(len(h), -1, np.int32)  # n-gram that begins at a token
+            above[at] = back
+            self.back.append(above)
+            del comp, back, at, last
+        del key
         # shards of the words, and of the n-grams by their second word
         home = ((self.words >> np.uint64(32)) * np.uint64(shards) >> np.uint64(32)).astype(np.int64)
         spread = np.ones(len(self.words), np.int64)
@@ -93,17 +98,18 @@ class Grams:
         for k in range(1, order):
             p = self.parents[k - 1]
             if k == 1:
-                turn = (self.keys[0] * spread[p].astype(np.uint64) >> np.uint64(32)).astype(np.int64)
-                s = (home[p] + turn) % shards
+                turn = (self.keys[0].astype(np.int64) * spread[p]) >> KEY_BITS[0]
+                s = ((home[p] + turn) % shards).astype(np.int32)
+                del turn
             else:
                 s = up[p]
-            by = np.argsort(s, kind="stable")
+            by = np.argsort(s, kind="stable").astype(np.int32)
             self.orders.append(by)
             self.edges.append(np.searchsorted(s[by], np.arange(shards + 1)))
             if k == 1:
-                self.inst_parent.append(np.searchsorted(code, s[by] << 40 | p[by]))
+                self.inst_parent.append(np.searchsorted(code, s[by].astype(np.int64) << 40 | p[by]).astype(np.int32))
             else:
-                place = np.empty(len(up), np.int64)
+                place = np.empty(len(up), np.int32)
                 place[self.orders[-2]] = np.arange(len(up))
                 self.inst_parent.append(place[p[by]])
             up = s
@@ -112,11 +118,11 @@ class Grams:
         """What a shard needs: words, their counts, which are at home; then children, keys and counts by level."""
         a, b = self.inst_edges[s], self.inst_edges[s + 1]
         nodes = self.inst_node[a:b]
-        out = [narrow(self.words[nodes], 64), narrow(self.counts[0][nodes], 32), np.packbits(self.inst_first[a:b]).tobytes()]
-        for by, edges, parent, keys, counts in zip(self.orders, self.edges, self.inst_parent, self.keys, self.counts[1:]):
+        out = [narrow(self.words[nodes], 64), narrow(self.counts[0][nodes].astype(np.uint64), 32), np.packbits(self.inst_first[a:b]).tobytes()]
+        for by, edges, parent, keys, counts, bits in zip(self.orders, self.edges, self.inst_parent, self.keys, self.counts[1:], KEY_BITS):
             lo, hi = edges[s], edges[s + 1]
             children = np.bincount(parent[lo:hi] - a, minlength=b - a)
-            out += [narrow(children.astype(np.uint64), 32), narrow(keys[by[lo:hi]], 32), narrow(counts[by[lo:hi]], 32)]
+            out += [narrow(children.astype(np.uint64), 32), narrow(keys[by[lo:hi]].astype(np.uint64), bits), narrow(counts[by[lo:hi]].astype(np.uint64), 32)]
             a, b = lo, hi
         return out
 
@@ -136,7 +142,7 @@ def answer(sent: pa.Table, blocks: int, order: int, mu: tuple[float, ...]) -> pa
     inverse, asked = [back], []
     for k in range(1, order):
         children = np.concatenate([widened(p[3 * k], 32) for p in parts]).astype(np.int64)
-        key = [widened(p[3 * k + 1], 32) for p in parts]
+        key = [widened(p[3 * k + 1], KEY_BITS[k - 1]) for p in parts]
         cuts.append(np.cumsum([len(x) for x in key]))
         comp, back = np.unique(np.repeat(inverse[-1], children).astype(np.uint64) << np.uint64(32) | np.concatenate(key), return_inverse=True)
         counts.append(np.bincount(back, np.concatenate([widened(p[3 * k + 2], 32) for p in parts]), len(comp)).astype(np.uint64))
@@ -179,7 +185,7 @@ class Model:
     def grams(self, block: pa.Table) -> tuple[Grams, np.ndarray, np.ndarray, np.ndarray]:
         h, rows = tokens(block)
         held = block.column("held").combine_chunks().fill_null(False).to_numpy(zero_copy_only=False).astype(bool)
-        return Grams(h, rows, (~held)[rows].astype(np.float64), self.order, self.shards, self.hot), h, rows, held
+        return Grams(h, rows, (~held)[rows].astype(np.float32), self.order, self.shards, self.hot), h, rows, held
 
     def send(self, block: pa.Table) -> pa.Table:
         g, *_ = self.grams(block)
@@ -217,7 +223,7 @@ class Model:
                 if k < self.order - 1:
                     backs[k][at] = np.frombuffer(data[i], np.uint8)
                     i += 1
-        c = word_count[g.ids].astype(np.float64)
+        c = word_count[g.back[0]].astype(np.float64)
         p = (c + 1) / (n + v + 1)
         base = np.log10(p)
         for k in range(1, self.order):
@@ -252,16 +258,16 @@ def frequent_words(docs: DataFrame, share: float, n: int, sample: int = SAMPLE)
 def score_texts(docs: DataFrame, held, id_col: str = "doc_id", text_col: str = "text", order: int = ORDER, mu: tuple[float, ...] = MU) -> DataFrame:
     """Scores of all rows; rows for which the column ``held`` is true are not learnt from."""
     frame = docs.withColumn("held_", F.coalesce(held, F.lit(False)))
-    blocks, n_blocks, total = dealt(frame, id_col, text_col, (F.col("held_").alias("held"),))
+    blocks, n_blocks, total = dealt(frame, id_col, text_col, (F.col("held_").alias("held"),), BLOCK_BYTES)
     shards = max(1, -(-(total // 5) // SHARD_ENTRIES))
     hot = {}
     if shards > 1:
         found = frequent_words(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")), 1 / (4 * shards), docs.count())
         hot = {w: min(shards, int(4 * share * shards) + 1) for w, share in found.items()}
     model = Model(order, mu, n_blocks, shards, hot)
-    sent = blocks.groupBy("blk").applyInArrow(lambda block: model.send(block), _SENT)
-    back = sent.groupBy("shard").applyInArrow(lambda sent: model.answer(sent), _BACK)
-    return blocks.groupBy("blk").cogroup(back.groupBy("blk")).applyInArrow(lambda key, block, got: model.finish(key, block, got), _SCHEMA)
+    sent = blocks.groupBy("blk").applyInArrow(lambda block: tidied(model.send, block), _SENT)
+    back = sent.groupBy("shard").applyInArrow(lambda sent: tidied(model.answer, sent), _BACK)
+    return blocks.groupBy("blk").cogroup(back.groupBy("blk")).applyInArrow(lambda key, block, got: tidied(model.finish, key, block, got), _SCHEMA)
 
 
 def op8_lm_score(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dictspan.llm.blocks import SHARD_ENTRIES, block_words, dealt, ids_of, narrow, shard_edges, widened
+from dictspan.llm.blocks import SHARD_ENTRIES, block_words, dealt, ids_of, narrow, shard_edges, tidied, widened
 from dictspan.llm.common import joined_hash, table
 
 WINDOW, LEVELS = 13, 2
@@ -148,7 +148,7 @@ class Levels:
 
 
 def _steps(side: Levels, level: int):
-    return (lambda block: side.send(block, None, level)), (lambda key, block, got: side.send(block, got, level)), (lambda sent: side.answer(sent, level))
+    return (lambda block: tidied(side.send, block, None, level)), (lambda key, block, got: tidied(side.send, block, got, level)), (lambda sent: tidied(side.answer, sent, level))
 
 
 def repeated_words(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", window: int = WINDOW, levels: int = LEVELS, text: bool = False) -> DataFrame:
