@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dictspan.llm.blocks import block_words, dealt, narrow, tidied, widened
+from dictspan.llm.blocks import block_words, dealt, narrow, tidied, unpacked, widened
 from dictspan.llm.common import crc_mod, mixed, table
 from dictspan.llm.ngram_trie import DECODED, NgramTrie
 
@@ -187,7 +187,8 @@ class Model:
         held = block.column("held").combine_chunks().fill_null(False).to_numpy(zero_copy_only=False).astype(bool)
         return Grams(h, rows, (~held)[rows].astype(np.float32), self.order, self.shards, self.hot), h, rows, held
 
-    def send(self, block: pa.Table) -> pa.Table:
+    def send(self, packed: pa.Table) -> pa.Table:
+        block = unpacked(packed)
         g, *_ = self.grams(block)
         used = [s for s in range(self.shards) if g.inst_edges[s] < g.inst_edges[s + 1]]
         blk = block.column("blk")[0].as_py()
@@ -196,7 +197,8 @@ class Model:
     def answer(self, sent: pa.Table) -> pa.Table:
         return answer(sent, self.blocks, self.order, self.mu)
 
-    def finish(self, key, block: pa.Table, got: pa.Table) -> pa.Table:
+    def finish(self, key, packed: pa.Table, got: pa.Table) -> pa.Table:
+        block = unpacked(packed)
         fields = ["id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"]
         if not block.num_rows:
             return pa.table({k: pa.array([], t) for k, t in zip(fields, (pa.int64(), pa.bool_(), *[pa.int64()] * 3, *[pa.float64()] * 2))})
@@ -257,17 +259,16 @@ def frequent_words(docs: DataFrame, share: float, n: int, sample: int = SAMPLE)
 
 def score_texts(docs: DataFrame, held, id_col: str = "doc_id", text_col: str = "text", order: int = ORDER, mu: tuple[float, ...] = MU) -> DataFrame:
     """Scores of all rows; rows for which the column ``held`` is true are not learnt from."""
-    frame = docs.withColumn("held_", F.coalesce(held, F.lit(False)))
-    blocks, n_blocks, total = dealt(frame, id_col, text_col, (F.col("held_").alias("held"),), BLOCK_BYTES)
+    blocks, n_blocks, total = dealt(docs, id_col, text_col, held, BLOCK_BYTES)
     shards = max(1, -(-(total // 5) // SHARD_ENTRIES))
     hot = {}
     if shards > 1:
         found = frequent_words(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")), 1 / (4 * shards), docs.count())
         hot = {w: min(shards, int(4 * share * shards) + 1) for w, share in found.items()}
     model = Model(order, mu, n_blocks, shards, hot)
-    sent = blocks.groupBy("blk").applyInArrow(lambda block: tidied(model.send, block), _SENT)
+    sent = blocks.groupBy("blk").applyInArrow(lambda packed: tidied(model.send, packed), _SENT)
     back = sent.groupBy("shard").applyInArrow(lambda sent: tidied(model.answer, sent), _BACK)
-    return blocks.groupBy("blk").cogroup(back.groupBy("blk")).applyInArrow(lambda key, block, got: tidied(model.finish, key, block, got), _SCHEMA)
+    return blocks.groupBy("blk").cogroup(back.groupBy("blk")).applyInArrow(lambda key, packed, got: tidied(model.finish, key, packed, got), _SCHEMA)
 
 
 def op8_lm_score(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dictspan.llm.blocks import SHARD_ENTRIES, block_words, dealt, ids_of, narrow, shard_edges, tidied, widened
+from dictspan.llm.blocks import SHARD_ENTRIES, block_words, dealt, ids_of, narrow, shard_edges, tidied, unpacked, widened
 from dictspan.llm.common import joined_hash, table
 
 WINDOW, LEVELS = 13, 2
@@ -91,7 +91,8 @@ class Levels:
         np.minimum.at(low, back, ids[rows[at]])
         return keys, low, back
 
-    def send(self, block: pa.Table, answers: pa.Table | None, level: int) -> pa.Table:
+    def send(self, packed: pa.Table, answers: pa.Table | None, level: int) -> pa.Table:
+        block = unpacked(packed)
         h, rows, _ = block_words(block, lower=False)
         full, live = self.candidates(h, rows, answers, level)
         last = level == len(self.steps) - 1
@@ -148,7 +149,7 @@ class Levels:
 
 
 def _steps(side: Levels, level: int):
-    return (lambda block: tidied(side.send, block, None, level)), (lambda key, block, got: tidied(side.send, block, got, level)), (lambda sent: tidied(side.answer, sent, level))
+    return (lambda packed: tidied(side.send, packed, None, level)), (lambda key, packed, got: tidied(side.send, packed, got, level)), (lambda sent: tidied(side.answer, sent, level))
 
 
 def repeated_words(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", window: int = WINDOW, levels: int = LEVELS, text: bool = False) -> DataFrame:
@@ -163,7 +164,8 @@ def repeated_words(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
         back = sent.groupBy("shard").applyInArrow(answer, _BACK)
         answers = back if answers is None else answers.union(back)
 
-    def finish(key, block, got):
+    def finish(key, packed, got):
+        block = unpacked(packed)
         names = ["id", "n_words", "n_removed", "kept_sha256", *(["kept"] if text else [])]
         if not block.num_rows:
             return pa.table({k: pa.array([], t) for k, t in zip(names, (pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.string()))})
