@@ -388,7 +388,7 @@ def find_pii(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", mo
                 cols = [b.column(0), *(pa.array([sum(s[1] == k for s in x) for x in bases], pa.int64()) for k in range(4))]
                 cols += [pa.array([digest(x) for x in bases]), pa.array([digest(x + y) for x, y in zip(bases, added)]), pa.array([len(x) for x in added], pa.int64())]
                 if redact:
-                    cols.append(pa.array([redacted(t, x + y) if v is not None else None for t, x, y, v in zip(texts, bases, added, b.column(1))], pa.string()))
+                    cols.append(pa.array([redacted(t, x + y) if v.is_valid else None for t, x, y, v in zip(texts, bases, added, b.column(1))], pa.string()))
                 yield pa.RecordBatch.from_arrays([*cols, *(b.column(2 + i) for i in range(len(keep)))], names)
 
     return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), *(F.col(c).alias(f"kept_{c}") for c in keep)).mapInArrow(run, ", ".join(f"`{n}` {t}" for n, t in zip(names, types)))
