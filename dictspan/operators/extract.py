@@ -113,7 +113,7 @@ def pieces_of(texts: list, halo: int, limit: int = TEXT) -> Iterator[list[tuple[
         yield group
 
 
-def _joined(group: list) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def joined_pieces(group: list) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Codes of the pieces one after another with gaps between them; where each begins and ends."""
     parts, begin, end, at = [], [], [], 0
     for *_, t in group:
@@ -126,7 +126,7 @@ def _joined(group: list) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
 
 
 def _own_hits(index: Index, group: list, search: str):
-    text, begin, end = _joined(group)
+    text, begin, end = joined_pieces(group)
     at, seg = index.hits(text, search)
     piece = np.searchsorted(begin, at, side="right") - 1
     own = np.array([(g[2], g[3]) for g in group])

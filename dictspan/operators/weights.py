@@ -9,8 +9,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from dictspan.functions.kernels import SegmentAutomaton, codes
+from dictspan.functions.kernels import SegmentAutomaton
 from dictspan.functions.text import upto
+from dictspan.operators.extract import joined_pieces, pieces_of
 from dictspan.sources.tables import chunk_documents
 
 #: Bytes of the dictionary trie that may travel to the executors.
@@ -64,26 +65,28 @@ def suffix_trie(entities: DataFrame, longest: int) -> SegmentAutomaton:
 
 
 def _spelled(trie: SegmentAutomaton, node: np.ndarray) -> list[str]:
-    """Strings of trie nodes, from the symbols on their paths."""
+    """Strings of trie nodes, read upwards for all nodes at once."""
     symbol = np.zeros(len(trie.parent), np.int64)
     p, c = np.nonzero(trie.child >= 0)
     symbol[trie.child[p, c]] = c
-    out = []
-    for x in node.tolist():
-        path = []
-        while x:
-            path.append(chr(int(trie.alphabet[symbol[x] - 1]) - 1))
-            x = int(trie.parent[x])
-        out.append("".join(reversed(path)))
-    return out
-
-
-def _pieces(texts: list, halo: int, limit: int = 1 << 18) -> Iterator[tuple[int, int, int, np.ndarray]]:
-    """(row, offset, own characters, codes) of texts cut for the kernels; own starts come first."""
-    for i, t in enumerate(texts):
-        t = t or ""
-        for at in range(0, len(t), limit):
-            yield i, at, min(limit, len(t) - at), codes(t[at : at + limit + halo])
+    depth = trie.depth[node]
+    out = np.zeros((len(node), int(depth.max()) if len(node) else 0), np.uint32)
+    at, here = node.copy(), depth.copy()
+    while (live := np.flatnonzero(here > 0)).size:
+        here[live] -= 1
+        out[live, here[live]] = trie.alphabet[symbol[at[live]] - 1] - 1
+        at[live] = trie.parent[at[live]]
+    return [row[:d].tobytes().decode("utf-32-le", "surrogatepass") for row, d in zip(out, depth.tolist())]
+
+
+def _groups(texts: list, halo: int) -> Iterator[tuple[list, np.ndarray, np.ndarray, np.ndarray]]:
+    """Texts in groups: (pieces, codes, where each piece begins, which positions are its own)."""
+    for group in pieces_of(texts, halo):
+        text, begin, _ = joined_pieces(group)
+        own = np.zeros(len(text), bool)
+        for at, (_, _, lo, hi, _) in zip(begin.tolist(), group):
+            own[at + lo : at + hi] = True
+        yield group, text, begin, own
 
 
 def weights_shared(docs: DataFrame, entities: DataFrame, tau: int, strategy: str = "automaton") -> DataFrame:
@@ -105,10 +108,10 @@ def weights_shared(docs: DataFrame, entities: DataFrame, tau: int, strategy: str
         trie, total = shared.value, None
         total = np.zeros(len(trie.parent), np.int64)
         for b in batches:
-            for _, _, own, text in _pieces(b.column(0).to_pylist(), longest):
+            for _, text, _, own in _groups(b.column(0).to_pylist(), longest):
 
                 def visit(start, node, own=own):
-                    np.add(total, np.bincount(node[start < own], minlength=len(total)), out=total)
+                    np.add(total, np.bincount(node[own[start]], minlength=len(total)), out=total)
 
                 trie.walk(text, visit)
         node = np.flatnonzero(total)
@@ -128,19 +131,20 @@ def deepest_matches(docs: DataFrame, entities: DataFrame, tau: int) -> DataFrame
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         trie = shared.value
         for b in batches:
-            ids = b.column(0).to_pylist()
-            for i, at, own, text in _pieces(b.column(1).to_pylist(), longest):
-                depth = np.zeros(own, np.int32)
+            ids = b.column(0).to_numpy()
+            for group, text, begin, own in _groups(b.column(1).to_pylist(), longest):
+                depth = np.zeros(len(text), np.int32)
 
-                def visit(start, node, depth=depth, own=own):
-                    ok = start < own
-                    depth[start[ok]] = trie.depth[node[ok]]
+                def visit(start, node, depth=depth):
+                    depth[start] = trie.depth[node]
 
                 trie.walk(text, visit)
-                start = np.flatnonzero(depth)
-                yield pa.RecordBatch.from_arrays([pa.array([ids[i]] * len(start), pa.int64()), pa.array((start + at + 1).astype(np.int32)), pa.array(depth[start])], ["doc_id", "start", "depth"])
+                start = np.flatnonzero((depth > 0) & own)
+                piece = np.searchsorted(begin, start, side="right") - 1
+                rows, offset = (np.array([g[k] for g in group]) for k in (0, 1))
+                yield pa.RecordBatch.from_arrays([pa.array(ids[rows[piece]], pa.int64()), pa.array((start - begin[piece] + offset[piece] + 1).astype(np.int32)), pa.array(depth[start])], ["doc_id", "start", "depth"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, start int, depth int")
+    return docs.where("doc_id is not null").select("doc_id", "text").mapInArrow(run, "doc_id long, start int, depth int")
 
 
 def weights_sampled(docs: DataFrame, entities: DataFrame, tau: int, one_in: int, strategy: str = "automaton") -> DataFrame:
