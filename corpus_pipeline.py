@@ -24,7 +24,7 @@ from dictspan.llm.pii import find_pii
 from dictspan.llm.simhash import near_duplicates
 
 #: Mean probability of the best language under which a text counts as none of the known ones.
-LEAST_SCORE = 0.4
+LEAST_SCORE = 0.3
 
 
 def _without(docs: DataFrame, ids: DataFrame) -> DataFrame:
