@@ -11,6 +11,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from dictspan.functions.kernels import codes
+from dictspan.functions.share import share, shared_value
 from dictspan.functions.text import upto, within
 from dictspan.operators.extract import collected, reconciled, search
 from dictspan.operators.segindex import build_segment_index
@@ -77,10 +78,10 @@ def probe(docs: DataFrame, entities: DataFrame, tau: int, inner: str = "suffixes
         return _verified(found.select("doc_id", "start", "length", "span", "entity_id"), entities, tau)
     if inner != "suffixes":
         raise ValueError(f"unknown probing {inner}")
-    shared = docs.sparkSession.sparkContext.broadcast(collected(index, tau))
+    shared = share(docs.sparkSession, collected(index, tau))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        idx = shared.value
+        idx = shared_value(shared)
         for b in batches:
             spans_ = b.column(3).to_pylist()
             parts = [x for s in spans_ for x in (codes(s), np.zeros(1, np.uint32))]

@@ -18,6 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from dictspan.functions.kernels import FAR, Remainders, SegmentAutomaton, bands, codes, combined, padded, shared_bands, subtrie_bands
+from dictspan.functions.share import share, shared_value
 from dictspan.functions.text import upto, within
 from dictspan.sources.tables import chunk_documents
 
@@ -142,10 +143,10 @@ def search(docs: DataFrame, index: DataFrame, tau: int, method: str = "automaton
     """
     if method == "join":
         return _window_hits(docs, index).select("doc_id", "hit_start", F.length("seg").alias("hit_len"), "seg").distinct()
-    shared = docs.sparkSession.sparkContext.broadcast(collected(index, tau))
+    shared = share(docs.sparkSession, collected(index, tau))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        idx = shared.value
+        idx = shared_value(shared)
         segs = pa.array(idx.segs, pa.string())
         for b in batches:
             ids = b.column(0).to_numpy()
@@ -179,10 +180,10 @@ def candidates(hits: DataFrame, index: DataFrame) -> DataFrame:
 
 def kernel_matches(docs: DataFrame, index: Index, search: str = "automaton", extension: str = "shared", bucketed: bool = True, tighten: bool = True) -> DataFrame:
     """Matches before reconciliation, from the kernel engine."""
-    shared = docs.sparkSession.sparkContext.broadcast(index)
+    shared = share(docs.sparkSession, index)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        idx = shared.value
+        idx = shared_value(shared)
         for b in batches:
             ids = b.column(0).to_numpy()
             for group in pieces_of(b.column(1).to_pylist(), idx.halo):
@@ -215,10 +216,10 @@ def kernel_matches(docs: DataFrame, index: Index, search: str = "automaton", ext
 
 def work_counters(docs: DataFrame, index: Index, search: str = "automaton", extension: str = "shared", tighten: bool = True) -> DataFrame:
     """Totals of hits, candidates, band arrays, cells, and of what was dropped early (M5)."""
-    shared = docs.sparkSession.sparkContext.broadcast(index)
+    shared = share(docs.sparkSession, index)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        idx, total = shared.value, np.zeros(4, np.int64)
+        idx, total = shared_value(shared), np.zeros(4, np.int64)
         for b in batches:
             for group in pieces_of(b.column(1).to_pylist(), idx.halo):
                 text, begin, end, at, seg, piece = _own_hits(idx, group, search)

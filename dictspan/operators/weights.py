@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from dictspan.functions.kernels import SegmentAutomaton
+from dictspan.functions.share import share, shared_value
 from dictspan.functions.text import upto
 from dictspan.operators.extract import joined_pieces, pieces_of
 from dictspan.sources.tables import chunk_documents
@@ -102,10 +103,10 @@ def weights_shared(docs: DataFrame, entities: DataFrame, tau: int, strategy: str
         return _grams(docs, longest).join(wanted, "gram").groupBy("gram").agg(F.count("*").alias("weight"))
     if strategy not in ("walk", "automaton"):
         raise ValueError(f"unknown strategy {strategy}")
-    shared = docs.sparkSession.sparkContext.broadcast(suffix_trie(entities, longest))
+    shared = share(docs.sparkSession, suffix_trie(entities, longest))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        trie, total = shared.value, None
+        trie, total = shared_value(shared), None
         total = np.zeros(len(trie.parent), np.int64)
         for b in batches:
             for _, text, _, own in _groups(b.column(0).to_pylist(), longest):
@@ -126,10 +127,10 @@ def weights_shared(docs: DataFrame, entities: DataFrame, tau: int, strategy: str
 def deepest_matches(docs: DataFrame, entities: DataFrame, tau: int) -> DataFrame:
     """(doc_id, start, depth): the longest dictionary substring that begins at each position."""
     longest = longest_piece(entities, tau)
-    shared = docs.sparkSession.sparkContext.broadcast(suffix_trie(entities, longest))
+    shared = share(docs.sparkSession, suffix_trie(entities, longest))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        trie = shared.value
+        trie = shared_value(shared)
         for b in batches:
             ids = b.column(0).to_numpy()
             for group, text, begin, own in _groups(b.column(1).to_pylist(), longest):

@@ -12,6 +12,7 @@ from pyspark.sql.functions import pandas_udf, udtf
 from pyspark.sql.types import ArrayType, IntegerType, LongType
 
 from dictspan.functions.kernels import bands, codes, padded
+from dictspan.functions.share import share, shared_value
 from dictspan.operators.extract import Index, collected
 from dictspan.operators.segindex import build_segment_index
 from dictspan.sources.fixtures import EVENTS, brute_force_sql
@@ -53,11 +54,14 @@ def segment_weight(occurrences: pd.Series) -> int:
 
 def register_dictionary(spark: SparkSession, index: DataFrame, tau: int, name: str = "approx_extract") -> None:
     """A table function ``name(text)``: matches of the dictionary in a text, for lateral joins."""
-    shared = spark.sparkContext.broadcast(collected(index, tau))
+    shared = share(spark, collected(index, tau))
 
     class Extract:
+        def __init__(self):
+            self.index: Index = shared_value(shared)
+
         def eval(self, text: str) -> Iterator[tuple[int, int, int, str, int]]:
-            idx: Index = shared.value
+            idx = self.index
             if not text:
                 return
             c = np.concatenate([codes(text), np.zeros(1, np.uint32)])
