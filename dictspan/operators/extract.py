@@ -178,7 +178,7 @@ def candidates(hits: DataFrame, index: DataFrame) -> DataFrame:
     return hits.join(index.select("seg", "entity_id", "seg_no"), "seg").select("doc_id", "hit_start", "hit_len", "seg", "entity_id", "seg_no")
 
 
-def kernel_matches(docs: DataFrame, index: Index, search: str = "automaton", extension: str = "shared", bucketed: bool = True, tighten: bool = True) -> DataFrame:
+def kernel_matches(docs: DataFrame, index: Index, search: str = "automaton", extension: str = "subtrie", bucketed: bool = True, tighten: bool = True) -> DataFrame:
     """Matches before reconciliation, from the kernel engine."""
     shared = share(docs.sparkSession, index)
 
@@ -214,7 +214,7 @@ def kernel_matches(docs: DataFrame, index: Index, search: str = "automaton", ext
     return docs.where("doc_id is not null").select("doc_id", "text").mapInArrow(run, MATCHES)
 
 
-def work_counters(docs: DataFrame, index: Index, search: str = "automaton", extension: str = "shared", tighten: bool = True) -> DataFrame:
+def work_counters(docs: DataFrame, index: Index, search: str = "automaton", extension: str = "subtrie", tighten: bool = True) -> DataFrame:
     """Totals of hits, candidates, band arrays, cells, and of what was dropped early (M5)."""
     shared = share(docs.sparkSession, index)
 
@@ -280,7 +280,7 @@ def reconciled(matches: DataFrame) -> DataFrame:
     return least.select("doc_id", "entity_id", "start", "length", "m.span", F.col("m.dist").cast("int").alias("dist"))
 
 
-def extract_with(docs: DataFrame, index: DataFrame, tau: int, search: str = "automaton", extension: str = "shared", bucketed: bool = True, tighten: bool = True) -> DataFrame:
+def extract_with(docs: DataFrame, index: DataFrame, tau: int, search: str = "automaton", extension: str = "subtrie", bucketed: bool = True, tighten: bool = True) -> DataFrame:
     """All matches for a given index.  ``search='join'`` is the relational engine and extends plainly."""
     if search == "join":
         if extension != "plain":

@@ -63,11 +63,11 @@ def choose(docs: DataFrame, entities: DataFrame, tau: int, policy: str = "auto",
         policy = ("weighted" if even > WORTH * best else "even") if policy == "auto" else policy
     small = n <= INDEX_ROWS
     least = best if policy == "weighted" else even
-    extension = "plain" if not small or (least is not None and least < FEW) else "shared"
+    extension = "plain" if not small or (least is not None and least < FEW) else "subtrie"
     return Plan(tau, policy, "automaton" if small else "join", extension, n, even, best)
 
 
-def extract(docs: DataFrame, entities: DataFrame, tau: int, policy: str = "even", search: str = "automaton", extension: str = "shared", short: str = "reject", weight_strategy: str = "automaton") -> DataFrame:
+def extract(docs: DataFrame, entities: DataFrame, tau: int, policy: str = "even", search: str = "automaton", extension: str = "subtrie", short: str = "reject", weight_strategy: str = "automaton") -> DataFrame:
     """All (doc_id, entity_id, start, length, span, dist) within tau edits; the result depends on no strategy."""
     admitted, brief = validate_dictionary(entities, tau, short)
     plan = split_plan(docs, admitted, tau, policy, weight_strategy)
@@ -78,7 +78,7 @@ def extract(docs: DataFrame, entities: DataFrame, tau: int, policy: str = "even"
 class DictionaryExtractor:
     """``DictionaryExtractor(tau).fit(entities).transform(docs)``; ``explain`` tells what would run."""
 
-    def __init__(self, tau: int, policy: str = "even", search: str = "automaton", extension: str = "shared", short: str = "reject"):
+    def __init__(self, tau: int, policy: str = "even", search: str = "automaton", extension: str = "subtrie", short: str = "reject"):
         self.tau, self.policy, self.search, self.extension, self.short = tau, policy, search, extension, short
         self.entities: DataFrame | None = None
         self.index: DataFrame | None = None

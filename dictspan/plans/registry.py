@@ -71,7 +71,7 @@ def summary(matches: DataFrame) -> DataFrame:
     return matches.groupBy("entity_id", "dist").agg(F.count("*").alias("n_matches"), F.countDistinct("doc_id").alias("n_docs"))
 
 
-def engine(tau: int, search_: str = "automaton", extension: str = "shared", **options):
+def engine(tau: int, search_: str = "automaton", extension: str = "subtrie", **options):
     return lambda docs, e: extract_with(docs, I.build_segment_index(e, tau), tau, search_, extension, **options)
 
 
@@ -88,8 +88,9 @@ def _extraction() -> None:
     add("extract_even_relational_p", on("p", lambda d, e: summary(engine(1, "join", "plain")(d, e))), p1 + SUMMARY)
     add("extract_unbucketed_e", on("e", engine(1, "join", "plain", bucketed=False)), e1 + f"SELECT {MATCH_COLUMNS} FROM matches")
     add("extract_untightened_e", on("e", engine(1, "join", "plain", tighten=False)), e1 + f"SELECT {MATCH_COLUMNS} FROM matches")
-    add("extract_even_shared_u", on("u", engine(1)), u1 + f"SELECT {MATCH_COLUMNS} FROM matches")
-    add("extract_even_shared_l", on("l", engine(4)))
+    add("extract_even_shared_u", on("u", engine(1, extension="shared")), u1 + f"SELECT {MATCH_COLUMNS} FROM matches")
+    add("extract_even_shared_l", on("l", engine(4, extension="shared")))
+    add("extract_even_subtrie_l", on("l", engine(4)))
     for tau in (2, 3):
         add(f"extract_tau{tau}_e", on("e", lambda d, e, t=tau: summary(engine(t)(d, e))), brute_force_sql(FIXTURES["e"], tau) + SUMMARY)
     add("extract_tau1_p", on("p", lambda d, e: summary(engine(1)(d, e))), p1 + SUMMARY)

@@ -28,7 +28,7 @@ def _load(spark: SparkSession, sf_dir: str, key: str) -> tuple[DataFrame, DataFr
 
 
 def extension_workload(spark: SparkSession, sf_dir: str, grid: dict[str, tuple[int, ...]] | None = None) -> DataFrame:
-    """Plain, subtrie and shared extension with even splits: seconds, candidates, band arrays, dropped (K2, M5)."""
+    """Plain, subtrie and shared extension with even splits: seconds of search and extension, candidates, band arrays, dropped (K2, M5)."""
     rows = []
     for key, taus in (grid or {"e": (1, 2), "s": (2,), "c": (1,)}).items():
         docs, entities = _load(spark, sf_dir, key)
@@ -36,8 +36,9 @@ def extension_workload(spark: SparkSession, sf_dir: str, grid: dict[str, tuple[i
             index = build_segment_index(entities, tau)
             small = collected(index, tau)
             for method in ("plain", "subtrie", "shared"):
-                seconds = _timed(extract_with(docs, index, tau, "automaton", method))
+                began = time.perf_counter()
                 work = work_counters(docs, small, extension=method).first()
+                seconds = round(time.perf_counter() - began, 3)
                 rows.append((key, tau, method, seconds, work["hits"] or 0, work["candidates"] or 0, work["arrays"] or 0, work["dropped"] or 0))
     return spark.createDataFrame(rows, "fixture string, tau int, method string, seconds double, hits long, candidates long, arrays long, dropped long")
 
