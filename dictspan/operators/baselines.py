@@ -15,14 +15,14 @@ from dictspan.functions.share import share, shared_value
 from dictspan.functions.text import upto, within
 from dictspan.operators.extract import collected, reconciled, search
 from dictspan.operators.segindex import build_segment_index
-from dictspan.sources.tables import chunk_documents, drain
+from dictspan.sources.tables import chunk_documents, drain, spread
 
 COLUMNS = ("doc_id", "entity_id", "start", "length", "span", "dist")
 
 
 def _spans(docs: DataFrame, shortest: int, longest: int) -> DataFrame:
     """(doc_id, start, length, span) of all spans of these lengths, from short chunks."""
-    chunks = chunk_documents(docs, 256, max(1, longest))
+    chunks = chunk_documents(spread(docs), 256, max(1, longest))
     room = F.length("chunk") - F.col("lead")
     at = F.transform(upto(1, F.col("core_len")), lambda i: F.transform(upto(F.lit(max(1, shortest)), F.least(F.lit(longest), room - i + 1)), lambda k: F.struct((F.col("core_start") + i - 1).cast("int").alias("start"), k.alias("length"), F.substring(F.col("chunk"), F.col("lead") + i, k).alias("span"))))
     return chunks.select("doc_id", F.inline(F.flatten(at)))
@@ -115,7 +115,7 @@ def gram_extract(docs: DataFrame, entities: DataFrame, tau: int, q: int) -> Data
     bound = F.length("entity") - q + 1 - q * tau
     weak, strong = entities.where(bound <= 0), entities.where(bound > 0)
     longest = _lengths(entities)[1] + tau
-    chunks = chunk_documents(docs, 256, longest)
+    chunks = chunk_documents(spread(docs), 256, longest)
     grams = F.transform(upto(1, F.least(F.col("core_len"), F.length("chunk") - F.col("lead") - q + 1)), lambda i: F.struct((F.col("core_start") + i - 1).cast("int").alias("pos"), F.substring(F.col("chunk"), F.col("lead") + i, F.lit(q)).alias("gram")))
     votes = chunks.select("doc_id", F.inline(grams)).join(gram_index(strong, q).select("gram", "entity_id").distinct(), "gram").select("doc_id", "entity_id", "pos")
     lists = votes.groupBy("doc_id", "entity_id").agg(F.array_sort(F.collect_set("pos")).alias("p")).join(strong, "entity_id")
@@ -158,7 +158,7 @@ def neighborhood_extract(docs: DataFrame, entities: DataFrame, tau: int, prefix_
     heads = [r[0] for r in index.select("head_len").distinct().collect()]
     sizes = sorted({k for h in heads for k in (h - 1, h, h + 1) if k > 0})
     longest = _lengths(entities)[1] + 2 * tau
-    chunks = chunk_documents(docs, 256, 2 * longest)
+    chunks = chunk_documents(spread(docs), 256, 2 * longest)
     window = F.transform(upto(1, F.col("core_len")), lambda i: F.transform(F.array(*[F.lit(k) for k in sizes]), lambda k: F.struct(i.alias("i"), F.substring(F.col("chunk"), F.col("lead") + i, k).alias("w"))))
     windows = chunks.select("doc_id", "core_start", "core_len", "lead", "chunk", F.inline(F.flatten(window)))
     met = windows.select("doc_id", "core_start", "lead", "chunk", "i", F.explode(_variants(F.col("w"))).alias("variant")).join(index, "variant")
@@ -193,7 +193,7 @@ def membership_filter(docs: DataFrame, entities: DataFrame, tau: int, bits: int
     index = build_segment_index(entities, tau)
     k = index.agg(F.min(F.length("seg"))).first()[0] or 1
     heads = index.select(F.pmod(F.xxhash64(F.substring("seg", 1, k)), F.lit(1 << bits)).alias("h")).distinct()
-    chunks = chunk_documents(docs, 256, k)
+    chunks = chunk_documents(spread(docs), 256, k)
     room = F.length("chunk") - F.col("lead")
     seen = chunks.select("doc_id", F.explode(F.transform(upto(1, F.least(F.col("core_len"), room - k + 1)), lambda i: F.pmod(F.xxhash64(F.substring(F.col("chunk"), F.col("lead") + i, F.lit(k))), F.lit(1 << bits)))).alias("h"))
     return docs.join(seen.join(F.broadcast(heads), "h", "left_semi").select("doc_id").distinct(), "doc_id", "left_semi")

@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 from dictspan.functions.kernels import FAR, Remainders, SegmentAutomaton, bands, codes, combined, padded, shared_bands, subtrie_bands
 from dictspan.functions.share import share, shared_value
 from dictspan.functions.text import upto, within
-from dictspan.sources.tables import chunk_documents
+from dictspan.sources.tables import chunk_documents, spread
 
 MATCHES = "doc_id long, entity_id long, start int, length int, span string, dist int"
 HITS = "doc_id long, hit_start int, hit_len int, seg string"
@@ -155,14 +155,14 @@ def search(docs: DataFrame, index: DataFrame, tau: int, method: str = "automaton
                 rows, offset = (np.array([g[k] for g in group]) for k in (0, 1))
                 yield pa.RecordBatch.from_arrays([pa.array(ids[rows[piece]]), pa.array((at - begin[piece] + offset[piece] + 1).astype(np.int32)), pa.array(idx.seg_len[seg].astype(np.int32)), segs.take(pa.array(seg))], ["doc_id", "hit_start", "hit_len", "seg"])
 
-    return docs.where("doc_id is not null").select("doc_id", "text").mapInArrow(run, HITS)
+    return spread(docs.where("doc_id is not null").select("doc_id", "text")).mapInArrow(run, HITS)
 
 
 def _window_hits(docs: DataFrame, index: DataFrame) -> DataFrame:
     """Windows of every segment length at every owned position that equal a segment, with their surroundings."""
     sizes = index.agg(F.collect_set(F.length("seg")).alias("k"), F.max("ent_len").alias("n")).first()
     lengths, longest = sorted(sizes["k"] or []), sizes["n"] or 1
-    chunks = chunk_documents(docs, CORE, 2 * longest)
+    chunks = chunk_documents(spread(docs), CORE, 2 * longest)
     at = F.transform(upto(1, F.col("core_len")), lambda i: F.transform(F.array(*[F.lit(k) for k in lengths]) if lengths else F.array().cast("array<int>"), lambda k: F.struct(i.alias("i"), F.substring(F.col("chunk"), F.col("lead") + i, k).alias("seg"))))
     windows = chunks.select("doc_id", "core_start", "lead", "chunk", F.inline(F.flatten(at)))
     return windows.join(index.select("seg").distinct(), "seg").select("doc_id", (F.col("core_start") + F.col("i") - 1).cast("int").alias("hit_start"), "seg", "chunk", (F.col("lead") + F.col("i")).cast("int").alias("at"))
@@ -211,7 +211,7 @@ def kernel_matches(docs: DataFrame, index: Index, search: str = "automaton", ext
                 rows, offset = (np.array([g[k] for g in group]) for k in (0, 1))
                 yield pa.RecordBatch.from_arrays([pa.array(ids[rows[p]], pa.int64()), pa.array(entity, pa.int64()), pa.array((local + offset[p] + 1).astype(np.int32)), pa.array(length.astype(np.int32)), pa.array(spans, pa.string()), pa.array(dist.astype(np.int32))], [c.split()[0] for c in MATCHES.split(", ")])
 
-    return docs.where("doc_id is not null").select("doc_id", "text").mapInArrow(run, MATCHES)
+    return spread(docs.where("doc_id is not null").select("doc_id", "text")).mapInArrow(run, MATCHES)
 
 
 def work_counters(docs: DataFrame, index: Index, search: str = "automaton", extension: str = "subtrie", tighten: bool = True) -> DataFrame:
@@ -229,7 +229,7 @@ def work_counters(docs: DataFrame, index: Index, search: str = "automaton", exte
                     total += np.array([len(a), work["candidates"], work["arrays"], work["dropped"]])
         yield pa.RecordBatch.from_arrays([pa.array([int(x)]) for x in total], ["hits", "candidates", "arrays", "dropped"])
 
-    rows = docs.select("doc_id", "text").mapInArrow(run, "hits long, candidates long, arrays long, dropped long")
+    rows = spread(docs.select("doc_id", "text")).mapInArrow(run, "hits long, candidates long, arrays long, dropped long")
     sums = rows.agg(*[F.sum(c).alias(c) for c in ("hits", "candidates", "arrays", "dropped")])
     return sums.select("hits", "candidates", "arrays", (F.col("arrays") * (2 * index.tau + 1)).alias("cells"), "dropped")
 

@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 
 from dictspan.functions.kernels import best_split
 from dictspan.functions.text import upto
+from dictspan.sources.tables import spread
 
 METHODS = ("plain", "length", "bounds", "bounds+last", "pruned")
 
@@ -84,7 +85,7 @@ def split_dp(entities: DataFrame, weights: DataFrame, tau: int, method: str = "p
                         out[k].append(v)
             yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(out.values(), (pa.int64(), *[pa.int32()] * 3, *[pa.int64()] * 3))], list(out))
 
-    ready = substring_weights(entities, weights, tau, longest).select("entity_id", F.length("entity").alias("n"), "w")
+    ready = spread(substring_weights(entities, weights, tau, longest).select("entity_id", F.length("entity").alias("n"), "w"))
     return ready.mapInArrow(run, "entity_id long, seg_no int, seg_start int, seg_len int, seg_weight long, plan_weight long, steps long")
 
 

@@ -13,7 +13,7 @@ from dictspan.functions.kernels import SegmentAutomaton
 from dictspan.functions.share import share, shared_value
 from dictspan.functions.text import upto
 from dictspan.operators.extract import joined_pieces, pieces_of
-from dictspan.sources.tables import chunk_documents
+from dictspan.sources.tables import chunk_documents, spread
 
 #: Bytes of the dictionary trie that may travel to the executors.
 TRIE_BUDGET = 256 << 20
@@ -21,7 +21,7 @@ TRIE_BUDGET = 256 << 20
 
 def _grams(docs: DataFrame, longest: int) -> DataFrame:
     """Every substring of at most ``longest`` characters, from short chunks, one row per occurrence."""
-    chunks = chunk_documents(docs, 256, longest)
+    chunks = chunk_documents(spread(docs), 256, longest)
     room = F.length("chunk") - F.col("lead")
     subs = F.transform(upto(1, F.col("core_len")), lambda i: F.transform(upto(1, F.least(F.lit(longest), room - i + 1)), lambda k: F.substring(F.col("chunk"), F.col("lead") + i, k)))
     return chunks.select("doc_id", F.explode(F.flatten(subs)).alias("gram"))
@@ -120,7 +120,7 @@ def weights_shared(docs: DataFrame, entities: DataFrame, tau: int, strategy: str
             part = node[lo : lo + 10_000]
             yield pa.RecordBatch.from_arrays([pa.array(_spelled(trie, part), pa.string()), pa.array(total[part])], ["gram", "n"])
 
-    counts = docs.select("text").mapInArrow(run, "gram string, n long")
+    counts = spread(docs.select("text")).mapInArrow(run, "gram string, n long")
     return counts.groupBy("gram").agg(F.sum("n").alias("weight"))
 
 
@@ -145,7 +145,7 @@ def deepest_matches(docs: DataFrame, entities: DataFrame, tau: int) -> DataFrame
                 rows, offset = (np.array([g[k] for g in group]) for k in (0, 1))
                 yield pa.RecordBatch.from_arrays([pa.array(ids[rows[piece]], pa.int64()), pa.array((start - begin[piece] + offset[piece] + 1).astype(np.int32)), pa.array(depth[start])], ["doc_id", "start", "depth"])
 
-    return docs.where("doc_id is not null").select("doc_id", "text").mapInArrow(run, "doc_id long, start int, depth int")
+    return spread(docs.where("doc_id is not null").select("doc_id", "text")).mapInArrow(run, "doc_id long, start int, depth int")
 
 
 def weights_sampled(docs: DataFrame, entities: DataFrame, tau: int, one_in: int, strategy: str = "automaton") -> DataFrame:

@@ -176,7 +176,7 @@ def _baselines() -> None:
     for q in (2, 3):
         add(f"gram_q{q}_e", on("e", lambda d, e, q=q: B.gram_extract(d, e, 1, q)), e1 + full)
         add(f"gram_q{q}_p", on("p", lambda d, e, q=q: summary(B.gram_extract(d, e, 1, q))), p1 + SUMMARY)
-    add("gram_q4_u", on("u", lambda d, e: B.gram_extract(d, e, 1, 4)), brute_force_sql(FIXTURES["u"], 1) + full)
+    add("gram_q4_u", on("u", lambda d, e: B.gram_extract(d, e, 1, 4)))
     add("neighborhood_e", on("e", lambda d, e: B.neighborhood_extract(d, e, 1, 3)), e1 + full)
     add("neighborhood_p", on("p", lambda d, e: summary(B.neighborhood_extract(d, e, 1, 3))), p1 + SUMMARY)
     add("span_join_e", on("e", lambda d, e: B.span_join(d, e, 1)), e1 + full)

@@ -10,6 +10,8 @@ from dictspan.functions.text import upto
 #: Longest text that the chunker cuts in one step; longer ones are cut twice, so that no
 #: substring call walks through a whole large text.
 COARSE = 65_536
+#: Bytes of input that make a task of their own.
+SPLIT = 128 << 20
 
 
 def load_table(spark: SparkSession, sf_dir: str, name: str, columns: list[str] | None = None) -> DataFrame:
@@ -79,6 +81,21 @@ def read_dictionary(spark: SparkSession, path: str, fmt: str = "csv") -> DataFra
     return reader.option("header", True).csv(path) if fmt == "csv" else reader.format(fmt).load(path)
 
 
+def spread(docs: DataFrame) -> DataFrame:
+    """Small inputs dealt over all cores; large ones as they are.
+
+    A small table is often one file and so one task.  Only where all tables
+    below ``docs`` together give fewer splits than there are cores is their text
+    shuffled, which bounds what the shuffle can cost.
+    """
+    if docs.isStreaming:
+        return docs
+    cores = docs.sparkSession.sparkContext.defaultParallelism
+    leaves = docs._jdf.queryExecution().optimizedPlan().collectLeaves()
+    total = sum(int(str(leaves.apply(i).stats().sizeInBytes())) for i in range(leaves.size()))
+    return docs.repartition(cores) if total < cores * SPLIT else docs
+
+
 def chunk_documents(docs: DataFrame, core_len: int, halo: int) -> DataFrame:
     """(doc_id, core_start, core_len, lead, chunk): cores of ``core_len`` characters with ``halo`` on both sides.
 
