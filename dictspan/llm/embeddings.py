@@ -1,34 +1,43 @@
-"""Embedding near-duplicates by sorted projection passes.
-
-Each pass orders the vectors by the concatenated signs of ``BITS`` random
-projections, compares every vector with its ``NEIGHBOURS`` predecessors in
-that order by cosine in double precision, and keeps the links that connect
-them.  The links of all passes are united to components.  Inside a component
-the number of links is then counted exactly: vectors within half the angle of
-the component's first vector are all linked to each other, and only the rest
-is compared, in blocks, with the whole component.
-
-Exact copies are grouped first and count with their multiplicity.  Vectors
-that are null or zero, hold null or non-finite components, or have a null id
-link with nothing; vectors of different lengths do not link either.  An empty
-table gives an empty result.  Extra columns are ignored.
+"""Embedding near-duplicates by an exact blocked comparison.
+
+Exact copies are grouped first and count with their multiplicity.  The distinct
+vectors are dealt to chunks of at most about ``CHUNK_VALUES`` numbers.  Each
+chunk is broadcast in turn and meets every vector of its own and of the later
+chunks, so each pair is compared once (twice inside a chunk) and none is left
+out, however many vectors there are and however close they lie.
+
+A chunk is split into blocks around pivots.  Angles obey the triangle
+inequality: a block whose nearest vector would still be too far is skipped, and
+a block whose farthest vector is still near enough is counted whole.  All other
+pairs are multiplied in single precision; cosines that rounding could move over
+the threshold are computed again in double precision.  Tasks return counts and
+the links that connect the linked vectors, one a vector and chunk, never pairs.
+
+The time grows with the square of the number of distinct vectors, save for what
+the blocks skip; memory and exchanged rows do not.  Vectors that are null or
+zero, hold null or non-finite components, or have a null id link with nothing;
+vectors of different lengths do not link either.  An empty table gives an empty
+result.  Extra columns are ignored.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from dictspan.functions.share import share, shared_value
 from dictspan.llm.common import components, cut, table
 
-PASSES, BITS, NEIGHBOURS = 16, 64, 32
 LEAST = 0.9
-#: Vectors of a block in the exact count.
-BLOCK = 512
+#: Numbers in the vectors of one broadcast chunk (12 bytes each on an executor).
+CHUNK_VALUES = 1 << 22
+#: Vectors that meet a chunk at once.
+TILE = 2048
 
 
 def matrices(column: pa.Array) -> Iterator[tuple[np.ndarray, np.ndarray]]:
@@ -43,189 +52,128 @@ def matrices(column: pa.Array) -> Iterator[tuple[np.ndarray, np.ndarray]]:
         yield rows, x / np.linalg.norm(x, axis=1, keepdims=True)
 
 
-def _projected(passes: int, seed: int):
-    planes: dict[int, np.ndarray] = {}
+class Chunk:
+    """Vectors of one chunk in blocks around pivots, by length."""
+
+    def __init__(self, vectors: pa.Table, least: float):
+        self.ids, self.copies = (vectors.column(c).to_numpy() for c in ("id", "copies"))
+        self.least, self.angle, self.blocks = least, float(np.arccos(least)), {}
+        for rows, x in matrices(vectors.column("vec")):
+            pivots = x[np.random.default_rng(len(x)).permutation(len(x))[: int(np.sqrt(len(x)))]]
+            near = np.concatenate([(x[lo : lo + TILE] @ pivots.T).argmax(1) for lo in range(0, len(x), TILE)])
+            order = np.argsort(near, kind="stable")
+            at = np.split(order, np.flatnonzero(np.diff(near[order])) + 1)
+            pivots = pivots[[near[k[0]] for k in at]]
+            spread = [self.angles(x[k], c[None])[:, 0] for k, c in zip(at, pivots)]
+            self.blocks[x.shape[1]] = pivots, [(rows[k], x[k], x[k].astype(np.float32), d.min(), d.max()) for k, d in zip(at, spread)]
+
+    @staticmethod
+    def angles(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+        return np.arccos(np.clip(x @ y.T, -1, 1))
+
+    def hits(self, x: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray, bool]]:
+        """(rows of ``x``, places in the chunk, whole): linked pairs, or rows that are linked with all the places."""
+        pivots, blocks = self.blocks.get(x.shape[1], (x[:0], []))
+        if not blocks:
+            return
+        away, single, slack = self.angles(x, pivots), x.astype(np.float32), (x.shape[1] + 8) * 2.0**-22
+        for j, (rows, y, y32, lo, hi) in enumerate(blocks):
+            d = away[:, j]
+            whole = d + hi < self.angle - 1e-6
+            if whole.any():
+                yield np.flatnonzero(whole), rows, True
+            some = np.flatnonzero(~whole & (d < hi + self.angle + 1e-6) & (d > lo - self.angle - 1e-6))
+            if not len(some):
+                continue
+            cosine = single[some] @ y32.T
+            r, c = np.nonzero(cosine >= self.least - slack)
+            doubt = np.flatnonzero(cosine[r, c] < self.least + slack)
+            sure = np.ones(len(r), bool)
+            for k in range(0, len(doubt), 1 << 16):
+                i = doubt[k : k + (1 << 16)]
+                sure[i] = np.einsum("ij,ij->i", x[some[r[i]]], y[c[i]]) >= self.least
+            if sure.any():
+                yield some[r[sure]], rows[c[sure]], False
+
+
+def _unite(label: np.ndarray, a: np.ndarray, b: np.ndarray) -> None:
+    """Gives the places a and b the same label, for each pair; a label is the least place that has it."""
+    while len(a):
+        x, y = label[a], label[b]
+        apart = x != y
+        a, b, x, y = a[apart], b[apart], x[apart], y[apart]
+        np.minimum.at(label, np.maximum(x, y), np.minimum(x, y))
+        while len(a) and (label[label] != label).any():
+            label[:] = label[label]
+
+
+def _met(shared, number: int):
+    """Counts (id, n) and connecting links (id, other) of streamed vectors (chunk, id, copies, vec) with a chunk."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for whole in batches:
-            for lo in range(0, whole.num_rows, 4096):
-                b = whole.slice(lo, 4096)
-                keys = np.zeros((passes, b.num_rows), np.int64)
-                for rows, x in matrices(b.column(1)):
-                    n = x.shape[1]
-                    if n not in planes:
-                        planes[n] = np.random.default_rng([seed, n]).normal(size=(n, passes * BITS))
-                    bits = (x @ planes[n] > 0).reshape(len(rows), passes, BITS)
-                    keys[:, rows] = np.packbits(bits, axis=2).reshape(len(rows), passes, 8)[:, :, ::-1].copy().view(np.int64)[:, :, 0].T
-                for p in range(passes):
-                    yield pa.RecordBatch.from_arrays([pa.array(np.full(b.num_rows, p, np.int32)), pa.array(keys[p]), b.column(0), b.column(1)], ["pass", "key", "id", "vec"])
+        chunk = shared_value(shared)
+        label, back = np.arange(len(chunk.ids)), np.zeros(len(chunk.ids), np.int64)
+        touched = np.zeros(len(label), bool)
+
+        def out(ids, n, other) -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in (ids, n, other)], ["id", "n", "other"])
+
+        for whole_batch in batches:
+            for lo in range(0, whole_batch.num_rows, TILE):
+                b = whole_batch.slice(lo, TILE)
+                own, ids, copies = (b.column(i).to_numpy() for i in range(3))
+                n, one = np.zeros(len(ids), np.int64), np.full(len(ids), -1)
+                for at, x in matrices(b.column(3)):
+                    later = own[at] != number
+                    for r, c, whole in chunk.hits(x):
+                        rows = at[r]
+                        if whole:
+                            n[rows] += chunk.copies[c].sum()
+                            back[c] += copies[rows][later[r]].sum()
+                            first = np.full(len(rows), c[0])
+                            _unite(label, np.full(len(c), c[0]), c)
+                        else:
+                            n += np.bincount(rows, chunk.copies[c], len(n)).astype(np.int64)
+                            back += np.bincount(c, copies[rows] * later[r], len(back)).astype(np.int64)
+                            first = c
+                        touched[c] = True
+                        new = one[rows] < 0
+                        one[rows[new]] = first[new]
+                        _unite(label, one[rows], first)
+                some = np.flatnonzero(one >= 0)
+                yield out(ids[some], n[some], chunk.ids[label[one[some]]])
+        some = np.flatnonzero(touched & ((back > 0) | (label != np.arange(len(label)))))
+        yield out(chunk.ids[some], back[some], chunk.ids[label[some]])
 
     return run
 
 
-def _pairs(ids: np.ndarray, lane: np.ndarray, x: np.ndarray, sizes: np.ndarray, fresh: int, width: int, least: float) -> tuple[np.ndarray, np.ndarray]:
-    """Links of the rows from ``fresh`` on with their predecessors; those that two others imply are left out."""
-    a, b, before = [], [], np.zeros(len(ids), bool)
-    step = np.zeros(len(ids), bool)
-    for d in range(1, min(width, len(ids) - 1) + 1):
-        at = np.arange(max(fresh, d), len(ids))
-        hit = np.zeros(len(ids), bool)
-        ok = (lane[at] == lane[at - d]) & (sizes[at] == sizes[at - d])
-        at = at[ok]
-        hit[at] = np.einsum("ij,ij->i", x[at], x[at - d]) >= least
-        new = hit.copy()
-        if d == 1:
-            step = hit
-        else:
-            new[1:] &= ~(step[1:] & before[:-1])
-        at = np.flatnonzero(new)
-        a.append(ids[at])
-        b.append(ids[at - d])
-        before = hit
-    return (np.concatenate(a), np.concatenate(b)) if a else (ids[:0], ids[:0])
-
-
-def _unit(b: pa.RecordBatch | pa.Table) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """(ids, passes, unit vectors padded with zeros, lengths)."""
-    ids = b.column("id").to_numpy()
-    lane = b.column("pass").to_numpy()
-    groups = list(matrices(b.column("vec")))
-    x, sizes = np.zeros((len(ids), max((m.shape[1] for _, m in groups), default=0))), np.zeros(len(ids), np.int64)
-    for rows, m in groups:
-        x[rows, : m.shape[1]], sizes[rows] = m, m.shape[1]
-    return ids, lane, x, sizes
-
-
-def _windows(width: int, least: float):
-    """Streams sorted rows; links inside the partition, and its first and last rows for its neighbours."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        from pyspark import TaskContext
-
-        part, tail, head = TaskContext.get().partitionId(), None, 0
-
-        def out(a, b, border, rows) -> pa.RecordBatch:
-            n, m = len(a), 0 if rows is None else rows.num_rows
-            cols = [pa.concat_arrays([pa.array(a, pa.int64()), pa.nulls(m, pa.int64())]), pa.concat_arrays([pa.array(b, pa.int64()), pa.nulls(m, pa.int64())]), pa.array([None] * n + [border] * m, pa.int32())]
-            cols += [pa.concat_arrays([pa.nulls(n, rows.column(i).type), rows.column(i)]) if m else pa.nulls(n, t) for i, t in ((0, pa.int32()), (1, pa.int64()), (2, pa.int64()), (3, pa.list_(pa.float64())))]
-            return pa.RecordBatch.from_arrays(cols, ["a", "b", "border", "pass", "key", "id", "vec"])
-
-        for whole in batches:
-            whole = whole.set_column(3, "vec", whole.column(3).cast(pa.list_(pa.float64())))
-            for lo in range(0, whole.num_rows, 8192):
-                b = whole.slice(lo, 8192)
-                if head < width:
-                    yield out([], [], part - 1, b.slice(0, width - head))
-                    head += min(b.num_rows, width - head)
-                joined = b if tail is None else pa.concat_batches([tail, b])
-                joined = pa.RecordBatch.from_arrays([joined.column(i) for i in range(4)], ["pass", "key", "id", "vec"])
-                ids, lane, x, sizes = _unit(joined)
-                a, c = _pairs(ids, lane, x, sizes, joined.num_rows - b.num_rows, width, least)
-                yield out(a, c, 0, None)
-                tail = joined.slice(max(0, joined.num_rows - width))
-        if tail is not None:
-            yield out([], [], part, tail)
-
-    return run
-
-
-def _border(width: int, least: float):
-    def run(rows: pa.Table) -> pa.Table:
-        rows = rows.sort_by([("pass", "ascending"), ("key", "ascending"), ("id", "ascending")])
-        ids, lane, x, sizes = _unit(rows)
-        a, b = _pairs(ids, lane, x, sizes, 1, width, least)
-        return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
-
-    return run
-
-
-def connecting_links(vectors: DataFrame, n: int, passes: int = PASSES, width: int = NEIGHBOURS, least: float = LEAST, seed: int = 11) -> DataFrame:
-    """Links (a, b) that the passes find in ``vectors`` (id, vec) of ``n`` rows; each has cosine ``least`` or more."""
-    kind = dict(vectors.dtypes)["vec"]
+def met(vectors: DataFrame, least: float = LEAST) -> DataFrame:
+    """(id, n, other) of ``vectors`` (id, copies, vec): the n of an id add up to its links and itself; the pairs (id, other) connect what is linked."""
     spark = vectors.sparkSession
-    rows = n * passes
-    parts = max(1, min(rows // (16 * width), max(int(spark.conf.get("spark.sql.shuffle.partitions")), rows >> 17)))
-    dealt = vectors.select("id", "vec").mapInArrow(_projected(passes, seed), f"pass int, key long, id long, vec {kind}")
-    ordered = dealt.repartitionByRange(parts, "pass", "key", "id").sortWithinPartitions("pass", "key", "id")
-    found = cut(ordered.mapInArrow(_windows(width, least), "a long, b long, border int, pass int, key long, id long, vec array<double>"))
-    borders = found.where("border >= 0").select("border", "pass", "key", "id", "vec").groupBy("border").applyInArrow(_border(width, least), "a long, b long")
-    return found.where("a is not null").select("a", "b").union(borders).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-
-
-def _leader_cosine(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for b in batches:
-        cosine = np.zeros(b.num_rows)
-        sizes = np.diff(b.column(3).offsets.to_numpy())
-        lead = np.diff(b.column(4).offsets.to_numpy())
-        other = dict()
-        for rows, x in matrices(b.column(4)):
-            other[x.shape[1]] = (rows, x)
-        for rows, x in matrices(b.column(3)):
-            at, y = other.get(x.shape[1], (rows[:0], x[:0]))
-            both = rows[np.isin(rows, at)]
-            cosine[both] = np.einsum("ij,ij->i", x[np.searchsorted(rows, both)], y[np.searchsorted(at, both)])
-        cosine[sizes != lead] = -1
-        yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), b.column(2), b.column(3), pa.array(cosine)], ["root", "id", "copies", "vec", "cosine"])
-
-
-def _block_counts(least: float):
-    """Links between the rows of the left side and those of the right side of one pair of blocks."""
-
-    def run(rows: pa.Table) -> pa.Table:
-        left = rows.column("left").combine_chunks().to_numpy(zero_copy_only=False).astype(bool)
-        core = rows.column("core").combine_chunks().to_numpy(zero_copy_only=False).astype(bool)
-        ids, copies = rows.column("id").to_numpy(), rows.column("copies").to_numpy()
-        out_ids, out = [], []
-        kinds = {x.shape[1]: (r, x) for r, x in matrices(rows.column("vec"))}
-        for at, x in kinds.values():
-            a, b = left[at], ~left[at]
-            hit = (x[a] @ x[b].T >= least) & (ids[at][a][:, None] != ids[at][b][None, :])
-            out_ids += [ids[at][a], ids[at][b][core[at][b]]]
-            out += [hit @ copies[at][b], (copies[at][a] @ hit)[core[at][b]]]
-        return pa.table({"id": pa.array(np.concatenate(out_ids) if out_ids else [], pa.int64()), "n": pa.array(np.concatenate(out) if out else [], pa.int64())})
-
-    return run
-
-
-def link_counts(members: DataFrame, least: float = LEAST, block: int = BLOCK) -> DataFrame:
-    """(id, links) of ``members`` (root, id, copies, vec): rows of the same root at cosine ``least`` or more.
-
-    Two vectors that are each within half the angle of a third are within the
-    angle of each other, so the rows near the root's own vector (the core)
-    need no comparison among themselves.
-    """
-    kind = dict(members.dtypes)["vec"]
-    half = float(np.cos(np.arccos(least) / 2)) + 1e-9
-    lead = members.where("id = root").select(F.col("root").alias("r"), F.col("vec").alias("lead"))
-    near = members.join(lead, members.root == F.col("r")).select("root", "id", "copies", "vec", "lead")
-    near = cut(near.mapInArrow(_leader_cosine, f"root long, id long, copies long, vec {kind}, cosine double").withColumn("core", F.col("cosine") >= half))
-    sizes = near.groupBy("root").agg(F.sum(F.when(F.col("core"), F.col("copies")).otherwise(0)).alias("core_copies"), F.count_if("core").alias("n_core"), F.count_if(~F.col("core")).alias("n_rest"))
-    known = near.join(sizes, "root")
-    easy = known.select("id", F.when(F.col("core"), F.col("core_copies") - F.col("copies")).otherwise(0).alias("n"))
-    kc, kr = F.ceil(F.col("n_core") / block).cast("int"), F.ceil(F.col("n_rest") / block).cast("int")
-    upto = lambda n: F.when(n > 0, F.sequence(F.lit(0), n - 1)).otherwise(F.array().cast("array<int>"))
-    hard = known.where("n_rest > 0")
-    mine = F.pmod(F.xxhash64("id"), F.greatest(F.when(F.col("core"), kc).otherwise(kr), F.lit(1))).cast("int")
-    hard = hard.withColumn("mine", mine).withColumn("kc", kc).withColumn("kr", kr)
-    task = lambda i, y, side, left: F.struct(i.cast("int").alias("i"), F.lit(side).alias("side"), y.cast("int").alias("y"), F.lit(left).alias("left"))
-    as_right = F.when(F.col("core"), F.transform(upto(F.col("kr")), lambda i: task(i, F.col("mine"), "core", False))).otherwise(F.transform(upto(F.col("kr")), lambda i: task(i, F.col("mine"), "rest", False)))
-    as_left = F.when(~F.col("core"), F.concat(F.transform(upto(F.col("kc")), lambda y: task(F.col("mine"), y, "core", True)), F.transform(upto(F.col("kr")), lambda y: task(F.col("mine"), y, "rest", True)))).otherwise(F.array().cast("array<struct<i:int,side:string,y:int,left:boolean>>"))
-    tasks = hard.select("root", "id", "copies", "vec", "core", F.explode(F.concat(as_right, as_left)).alias("t")).select("root", "t.i", "t.side", "t.y", "t.left", "id", "copies", "vec", "core")
-    counted = tasks.groupBy("root", "i", "side", "y").applyInArrow(_block_counts(least), "id long, n long")
-    return easy.union(counted).groupBy("id").agg(F.sum("n").alias("links"))
-
-
-def near_vectors(frame: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", passes: int = PASSES, width: int = NEIGHBOURS, least: float = LEAST) -> DataFrame:
+    values, count = vectors.agg(F.sum(F.size("vec")), F.count("*")).first()
+    chunks = max(1, -(-(values or 0) // CHUNK_VALUES))
+    dealt = vectors.select(F.pmod(F.xxhash64("id"), F.lit(chunks)).cast("int").alias("chunk"), "id", "copies", "vec")
+    dealt = dealt.coalesce(max(spark.sparkContext.defaultParallelism, count >> 16))
+    found = []
+    for k in range(chunks):
+        shared = share(spark, Chunk(dealt.where(F.col("chunk") == k).select("id", "copies", "vec").toArrow(), least))
+        found.append(cut(dealt.where(F.col("chunk") >= k).mapInArrow(_met(shared, k), "id long, n long, other long")))
+        shared.destroy()
+    return reduce(DataFrame.union, found)
+
+
+def near_vectors(frame: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", least: float = LEAST) -> DataFrame:
     """``id, n_links, component, kept`` of every row of ``frame``."""
     rows = frame.select(F.col(id_col).cast("long").alias("id"), F.col(vec_col).alias("vec"))
     finite = F.forall("vec", lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) != float("inf"))) & F.exists("vec", lambda x: x != 0)
     good = F.coalesce(F.col("id").isNotNull() & (F.size("vec") > 0) & finite, F.lit(False))
     unique = cut(rows.where(good).groupBy("vec").agg(F.min("id").alias("id"), F.count("*").alias("copies")))
-    nodes = components(connecting_links(unique, unique.count(), passes, width, least))
-    members = nodes.withColumnRenamed("node", "id").join(unique, "id").select("root", "id", "copies", "vec")
-    counts = link_counts(members, least)
-    roots = nodes.join(counts, nodes.node == counts.id).select(F.col("node").alias("least_id"), "root", "links")
-    marked = unique.join(roots, unique.id == roots.least_id, "left").select(F.col("vec").alias("v"), F.coalesce("root", "id").alias("component"), (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"))
+    pairs = met(unique, least)
+    counts = pairs.groupBy("id").agg((F.sum("n") - 1).alias("links"))
+    nodes = components(pairs.where("id != other").withColumnsRenamed({"id": "a", "other": "b"}))
+    marks = unique.join(counts, "id").join(nodes, F.col("id") == F.col("node"), "left")
+    marked = marks.select(F.col("vec").alias("v"), F.coalesce("root", "id").alias("component"), F.col("links").alias("n_links"))
     linked = rows.where(good).join(marked, F.col("vec") == F.col("v")).select("id", F.col("n_links").cast("long").alias("n_links"), "component")
     alone = rows.where(~good).select("id", F.lit(0).cast("long").alias("n_links"), F.col("id").alias("component"))
     return linked.union(alone).withColumn("kept", F.col("id").eqNullSafe(F.col("component")))

@@ -123,6 +123,23 @@ def test_op4_equals_brute_force(spark):
     assert op4_embedding_near_dedup(spark, SMALL).where("not kept").count() == 0
 
 
+@pytest.mark.parametrize("values", [1 << 22, 64 * 1500])
+def test_op4_is_exact_in_a_crowd_and_over_chunks(spark, monkeypatch, values):
+    from dictspan.llm import embeddings
+
+    monkeypatch.setattr(embeddings, "CHUNK_VALUES", values)
+    rng = np.random.default_rng(6)
+    unit = lambda v: v / np.linalg.norm(v, axis=-1, keepdims=True)
+    crowd = 2 * unit(rng.normal(size=64)) + unit(rng.normal(size=(4000, 64)))
+    pairs = crowd[:200] + 0.8 * unit(rng.normal(size=(200, 64)))
+    hot = unit(rng.normal(size=64)) + 0.15 * unit(rng.normal(size=(600, 64)))
+    x = np.concatenate([crowd, pairs, hot, hot[:5], rng.normal(size=(1000, 64))])
+    got = sorted(near_vectors(spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>").repartition(3)).collect())
+    near = unit(x) @ unit(x).T >= 0.9
+    assert [r.n_links for r in got] == (near.sum(1) - 1).tolist()
+    assert [r.component for r in got] == list(least_labels([np.flatnonzero(n) for n in near]))
+
+
 EMAIL = re.compile(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+")
 IP = re.compile(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)")
 CARD = re.compile(r"[0-9]([\x20-]?[0-9])+")
