@@ -6,14 +6,17 @@ within e edits of it share at least w - q + 1 - q*e q-grams, whose positions
 lie in a band of e + 1 neighbouring diagonals.  Texts are scanned once: hashed
 q-grams that occur in some window are counted by (window, band), bands overlap
 by half, bands that reach the bound are verified by banded alignment with free
-ends in the text.  Letters A-Z are folded and all white space counts as a
-space; positions stay those of the text.
+ends in the text.  Besides, each run of ``SHORT`` characters of an item is looked
+up as a whole, so every exact quote of that length or more is found, wherever it
+starts; each such run that is found counts as a window without edits.  Letters A-Z are folded and each run of white space counts as
+one space; positions stay those of the text.
 
 The items travel to the executors in chunks of at most ``CHUNK`` q-grams, each
 of which scans the texts once, so no broadcast grows with the benchmark.
-Items with fewer than ``MIN_ITEM`` characters are too short to be evidence and
-are never reported.  Null and empty texts have no hits.  Items with equal text
-are each reported.  Texts longer than ``PIECE`` are scanned in pieces that
+Items with fewer than ``MIN_ITEM`` characters are reported where they are quoted
+whole, without edits and not inside a longer word.  Items without characters
+other than white space are never reported.  Null and empty texts have no hits.  Items with equal text
+are each reported.  Longer texts than ``PIECE`` are scanned in pieces that
 overlap by more than a window.  Repeated rows of ``docs`` that share an id are
 reported once.  Extra columns are ignored.
 """
@@ -31,11 +34,14 @@ from dictspan.llm.common import table
 
 Q = 12
 WINDOW, STRIDE = 96, 48
+SHORT = 48
 #: Edits allowed per character of a window, within what the q-gram bound can filter.
 RATE = 0.053
 MIN_ITEM = 40
 #: q-grams of one broadcast chunk of the benchmark (some 40 bytes each).
 CHUNK = 400_000
+#: q-grams of the windows per character of an item, at most.
+PER_CHARACTER = 3
 PIECE = 1 << 18
 _BITS = 22
 _BASE = 0xD6E8FEB86659FD93
@@ -51,6 +57,20 @@ def folded(text: str) -> np.ndarray:
     return _FOLD[a] if not len(a) or a.max() < len(_FOLD) else np.where(a < len(_FOLD), _FOLD[np.minimum(a, len(_FOLD) - 1)], a)
 
 
+def squeezed(a: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Folded code points with one space for each run, and the place of each."""
+    at = np.ones(len(a), bool)
+    at[1:] = (a[1:] != 32) | (a[:-1] != 32)
+    at = np.flatnonzero(at)
+    return a[at], at
+
+
+def in_word(a: np.ndarray) -> np.ndarray:
+    """Whether each code point is a letter or a digit."""
+    kinds, back = np.unique(a, return_inverse=True)
+    return np.array([chr(c).isalnum() for c in kinds], bool)[back]
+
+
 def grams(a: np.ndarray, q: int = Q) -> np.ndarray:
     """64-bit hash of every q-gram."""
     n = len(a) - q + 1
@@ -73,13 +93,21 @@ class Windows:
 
     def __init__(self, items: list[tuple[int, str]], rate: float = RATE, q: int = Q):
         self.q, codes, hashes, wins, offs = q, [], [], [], []
-        self.item, self.start, self.length, self.edits, self.least = [], [], [], [], []
+        runs, texts, letters = [], [], 0
+        self.item, self.start, self.length, self.edits, self.least, self.whole = [], [], [], [], [], {}
         for item, text in items:
-            a = folded(text)
+            a = squeezed(folded(text))[0]
+            a = a[int(len(a) > 0 and a[0] == 32) : len(a) - int(len(a) > 1 and a[-1] == 32)]
             m = len(a)
             if m < MIN_ITEM:
+                if m:
+                    self.whole.setdefault(min(m, q), {}).setdefault(int(grams(a, min(m, q))[0]), []).append((item, a))
                 continue
             starts = [0] if m <= WINDOW else sorted({*range(0, m - WINDOW, STRIDE), m - WINDOW})
+            run, s = np.unique(grams(a, SHORT), return_index=True)
+            runs.append((run, np.full(len(s), item), s, s + letters))
+            texts.append(a)
+            letters += m
             h = grams(a, q)
             for s in starts:
                 w = min(WINDOW, m)
@@ -102,6 +130,12 @@ class Windows:
         self.keys, self.first, self.count = np.unique(h[order], return_index=True, return_counts=True)
         self.win = np.concatenate(wins)[order] if wins else np.zeros(0, np.int64)
         self.off = np.concatenate(offs)[order] if offs else np.zeros(0, np.int64)
+        self.letters = np.concatenate(texts) if texts else np.zeros(0, np.uint32)
+        run, *of = (np.concatenate(x) for x in zip(*runs)) if runs else (np.zeros(0, np.uint64),) + (np.zeros(0, np.int64),) * 3
+        by = np.argsort(run, kind="stable")
+        self.run, self.run_item, self.run_start, self.run_at = run[by], *(x[by] for x in of)
+        self.run_seen = np.zeros(1 << _BITS, bool)
+        self.run_seen[run >> np.uint64(64 - _BITS)] = True
         self.seen = np.zeros(1 << _BITS, bool)
         self.seen[self.keys >> np.uint64(64 - _BITS)] = True
 
@@ -129,6 +163,37 @@ class Windows:
         win, band = win[ok], band[ok]
         return win, band * (self.edits[win] + 1) - WINDOW
 
+    def runs(self, a: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(item, start in the item, place) of the runs of SHORT characters that the text shares with items."""
+        h = grams(a, SHORT)
+        at = np.flatnonzero(self.run_seen[h >> np.uint64(64 - _BITS)])
+        lo, hi = (np.searchsorted(self.run, h[at], side=x) for x in ("left", "right"))
+        n = hi - lo
+        k = np.repeat(lo - (np.cumsum(n) - n), n) + np.arange(n.sum())
+        at = np.repeat(at, n)
+        same = np.ones(len(k), bool)
+        for i in range(SHORT):
+            same &= a[at + i] == self.letters[self.run_at[k] + i]
+        return self.run_item[k][same], self.run_start[k][same], at[same]
+
+    def quotes(self, a: np.ndarray) -> Iterator[tuple[int, int, np.ndarray]]:
+        """(item, length, places) of the short items that the text holds whole."""
+        word = None
+        for n, items in self.whole.items():
+            h = grams(a, n)
+            keys = np.array(sorted(items), np.uint64)
+            at = np.flatnonzero(np.isin(h, keys))
+            for key in np.unique(h[at]):
+                places = at[h[at] == key]
+                for item, code in items[int(key)]:
+                    m = len(code)
+                    here = places[places + m <= len(a)]
+                    here = here[(a[here[:, None] + np.arange(m)] == code).all(1)]
+                    if len(here):
+                        word = np.concatenate([[False], in_word(a), [False]]) if word is None else word
+                        here = here[~(word[here] & word[here + 1]) & ~(word[here + m] & word[here + m + 1])]
+                        yield item, m, here
+
     def verify(self, a: np.ndarray, win: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Least edits of each region, and the diagonal where the alignment ends.
 
@@ -166,34 +231,42 @@ def leaks(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_co
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for b in batches:
-                pieces = []
-                for d, t in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
-                    step = PIECE - 2 * WINDOW
-                    pieces += [(d, o, t[o : o + PIECE]) for o in range(0, max(1, len(t or "") - 2 * WINDOW), step)] if t else []
+                texts = [(d, t) for d, t in zip(b.column(0).to_pylist(), b.column(1).to_pylist()) if t]
                 lo = 0
-                while lo < len(pieces):
+                while lo < len(texts):
                     hi, n = lo, 0
-                    while hi < len(pieces) and (hi == lo or n + len(pieces[hi][2]) <= PIECE):
-                        n += len(pieces[hi][2]) + len(gap)
+                    while hi < len(texts) and (hi == lo or n + len(texts[hi][1]) <= PIECE):
+                        n += len(texts[hi][1]) + len(gap)
                         hi += 1
-                    a = folded(gap.join(p[2] for p in pieces[lo:hi]))
-                    if hi - lo > 1:
-                        ends = np.cumsum([len(p[2]) + len(gap) for p in pieces[lo:hi]])
-                        for e in ends[:-1]:
-                            a[e - len(gap) : e] = 0
-                    else:
-                        ends = np.array([len(a) + len(gap)])
-                    win, first = index.regions(a)
-                    if len(win):
-                        edits, where = index.verify(a, win, first)
-                        ok = edits <= index.edits[win]
-                        win, edits, where = win[ok], edits[ok], where[ok]
-                        p = np.searchsorted(ends, np.clip(where + index.length[win] // 2, 0, ends[-1] - 1), side="right")
-                        ids = pa.array([pieces[lo + i][0] for i in p], pa.int64())
-                        begin = where - np.concatenate([[0], ends[:-1]])[p] + np.array([x[1] for x in pieces[lo:hi]])[p]
-                        yield pa.RecordBatch.from_arrays([ids, *(pa.array(x.astype(np.int64)) for x in (index.item[win], index.start[win], edits, np.maximum(begin, 0)))], ["id", "item", "win", "edits", "at"])
+                    ends = np.cumsum([len(t) + len(gap) for _, t in texts[lo:hi]])
+                    a = folded(gap.join(t for _, t in texts[lo:hi]))
+                    for e in ends[:-1]:
+                        a[e - len(gap) : e] = 0
+                    a, places = squeezed(a)
+                    for o in range(0, max(1, len(a) - 2 * WINDOW), PIECE - 2 * WINDOW):
+                        yield from one(a[o : o + PIECE], places[o : o + PIECE], ends, [d for d, _ in texts[lo:hi]])
                     lo = hi
 
+        def one(a: np.ndarray, places: np.ndarray, ends: np.ndarray, ids: list) -> Iterator[pa.RecordBatch]:
+            def out(item, win, edits, where, length) -> pa.RecordBatch:
+                p = np.searchsorted(ends, places[np.clip(where + length // 2, 0, len(a) - 1)], side="right")
+                begin = places[np.clip(where, 0, len(a) - 1)] - np.concatenate([[0], ends[:-1]])[p]
+                found = pa.array([ids[i] for i in p], pa.int64())
+                return pa.RecordBatch.from_arrays([found, *(pa.array(np.asarray(x, np.int64)) for x in (item, win, edits, np.maximum(begin, 0)))], ["id", "item", "win", "edits", "at"])
+
+            for item, m, where in index.quotes(a):
+                none = np.zeros(len(where), np.int64)
+                yield out(none + item, none, none, where, m)
+            item, start, where = index.runs(a)
+            if len(item):
+                yield out(item, start << 8 | SHORT, np.zeros(len(item), np.int64), where, SHORT)
+            win, first = index.regions(a)
+            if len(win):
+                edits, where = index.verify(a, win, first)
+                ok = edits <= index.edits[win]
+                win, edits, where = win[ok], edits[ok], where[ok]
+                yield out(index.item[win], index.start[win] << 8 | index.length[win], edits, where, index.length[win])
+
         return run
 
     source = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
@@ -206,7 +279,7 @@ def leaks(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_co
 
     for r in items:
         chunk.append((r.id, r.text))
-        n += 2 * len(r.text)
+        n += PER_CHARACTER * len(r.text)
         if n >= CHUNK:
             found, chunk, n = add(found, chunk), [], 0
     if chunk or found is None:

@@ -94,6 +94,20 @@ def test_op2_finds_pieces_at_borders_and_in_chunks(spark, monkeypatch):
     assert found == {(i, i) for i in range(8)}
 
 
+def test_op2_finds_quotes_anywhere_wrapped_text_and_short_items(spark, monkeypatch):
+    rng = np.random.default_rng(3)
+    item = "".join(rng.choice(list("abcdefg "), 300)).replace("  ", "ab").strip().ljust(300, "a")
+    least = 48
+    items = [(1, item), (2, "What is the capital of Peru?"), (3, "Art 7"), (4, " \n ")]
+    rows = [(1, "xyz " + item[10:134] + " xyz")] + [(100 + s, "hi " + item[s : s + least] + "jk") for s in range(300 - least + 1)]
+    rows += [(2, item.replace(" ", " \n\t\t    ")), (3, "so, what is  the\ncapital of peru? lima"), (4, "see art 7."), (5, "dart 7 or art 77"), (6, " " * 700 + "hi jk" + " " * 700 + "art 7" + "x")]
+    want = {(1, 1), (2, 1), (3, 2), (4, 3)} | {(r[0], 1) for r in rows if r[0] >= 100}
+    for piece in (1 << 18, 500):
+        monkeypatch.setattr(decontaminate, "PIECE", piece)
+        found = {(r.id, r.item): r.at for r in decontaminate.leaks(spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")).collect()}
+        assert set(found) == want and found[4, 3] == 4 and found[3, 2] == 4
+
+
 def test_op2_has_every_exact_passage(spark, docs):
     bench = {r.item_id: r.text for r in spark.read.parquet(f"{SMALL}/benchmark.parquet").collect()}
     found = {(r.doc_id, r.item_id) for r in decontaminate.op2_decontaminate(spark, SMALL).collect()}
