@@ -22,11 +22,14 @@ def shared_folder(spark: SparkSession) -> str:
     """The session's checkpoint folder, which all executors share.
 
     It is the one that ``spark.checkpoint.dir`` names; only where none is set
-    (tests in one JVM) is a temporary folder taken.
+    and everything runs in one JVM is a temporary folder taken.
     """
     sc = spark.sparkContext
     if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoints-"))
+        named = spark.conf.get("spark.checkpoint.dir", None)
+        if not named and not sc.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+        sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="checkpoints-"))
     return sc.getCheckpointDir()
 
 
@@ -41,6 +44,17 @@ def crc_mod(column: str, n: int):
     return F.crc32(F.coalesce(F.col(column).cast("string"), F.lit("")).cast("binary")) % n
 
 
+def hashed_sample(frame: DataFrame, by: list[str], rate, limit: int) -> DataFrame:
+    """At most ``limit`` rows of a sample at about ``rate`` (a number or a column): those of the least hashes of ``by``.
+
+    ``by`` should hold the text as well as the id, so that rows without an id
+    or with one id in common are sampled like any others; the limit holds
+    whatever the rows are.
+    """
+    h = F.xxhash64(*by)
+    return frame.where(F.pmod(h, F.lit(1 << 20)) < rate * (1 << 20)).orderBy(h).limit(limit)
+
+
 def text_bytes(frame: DataFrame, column: str = "text") -> int:
     """Bytes of all texts, from one pruned scan."""
     return frame.agg(F.sum(F.octet_length(column))).first()[0] or 0

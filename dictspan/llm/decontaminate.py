@@ -24,6 +24,7 @@ reported once.  Extra columns are ignored.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -43,6 +44,8 @@ CHUNK = 400_000
 #: q-grams of the windows per character of an item, at most.
 PER_CHARACTER = 3
 PIECE = 1 << 18
+#: Postings that are counted at once.
+POSTINGS = 1 << 21
 _BITS = 22
 _BASE = 0xD6E8FEB86659FD93
 _FOLD = np.arange(0x3001, dtype=np.uint32)
@@ -93,8 +96,8 @@ class Windows:
 
     def __init__(self, items: list[tuple[int, str]], rate: float = RATE, q: int = Q):
         self.q, codes, hashes, wins, offs = q, [], [], [], []
-        runs, texts, letters = [], [], 0
-        self.item, self.start, self.length, self.edits, self.least, self.whole = [], [], [], [], [], {}
+        runs, texts, letters, owners = [], [], 0, []
+        self.item, self.start, self.length, self.edits, self.least, self.whole, known = [], [], [], [], [], {}, {}
         for item, text in items:
             a = squeezed(folded(text))[0]
             a = a[int(len(a) > 0 and a[0] == 32) : len(a) - int(len(a) > 1 and a[-1] == 32)]
@@ -113,17 +116,24 @@ class Windows:
                 w = min(WINDOW, m)
                 e = min(int(rate * w), (w - q) // q)
                 k = w - q + 1
+                n = known.setdefault(a[s : s + w].tobytes(), len(self.length))
+                owners.append(n)
+                self.item.append(item)
+                self.start.append(s)
+                if n < len(self.length):
+                    continue
                 hashes.append(h[s : s + k])
-                wins.append(np.full(k, len(self.item), np.int64))
+                wins.append(np.full(k, n, np.int64))
                 offs.append(np.arange(k))
                 codes.append(np.pad(a[s : s + w], (0, WINDOW - w)))
-                self.item.append(item)
-                self.start.append(s)
                 self.length.append(w)
                 self.edits.append(e)
                 self.least.append(max(1, k - q * e))
         self.codes = np.array(codes, np.uint32).reshape(-1, WINDOW)
         self.item, self.start, self.length, self.edits, self.least = (np.array(x, np.int64) for x in (self.item, self.start, self.length, self.edits, self.least))
+        # a window of the index stands for all places of the items with its text
+        self.owner = np.argsort(np.array(owners, np.int64), kind="stable")
+        self.owner_first = np.searchsorted(np.array(owners, np.int64)[self.owner], np.arange(len(self.length) + 1))
         self.most = int(self.edits.max()) if len(self.edits) else 0
         h = np.concatenate(hashes) if hashes else np.zeros(0, np.uint64)
         order = np.argsort(h, kind="stable")
@@ -153,16 +163,27 @@ class Windows:
         if not len(at):
             return none, none
         n = self.count[k]
-        post = np.repeat(self.first[k] - (np.cumsum(n) - n), n) + np.arange(n.sum())
-        win, diagonal = self.win[post], np.repeat(at, n) - self.off[post] + WINDOW
-        width = self.edits[win] + 1
-        band = diagonal // width
-        key, count = np.unique(np.concatenate([win << 40 | (band + 1), win << 40 | band]), return_counts=True)
-        win, band = key >> 40, (key & ((1 << 40) - 1)) - 1
-        ok = count >= self.least[win]
+        keys, counts = np.zeros(0, np.int64), np.zeros(0, np.int64)
+        # hits in slices of bounded postings, so that a gram repeated in text and window costs no more memory
+        cuts = np.searchsorted(np.cumsum(n), np.arange(POSTINGS, int(n.sum()), POSTINGS))
+        for part in np.split(np.arange(len(at)), np.unique(cuts)):
+            m = n[part]
+            post = np.repeat(self.first[k[part]] - (np.cumsum(m) - m), m) + np.arange(m.sum())
+            win, diagonal = self.win[post], np.repeat(at[part], m) - self.off[post] + WINDOW
+            band = diagonal // (self.edits[win] + 1)
+            key, back = np.unique(np.concatenate([keys, win << 40 | (band + 1), win << 40 | band]), return_inverse=True)
+            counts = np.bincount(back, np.concatenate([counts, np.ones(2 * len(win), np.int64)]), len(key)).astype(np.int64)
+            keys = key
+        win, band = keys >> 40, (keys & ((1 << 40) - 1)) - 1
+        ok = counts >= self.least[win]
         win, band = win[ok], band[ok]
         return win, band * (self.edits[win] + 1) - WINDOW
 
+    def places(self, win: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Row and place (index of ``item`` and ``start``) of every owner of each window."""
+        n = self.owner_first[win + 1] - self.owner_first[win]
+        return np.repeat(np.arange(len(win)), n), self.owner[np.repeat(self.owner_first[win] - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))]
+
     def runs(self, a: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(item, start in the item, place) of the runs of SHORT characters that the text shares with items."""
         h = grams(a, SHORT)
@@ -222,69 +243,112 @@ class Windows:
         return best, where
 
 
+def hits(index: Windows, texts: list[str | None]) -> Iterator[tuple[np.ndarray, ...]]:
+    """(row, item, window, edits, place) of what the texts share with the items; rows are numbers in the list."""
+    gap = "\0" * (index.most + 1)
+    texts = [(i, t) for i, t in enumerate(texts) if t]
+    lo = 0
+    while lo < len(texts):
+        hi, n = lo, 0
+        while hi < len(texts) and (hi == lo or n + len(texts[hi][1]) <= PIECE):
+            n += len(texts[hi][1]) + len(gap)
+            hi += 1
+        ends = np.cumsum([len(t) + len(gap) for _, t in texts[lo:hi]])
+        a = folded(gap.join(t for _, t in texts[lo:hi]))
+        for e in ends[:-1]:
+            a[e - len(gap) : e] = 0
+        a, places = squeezed(a)
+        rows = np.array([i for i, _ in texts[lo:hi]], np.int64)
+        for o in range(0, max(1, len(a) - 2 * WINDOW), PIECE - 2 * WINDOW):
+            yield from _hits_of(index, a[o : o + PIECE], places[o : o + PIECE], ends, rows)
+        lo = hi
+
+
+def _hits_of(index: Windows, a: np.ndarray, places: np.ndarray, ends: np.ndarray, rows: np.ndarray) -> Iterator[tuple[np.ndarray, ...]]:
+    """`hits` of one piece of joined texts, which end at ``ends``; ``places`` are those before squeezing."""
+
+    def least(item, win, edits, where, length, expand: bool = False) -> tuple[np.ndarray, ...]:
+        """The least edits and the first place of each (document, window), for all owners of a window."""
+        p = np.searchsorted(ends, places[np.clip(where + length // 2, 0, len(a) - 1)], side="right")
+        begin = np.maximum(places[np.clip(where, 0, len(a) - 1)] - np.concatenate([[0], ends[:-1]])[p], 0)
+        by = np.lexsort((win, item, p))
+        new = np.ones(len(by), bool)
+        new[1:] = (np.diff(p[by]) != 0) | (np.diff(item[by]) != 0) | (np.diff(win[by]) != 0)
+        first = np.flatnonzero(new)
+        if len(first):
+            edits, begin = np.minimum.reduceat(edits[by], first), np.minimum.reduceat(begin[by], first)
+        p, item, win = (x[by][first] for x in (p, item, win))
+        if expand:
+            row, place = index.places(win)
+            p, edits, begin = p[row], edits[row], begin[row]
+            item, win = index.item[place], index.start[place] << 8 | index.length[win[row]]
+        return rows[p], item, win, edits, begin
+
+    for item, m, where in index.quotes(a):
+        none = np.zeros(len(where), np.int64)
+        yield least(none + item, none, none, where, m)
+    item, start, where = index.runs(a)
+    if len(item):
+        yield least(item, start << 8 | SHORT, np.zeros(len(item), np.int64), where, SHORT)
+    win, first = index.regions(a)
+    if len(win):
+        edits, where = index.verify(a, win, first)
+        ok = edits <= index.edits[win]
+        win, edits, where = win[ok], edits[ok], where[ok]
+        if len(win):
+            yield least(np.zeros(len(win), np.int64), win, edits, where, index.length[win], True)
+
+
+def chunks(benchmark: DataFrame, item_col: str, item_text: str, rate: float) -> Iterator[Windows]:
+    """Indexes of the items in chunks of about CHUNK q-grams; one index without items if there are none."""
+    items = benchmark.select(F.col(item_col).cast("long").alias("id"), F.col(item_text).alias("text")).where("text is not null").toLocalIterator()
+    chunk, n, some = [], 0, False
+    for r in items:
+        chunk.append((r.id, r.text))
+        n += PER_CHARACTER * len(r.text)
+        if n >= CHUNK:
+            yield Windows(chunk, rate)
+            chunk, n, some = [], 0, True
+    if chunk or not some:
+        yield Windows(chunk, rate)
+
+
 def leaks(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", rate: float = RATE) -> DataFrame:
     """One row per (id, item) that leaks: windows found, least edits, first position (0-based)."""
-    schema = "id long, item long, win long, edits long, at long"
+    source = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
 
     def scan(index: Windows):
-        gap = "\0" * (index.most + 1)
-
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for b in batches:
-                texts = [(d, t) for d, t in zip(b.column(0).to_pylist(), b.column(1).to_pylist()) if t]
-                lo = 0
-                while lo < len(texts):
-                    hi, n = lo, 0
-                    while hi < len(texts) and (hi == lo or n + len(texts[hi][1]) <= PIECE):
-                        n += len(texts[hi][1]) + len(gap)
-                        hi += 1
-                    ends = np.cumsum([len(t) + len(gap) for _, t in texts[lo:hi]])
-                    a = folded(gap.join(t for _, t in texts[lo:hi]))
-                    for e in ends[:-1]:
-                        a[e - len(gap) : e] = 0
-                    a, places = squeezed(a)
-                    for o in range(0, max(1, len(a) - 2 * WINDOW), PIECE - 2 * WINDOW):
-                        yield from one(a[o : o + PIECE], places[o : o + PIECE], ends, [d for d, _ in texts[lo:hi]])
-                    lo = hi
-
-        def one(a: np.ndarray, places: np.ndarray, ends: np.ndarray, ids: list) -> Iterator[pa.RecordBatch]:
-            def out(item, win, edits, where, length) -> pa.RecordBatch:
-                p = np.searchsorted(ends, places[np.clip(where + length // 2, 0, len(a) - 1)], side="right")
-                begin = places[np.clip(where, 0, len(a) - 1)] - np.concatenate([[0], ends[:-1]])[p]
-                found = pa.array([ids[i] for i in p], pa.int64())
-                return pa.RecordBatch.from_arrays([found, *(pa.array(np.asarray(x, np.int64)) for x in (item, win, edits, np.maximum(begin, 0)))], ["id", "item", "win", "edits", "at"])
-
-            for item, m, where in index.quotes(a):
-                none = np.zeros(len(where), np.int64)
-                yield out(none + item, none, none, where, m)
-            item, start, where = index.runs(a)
-            if len(item):
-                yield out(item, start << 8 | SHORT, np.zeros(len(item), np.int64), where, SHORT)
-            win, first = index.regions(a)
-            if len(win):
-                edits, where = index.verify(a, win, first)
-                ok = edits <= index.edits[win]
-                win, edits, where = win[ok], edits[ok], where[ok]
-                yield out(index.item[win], index.start[win] << 8 | index.length[win], edits, where, index.length[win])
+                for row, *found in hits(index, b.column(1).to_pylist()):
+                    yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(row)), *(pa.array(np.asarray(x, np.int64)) for x in found)], ["id", "item", "win", "edits", "at"])
 
         return run
 
-    source = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    found, chunk, n = None, [], 0
-    items = benchmark.select(F.col(item_col).cast("long").alias("id"), F.col(item_text).alias("text")).where("text is not null").toLocalIterator()
+    found = [source.mapInArrow(scan(index), "id long, item long, win long, edits long, at long") for index in chunks(benchmark, item_col, item_text, rate)]
+    return reduce(DataFrame.union, found).groupBy("id", "item").agg(F.countDistinct("win").alias("windows"), F.min("edits").alias("edits"), F.min("at").alias("at"))
 
-    def add(found: DataFrame | None, chunk: list) -> DataFrame:
-        rows = source.mapInArrow(scan(Windows(chunk, rate)), schema)
-        return rows if found is None else found.union(rows)
 
-    for r in items:
-        chunk.append((r.id, r.text))
-        n += PER_CHARACTER * len(r.text)
-        if n >= CHUNK:
-            found, chunk, n = add(found, chunk), [], 0
-    if chunk or found is None:
-        found = add(found, chunk)
-    return found.groupBy("id", "item").agg(F.countDistinct("win").alias("windows"), F.min("edits").alias("edits"), F.min("at").alias("at"))
+def without_leaks(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", item_col: str = "item_id", item_text: str = "text", rate: float = RATE) -> DataFrame:
+    """The rows of ``docs`` whose texts leak nothing, judged row by row whatever their ids; one pass, no shuffle.
+
+    Each chunk of the benchmark filters what the chunk before it left.
+    """
+    names, schema = docs.columns, docs.schema
+
+    def scan(index: Windows, at: int):
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for b in batches:
+                clean = np.ones(b.num_rows, bool)
+                for row, *_ in hits(index, b.column(at).to_pylist()):
+                    clean[row] = False
+                yield b if clean.all() else b.filter(pa.array(clean))
+
+        return run
+
+    for index in chunks(benchmark, item_col, item_text, rate):
+        docs = docs.mapInArrow(scan(index, names.index(text_col)), schema)
+    return docs
 
 
 def op2_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:

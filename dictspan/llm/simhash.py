@@ -63,15 +63,20 @@ def fingerprint(text: bytes | None, width: int = 3) -> int:
 
 
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 3) -> DataFrame:
-    """(id, fp) of every row of ``docs``."""
+    """(id, fp, key) of every row of ``docs``; the key is a 64-bit hash of the whole text."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             texts = b.column(1).cast(pa.large_binary())
             fps = pa.array((fingerprint(t.as_py(), width) for t in texts), pa.int64())
-            yield pa.RecordBatch.from_arrays([b.column(0), fps], ["id", "fp"])
+            yield pa.RecordBatch.from_arrays([b.column(0), fps, b.column(2)], ["id", "fp", "key"])
 
-    return docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text")).mapInArrow(run, "id long, fp long")
+    return docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"), text_key(text_col).alias("key")).mapInArrow(run, "id long, fp long, key long")
+
+
+def text_key(text_col: str = "text"):
+    """64-bit hash of a whole text; null and empty texts differ."""
+    return F.xxhash64(F.col(text_col), F.col(text_col).isNull())
 
 
 def _near(a: np.ndarray, b: np.ndarray, max_bits: int) -> np.ndarray:
@@ -194,14 +199,34 @@ def near_links(fps: DataFrame, max_bits: int = MAX_BITS, posting_limit: int = PO
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", max_bits: int = MAX_BITS, posting_limit: int = POSTING_LIMIT) -> DataFrame:
-    """(id, fp, component) of every row; the component is the smallest id reachable by links."""
+    """(id, key, fp, root, component) of every row: text hash, fingerprint, least fingerprint reachable, smallest id reachable."""
     marks = cut(fingerprints(docs, id_col, text_col))
     distinct = marks.groupBy("fp").agg(F.min("id").alias("low"))
     nodes = components(near_links(distinct.select("fp"), max_bits, posting_limit))
     rooted = distinct.join(nodes, distinct.fp == nodes.node, "left").select("fp", "low", F.coalesce("root", "fp").alias("root"))
     least = rooted.groupBy("root").agg(F.min("low").alias("component"))
-    classes = rooted.join(least, "root").select("fp", "component")
-    return marks.join(classes, "fp").select("id", "fp", "component")
+    classes = rooted.join(least, "root").select("fp", "root", "component")
+    return marks.join(classes, "fp").select("id", "key", "fp", "root", "component")
+
+
+def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", max_bits: int = MAX_BITS) -> DataFrame:
+    """``docs`` with one row of each component, whatever the ids: the smallest (id, text hash), null ids last.
+
+    Rows that share an id are told apart by their texts, and rows that share
+    both by their other columns, of which those of the least hash stay.
+    """
+    names = docs.columns
+    marks = cut(near_duplicates(docs, id_col, text_col, max_bits))
+    first = marks.groupBy("root").agg(F.min(F.struct(F.col("id").isNull().alias("none"), "id", "key")).alias("m"))
+    chosen = first.select(F.col("m.id").alias("stay_id"), F.col("m.key").alias("stay_key"))
+    rows = marks.groupBy("id", "key").agg(F.count("*").alias("n_equal"))
+    stay = cut(chosen.join(rows, chosen.stay_id.eqNullSafe(rows.id) & (chosen.stay_key == rows.key)).select("stay_id", "stay_key", "n_equal"))
+    keyed = docs.select(F.struct(*names).alias("row"), F.col(id_col).cast("long").alias("stay_id"), text_key(text_col).alias("stay_key"))
+    kept = keyed.alias("d").join(stay.alias("s"), F.expr("d.stay_key = s.stay_key and d.stay_id <=> s.stay_id")).select("d.row", "d.stay_id", "d.stay_key", "s.n_equal")
+    if stay.where("n_equal > 1").isEmpty():
+        return kept.select("row.*")
+    several = kept.where("n_equal > 1").groupBy("stay_id", "stay_key").agg(F.min_by("row", F.xxhash64(F.to_json("row"))).alias("row"))
+    return kept.where("n_equal = 1").select("row").union(several.select("row")).select("row.*")
 
 
 def op1_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

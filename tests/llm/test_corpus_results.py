@@ -9,6 +9,7 @@ import zlib
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from dictspan.llm import blocks, decontaminate, langid, licenses, lm_score, mixing, ngram_trie, pii, simhash, substrings, toxicity
 from dictspan.llm.embeddings import near_vectors, op4_embedding_near_dedup
@@ -352,3 +353,41 @@ def test_flow_of_overlapping_sources():
     flow = mixing.min_cost_flow([10, 4], [[0], [1]], [5, 8], 2)
     assert flow == [{0: 5}, {1: 8}]
     assert [float(x) for x in mixing.water_fill([10, 100], [5, 1], 60, 2)] == [20.0, 40.0]
+
+
+DOCS = "doc_id long, text string, lang string, source string, n_chars long"
+
+
+def test_one_row_of_each_group_stays_whatever_the_ids(spark):
+    a, b, c = ("alpha beta gamma delta epsilon " * 8).strip(), "one two three four five six seven", "eight nine ten eleven twelve thirteen"
+    rows = [(1, a, "en", "x", 1), (2, a, "en", "x", 1), (2, b, "en", "x", 1), (3, c, "en", "x", 1), (3, a.upper(), "en", "x", 1), (3, c, "en", "y", 2), (None, b, "en", "x", 1), (None, "words of a row without an id", "en", "x", 1)]
+    docs = spark.createDataFrame(rows, DOCS)
+    kept = [sorted(map(tuple, simhash.one_of_each(d).select("doc_id", "text").collect(), ), key=str) for d in (docs, docs.repartition(5))]
+    assert kept[0] == kept[1] == sorted([(1, a), (2, b), (3, c), (None, rows[-1][1])], key=str)
+
+
+def test_rows_are_judged_one_by_one(spark):
+    bench = spark.createDataFrame([(1, "the secret question of the benchmark is asked only once here"), (2, "2+2=4")], "item_id long, text string")
+    rows = [(1, "clean text", "en", "x", 1), (1, "we saw The secret question of the benchmark is asked only once here too", "en", "x", 1), (None, "so 2+2=4 it is", "en", "x", 1), (None, None, "en", "x", 1), (2, "12+2=43", "en", "x", 1)]
+    docs = spark.createDataFrame(rows, DOCS)
+    kept = decontaminate.without_leaks(docs, bench)
+    assert kept.columns == docs.columns
+    assert sorted(map(tuple, kept.collect()), key=str) == sorted([rows[0], rows[3], rows[4]], key=str)
+
+
+def test_op2_survives_one_gram_repeated(spark):
+    bench = spark.createDataFrame([(1, "=" * 1000), (2, "=-" * 400)], "item_id long, text string")
+    found = decontaminate.leaks(spark.createDataFrame([(1, "=" * 1_000_000), (2, "-=" * 2000)], "doc_id long, text string"), bench).collect()
+    assert {(r.id, r["item"]) for r in found} == {(1, 1), (2, 2)} and all(r.edits == 0 for r in found)
+
+
+@pytest.mark.parametrize("ids", ["none", "three", "equal rows"])
+def test_op10_meets_targets_without_ids(spark, ids):
+    if ids == "equal rows":
+        mixed = spark.range(3000).select(F.lit(None).cast("long").alias("doc_id"), F.lit("a b c d e f g").alias("text"), F.when(F.col("id") % 3 == 0, "x").otherwise("y").alias("source"))
+    else:
+        mixed = spark.read.parquet(f"{SMALL}/documents.parquet").withColumn("doc_id", F.lit(None).cast("long") if ids == "none" else F.col("doc_id") % 3)
+    out = mixing.mixed_documents(mixed)
+    sums = out.groupBy("target", "source_size").agg(F.sum("taken").alias("taken"), F.max("size").alias("size"), F.max(F.col("taken") - 2 * F.col("size")).alias("over")).collect()
+    assert out.count() == mixed.count() and all(r.over <= 0 for r in sums)
+    assert all(abs(r.taken - r.target) <= r["size"] for r in sums)
