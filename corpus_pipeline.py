@@ -5,8 +5,8 @@ last return the columns of ``docs``.  ``run`` applies them to the documents
 table and writes what each stage returns as Parquet in the shared folder, so a
 lost executor never costs more than one stage.
 
-Rows are dropped by id, so rows that share an id share the decision; rows with
-a null id count as one document of that id.  Columns of any name are carried.
+Every row is judged by itself: rows that share an id, or have none, are told
+apart by their texts.  Columns of any name are carried.
 """
 
 from __future__ import annotations
@@ -16,22 +16,17 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dictspan.llm.common import crc_mod, cut, shared_folder, table
-from dictspan.llm.decontaminate import leaks
+from dictspan.llm.common import crc_mod, shared_folder, table
+from dictspan.llm.decontaminate import without_leaks
 from dictspan.llm.langid import UNKNOWN, identify
 from dictspan.llm.mixing import mixed_documents
 from dictspan.llm.pii import find_pii
-from dictspan.llm.simhash import near_duplicates
+from dictspan.llm.simhash import one_of_each
 
 #: Mean probability of the best language under which a text counts as none of the known ones.
 LEAST_SCORE = 0.3
 
 
-def _without(docs: DataFrame, ids: DataFrame) -> DataFrame:
-    """``docs`` without the rows whose doc_id is in ``ids`` (one column, gone)."""
-    return docs.join(ids, docs["doc_id"].eqNullSafe(ids["gone"]), "left_anti")
-
-
 def language_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drops documents without letters and those that resemble no learned language."""
     names = tuple(docs.columns)
@@ -41,18 +36,13 @@ def language_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps the document of the smallest id of each group of near copies, and one row of each id."""
-    marks = cut(near_duplicates(docs))
-    once = _without(docs, marks.where(~F.col("id").eqNullSafe(F.col("component"))).select(F.col("id").alias("gone")).distinct())
-    repeated = marks.where("id is not null").groupBy("id").count().where("count > 1").select(F.col("id").alias("gone"))
-    twice = docs.join(repeated, docs["doc_id"] == repeated["gone"], "left_semi").join(marks.where("id = component").select(F.col("id").alias("stays")).distinct(), F.col("doc_id") == F.col("stays"), "left_semi")
-    return _without(once, repeated).unionByName(twice.dropDuplicates(["doc_id"]))
+    """Keeps one document of each group of near copies: the one of the smallest id, null last, then by a hash of the text."""
+    return one_of_each(docs)
 
 
 def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drops documents that hold a benchmark passage."""
-    found = leaks(docs, table(spark, sf_dir, "benchmark"))
-    return _without(docs, cut(found.select(F.col("id").alias("gone")).distinct()))
+    return without_leaks(docs, table(spark, sf_dir, "benchmark"))
 
 
 def personal_data_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
