@@ -1,7 +1,7 @@
 """Blocks of documents that exchange compact arrays with hash shards.
 
-Documents are dealt by a hash of their id to blocks of about ``BLOCK_BYTES``
-of text.  A block sends each shard one array of sorted hashes instead of one
+Documents are dealt by a hash of id, text and input partition to blocks of about
+``BLOCK_BYTES`` of text, so rows without ids, of one id, or equal ones are spread.  A block sends each shard one array of sorted hashes instead of one
 row per word, and gets one array back in the same order, so that nothing needs
 to name a document on the way.  All steps belong to one plan that uses the
 exchange of the documents again.
@@ -89,16 +89,16 @@ def dealt(docs: DataFrame, id_col: str, text_col: str, held=None, block_bytes: i
     """
     total = text_bytes(docs, text_col)
     n = max(1, -(-total // (block_bytes or BLOCK_BYTES)))
-    frame = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"), (F.lit(False) if held is None else held).alias("held"), F.pmod(F.xxhash64(F.col(id_col)), F.lit(n)).cast("int").alias("blk"))
+    frame = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"), (F.lit(False) if held is None else held).alias("held"), F.pmod(F.xxhash64(F.col(id_col), F.col(text_col), F.spark_partition_id()), F.lit(n)).cast("int").alias("blk"))
     return frame.mapInArrow(_packer, "blk int, n long, size long, payload binary").repartition("blk"), n, total
 
 
-def block_words(table: pa.Table, lower: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def block_words(table: pa.Table, lower: bool, variant: int = 0) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(hash of each word, row of each word, words of each row) of a block, slab by slab."""
     data, at = utf8(table.column("text"))
     hashes, rows = [np.zeros(0, np.uint64)], [np.zeros(0, np.int32)]
     for lo, hi in slabs(at):
-        _, _, h, r = words_of(data, at[lo : hi + 1], lower)
+        _, _, h, r = words_of(data, at[lo : hi + 1], lower, variant)
         hashes.append(h)
         rows.append((r + lo).astype(np.int32))
     rows = np.concatenate(rows)

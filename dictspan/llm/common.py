@@ -81,20 +81,20 @@ def slabs(offsets: np.ndarray, limit: int = SLAB_BYTES) -> Iterator[tuple[int, i
         first = min(last, n)
 
 
-#: Random 64-bit constants of the hashes below; any odd numbers with mixed bits do.
+#: Random 64-bit constants of the hashes below, in two independent variants; any odd numbers with mixed bits do.
 _ODD = np.uint64(0x9E3779B97F4A7C15)
-_BASE = 0xD6E8FEB86659FD93
-_BYTE = np.random.default_rng(20250101).integers(1, 2**63, 256, dtype=np.uint64)
-_POWERS = [np.ones(1, np.uint64)]
+_BASE = (0xD6E8FEB86659FD93, 0xA0761D6478BD642F)
+_BYTE = tuple(np.random.default_rng(seed).integers(1, 2**63, 256, dtype=np.uint64) for seed in (20250101, 20250102))
+_POWERS = [np.ones(1, np.uint64), np.ones(1, np.uint64)]
 
 
-def powers(n: int) -> np.ndarray:
-    """_BASE to the powers 0 to n-1, modulo 2**64; the table doubles as longer words come."""
-    while len(_POWERS[0]) < n:
-        have = _POWERS[0]
-        step = np.uint64(pow(_BASE, len(have), 2**64))
-        _POWERS[0] = np.concatenate([have, have * step])
-    return _POWERS[0]
+def powers(n: int, variant: int = 0) -> np.ndarray:
+    """The base to the powers 0 to n-1, modulo 2**64; the table doubles as longer words come."""
+    while len(_POWERS[variant]) < n:
+        have = _POWERS[variant]
+        step = np.uint64(pow(_BASE[variant], len(have), 2**64))
+        _POWERS[variant] = np.concatenate([have, have * step])
+    return _POWERS[variant]
 
 
 def mixed(h: np.ndarray) -> np.ndarray:
@@ -112,7 +112,7 @@ _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
 
 
-def words_of(data: np.ndarray, offsets: np.ndarray, lower: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+def words_of(data: np.ndarray, offsets: np.ndarray, lower: bool, variant: int = 0) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Words of a slab of texts: start and end byte, 64-bit hash, and row of each."""
     lo, hi = int(offsets[0]), int(offsets[-1])
     part = data[lo:hi]
@@ -134,17 +134,17 @@ def words_of(data: np.ndarray, offsets: np.ndarray, lower: bool) -> tuple[np.nda
     ends = ends[np.searchsorted(ends, starts + 1)]
     if lower:
         part = _LOWER[part]
-    value = _BYTE[part]
+    value = _BYTE[variant][part]
     value[~inside] = 0
     run = np.arange(len(part)) - np.repeat(starts, np.diff(np.append(starts, len(part)))) if starts[0] == 0 else np.arange(len(part)) - np.concatenate([np.zeros(starts[0], np.int64), np.repeat(starts, np.diff(np.append(starts, len(part))))])
     run[~inside] = 0
-    value *= powers(int((ends - starts).max()) + 1)[run]
+    value *= powers(int((ends - starts).max()) + 1, variant)[run]
     h = mixed(np.add.reduceat(value, starts) + (ends - starts).astype(np.uint64) * _ODD)
     rows = np.searchsorted(offsets - lo, starts, side="right") - 1
     return starts + lo, ends + lo, h, rows
 
 
-def joined_hash(h: np.ndarray, n: int) -> np.ndarray:
+def joined_hash(h: np.ndarray, n: int, variant: int = 0) -> np.ndarray:
     """Hash of each run of ``n`` neighbouring word hashes, by doubling."""
     if len(h) < n:
         return np.zeros(0, np.uint64)
@@ -152,11 +152,11 @@ def joined_hash(h: np.ndarray, n: int) -> np.ndarray:
     while True:
         if n & size:
             piece = step[done : done + len(h) - n + 1]
-            out = piece.copy() if out is None else out * np.uint64(pow(_BASE, size, 2**64)) + piece
+            out = piece.copy() if out is None else out * np.uint64(pow(_BASE[variant], size, 2**64)) + piece
             done += size
         if size * 2 > n:
             return mixed(out)
-        step = step[:-size] * np.uint64(pow(_BASE, size, 2**64)) + step[size:]
+        step = step[:-size] * np.uint64(pow(_BASE[variant], size, 2**64)) + step[size:]
         size *= 2
 
 

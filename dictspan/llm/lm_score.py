@@ -2,11 +2,12 @@
 
 Texts are lower-cased (A-Z) and split at white space; one end token closes each.
 Blocks of documents send the distinct n-grams of their texts, with counts from
-the training texts, to shards by the first word; the words that head a large
-part of all n-grams are known from a bounded sample and spread over several
-shards by their second word.  A shard builds an Elias-Fano trie of the training
-n-grams in a mapped file, looks up what the blocks asked, and sends the codes
-back in the order of the question.
+the training texts, to shards by the first word; all words are counted first, and
+those that head a large part of all n-grams are spread over several shards by
+their second word.  A shard builds an Elias-Fano trie of the training n-grams in
+mapped memory, looks up what the blocks asked, and sends the codes back in the
+order of the question, to the blocks that asked.  So there are at most as many
+messages as block and shard have n-grams in common, and never more than n-grams.
 
 Probabilities are interpolated with a fixed smoothing mass per level:
 P(w|h) = c(hw)/(c(h)+mu) + mu/(c(h)+mu) * P(w|shorter h), down to add-one word
@@ -19,16 +20,13 @@ often as they occur.  Extra columns are ignored.
 
 from __future__ import annotations
 
-import os
-import tempfile
-
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from dictspan.llm.blocks import block_words, dealt, narrow, tidied, unpacked, widened
-from dictspan.llm.common import crc_mod, mixed, table
+from dictspan.llm.common import crc_mod, cut, mixed, table
 from dictspan.llm.ngram_trie import DECODED, NgramTrie
 
 ORDER = 3
@@ -40,10 +38,8 @@ KEY_BITS = (32, 24)
 END = np.uint64(0x1D8AF066A5C0F2C3)
 #: Text of a block, and entries of a shard; both bound what a worker holds.
 BLOCK_BYTES, SHARD_ENTRIES = 9 << 20, 1_000_000
-#: Documents of the sample that finds words with a large share.
-SAMPLE = 2000
 _SENT = "shard int, blk int, data array<binary>"
-_BACK = "blk int, shard int, train_tokens long, train_words long, data array<binary>"
+_BACK = "blk int, shard int, data array<binary>"
 _SCHEMA = "id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
 
 
@@ -91,7 +87,7 @@ class Grams:
         turn = np.arange(len(node)) - np.repeat(np.cumsum(spread) - spread, spread)
         shard = (home[node] + turn) % shards
         by = np.argsort(shard << 40 | node)
-        self.inst_shard, self.inst_node, self.inst_first = shard[by], node[by], turn[by] == 0
+        self.inst_shard, self.inst_node = shard[by], node[by]
         self.inst_edges = np.searchsorted(self.inst_shard, np.arange(shards + 1))
         self.orders, self.edges, self.inst_parent = [], [], []
         up, code = None, self.inst_shard << 40 | self.inst_node
@@ -115,10 +111,10 @@ class Grams:
             up = s
 
     def message(self, s: int) -> list[bytes]:
-        """What a shard needs: words, their counts, which are at home; then children, keys and counts by level."""
+        """What a shard needs: words and their counts; then children, keys and counts by level."""
         a, b = self.inst_edges[s], self.inst_edges[s + 1]
         nodes = self.inst_node[a:b]
-        out = [narrow(self.words[nodes], 64), narrow(self.counts[0][nodes].astype(np.uint64), 32), np.packbits(self.inst_first[a:b]).tobytes()]
+        out = [narrow(self.words[nodes], 64), narrow(self.counts[0][nodes].astype(np.uint64), 32)]
         for by, edges, parent, keys, counts, bits in zip(self.orders, self.edges, self.inst_parent, self.keys, self.counts[1:], KEY_BITS):
             lo, hi = edges[s], edges[s + 1]
             children = np.bincount(parent[lo:hi] - a, minlength=b - a)
@@ -127,25 +123,22 @@ class Grams:
         return out
 
 
-def answer(sent: pa.Table, blocks: int, order: int, mu: tuple[float, ...]) -> pa.Table:
-    """The shard side: merge the messages, build the trie, look everything up, answer every block."""
+def answer(sent: pa.Table, order: int, mu: tuple[float, ...]) -> pa.Table:
+    """The shard side: merge the messages, build the trie, look everything up, answer the blocks that asked."""
     shard = sent.column("shard")[0].as_py()
     who = sent.column("blk").to_pylist()
     parts = sent.column("data").to_pylist()
     words = [widened(p[0], 64) for p in parts]
     cuts = [np.cumsum([len(w) for w in words])]
-    at_home = np.concatenate([np.unpackbits(np.frombuffer(p[2], np.uint8), count=len(w)) for p, w in zip(parts, words)]).astype(bool)
     keys, back = np.unique(np.concatenate(words), return_inverse=True)
     counts = [np.bincount(back, np.concatenate([widened(p[1], 32) for p in parts]), len(keys)).astype(np.uint64)]
-    home = np.zeros(len(keys), bool)
-    home[back[at_home]] = True
     inverse, asked = [back], []
     for k in range(1, order):
-        children = np.concatenate([widened(p[3 * k], 32) for p in parts]).astype(np.int64)
-        key = [widened(p[3 * k + 1], KEY_BITS[k - 1]) for p in parts]
+        children = np.concatenate([widened(p[3 * k - 1], 32) for p in parts]).astype(np.int64)
+        key = [widened(p[3 * k], KEY_BITS[k - 1]) for p in parts]
         cuts.append(np.cumsum([len(x) for x in key]))
         comp, back = np.unique(np.repeat(inverse[-1], children).astype(np.uint64) << np.uint64(32) | np.concatenate(key), return_inverse=True)
-        counts.append(np.bincount(back, np.concatenate([widened(p[3 * k + 2], 32) for p in parts]), len(comp)).astype(np.uint64))
+        counts.append(np.bincount(back, np.concatenate([widened(p[3 * k + 1], 32) for p in parts]), len(comp)).astype(np.uint64))
         asked.append(((comp >> np.uint64(32)).astype(np.int64), comp & np.uint64(0xFFFFFFFF)))
         inverse.append(back)
     known, renumber, deeper = counts[0] > 0, np.cumsum(counts[0] > 0) - 1, []
@@ -153,34 +146,27 @@ def answer(sent: pa.Table, blocks: int, order: int, mu: tuple[float, ...]) -> pa
         ok = count > 0
         deeper.append((renumber[parent[ok]], key[ok], count[ok]))
         renumber = np.cumsum(ok) - 1
-    handle, path = tempfile.mkstemp(suffix=".trie")
-    os.close(handle)
-    try:
-        NgramTrie.write(path, keys[known], counts[0][known], deeper, mu)
-        trie = NgramTrie.open(path)
-        nodes = trie.lookup(keys, asked)
-        pick = lambda x, node: np.where(node >= 0, x[node.clip(0)], 0) if len(x) else np.zeros(len(node), x.dtype)
-        one = trie.levels[0]
-        codes = [[pick(one["counts"], nodes[0])] + ([pick(one["backoff"], nodes[0])] if order > 1 else [])]
-        for level, node in zip(trie.levels[1:], nodes[1:]):
-            codes.append([pick(level["probs"], node)] + ([pick(level["backoff"], node)] if "backoff" in level else []))
-        codes = [[np.array(x) for x in level] for level in codes]
-    finally:
-        os.unlink(path)
-    rows = {b: [] for b in range(blocks)}
+    trie = NgramTrie.mapped(keys[known], counts[0][known], deeper, mu)
+    nodes = trie.lookup(keys, asked)
+    pick = lambda x, node: np.where(node >= 0, x[node.clip(0)], 0) if len(x) else np.zeros(len(node), x.dtype)
+    one = trie.levels[0]
+    codes = [[pick(one["counts"], nodes[0])] + ([pick(one["backoff"], nodes[0])] if order > 1 else [])]
+    for level, node in zip(trie.levels[1:], nodes[1:]):
+        codes.append([pick(level["probs"], node)] + ([pick(level["backoff"], node)] if "backoff" in level else []))
+    rows = {b: [] for b in who}
     for level, back, cut_ in zip(codes, inverse, cuts):
         for x in level:
             for b, part in zip(who, np.split(x[back], cut_[:-1])):
                 rows[b].append(narrow(part, 64) if part.dtype == np.uint64 else part.astype(np.uint8).tobytes())
-    n, v = int(counts[0][home].sum()), int((counts[0][home] > 0).sum())
-    return pa.table({"blk": pa.array(list(rows), pa.int32()), "shard": pa.array([shard] * blocks, pa.int32()), "train_tokens": pa.array([n] * blocks, pa.int64()), "train_words": pa.array([v] * blocks, pa.int64()), "data": pa.array(list(rows.values()), pa.list_(pa.binary()))})
+    return pa.table({"blk": pa.array(list(rows), pa.int32()), "shard": pa.array([shard] * len(rows), pa.int32()), "data": pa.array(list(rows.values()), pa.list_(pa.binary()))})
 
 
 class Model:
     """Settings that blocks and shards share."""
 
-    def __init__(self, order: int, mu: tuple[float, ...], blocks: int, shards: int, hot: dict[int, int]):
-        self.order, self.mu, self.blocks, self.shards, self.hot = order, mu, blocks, shards, hot
+    def __init__(self, order: int, mu: tuple[float, ...], shards: int, hot: dict[int, int], train_tokens: int, train_words: int):
+        self.order, self.mu, self.shards, self.hot = order, mu, shards, hot
+        self.train_tokens, self.train_words = train_tokens, train_words
 
     def grams(self, block: pa.Table) -> tuple[Grams, np.ndarray, np.ndarray, np.ndarray]:
         h, rows = tokens(block)
@@ -195,7 +181,7 @@ class Model:
         return pa.table({"shard": pa.array(used, pa.int32()), "blk": pa.array([blk] * len(used), pa.int32()), "data": pa.array([g.message(s) for s in used], pa.list_(pa.binary()))})
 
     def answer(self, sent: pa.Table) -> pa.Table:
-        return answer(sent, self.blocks, self.order, self.mu)
+        return answer(sent, self.order, self.mu)
 
     def finish(self, key, packed: pa.Table, got: pa.Table) -> pa.Table:
         block = unpacked(packed)
@@ -203,7 +189,7 @@ class Model:
         if not block.num_rows:
             return pa.table({k: pa.array([], t) for k, t in zip(fields, (pa.int64(), pa.bool_(), *[pa.int64()] * 3, *[pa.float64()] * 2))})
         g, h, rows, held = self.grams(block)
-        n, v = sum(got.column("train_tokens").to_pylist()), sum(got.column("train_words").to_pylist())
+        n, v = self.train_tokens, self.train_words
         word_count = np.zeros(len(g.words), np.uint64)
         backs, probs = [np.zeros(len(g.words), np.uint8)], []
         for k in range(1, self.order):
@@ -242,30 +228,29 @@ class Model:
         return pa.table(arrays, fields)
 
 
-def frequent_words(docs: DataFrame, share: float, n: int, sample: int = SAMPLE) -> dict[int, float]:
-    """Hash and share of the words above ``share`` in a bounded sample of the documents: at most 1/share words."""
+def word_counts(docs: DataFrame) -> DataFrame:
+    """(word, n, train): hash of each token, how often it occurs, and how often in the rows not held out."""
 
     def count(batches):
         for b in batches:
-            h, _ = tokens(pa.Table.from_batches([b]))
-            words, c = np.unique(h, return_counts=True)
-            yield pa.RecordBatch.from_arrays([pa.array(words.view(np.int64)), pa.array(c)], ["word", "n"])
+            h, rows = tokens(pa.Table.from_batches([b]))
+            learnt = ~b.column(1).fill_null(False).to_numpy(zero_copy_only=False).astype(bool)
+            words, back = np.unique(h, return_inverse=True)
+            yield pa.RecordBatch.from_arrays([pa.array(words.view(np.int64)), pa.array(np.bincount(back, minlength=len(words))), pa.array(np.bincount(back, learnt[rows], len(words)).astype(np.int64))], ["word", "n", "train"])
 
-    chosen = docs.where(F.pmod(F.xxhash64("id", F.lit(3)), F.lit(1 << 20)) < (1 << 20) * min(1.0, sample / max(1, n)))
-    counts = chosen.select("text").mapInArrow(count, "word long, n long").groupBy("word").agg(F.sum("n").alias("n"))
-    total = counts.agg(F.sum("n")).first()[0] or 1
-    return {r.word % 2**64: r.n / total for r in counts.where(F.col("n") > share * total).collect()}
+    return docs.select("text", "held").mapInArrow(count, "word long, n long, train long").groupBy("word").agg(F.sum("n").alias("n"), F.sum("train").alias("train"))
 
 
 def score_texts(docs: DataFrame, held, id_col: str = "doc_id", text_col: str = "text", order: int = ORDER, mu: tuple[float, ...] = MU) -> DataFrame:
     """Scores of all rows; rows for which the column ``held`` is true are not learnt from."""
-    blocks, n_blocks, total = dealt(docs, id_col, text_col, held, BLOCK_BYTES)
+    blocks, _, total = dealt(docs, id_col, text_col, held, BLOCK_BYTES)
     shards = max(1, -(-(total // 5) // SHARD_ENTRIES))
+    counts = cut(word_counts(docs.select(F.col(text_col).alias("text"), held.alias("held"))))
+    n_all, n_train, words = counts.agg(F.sum("n"), F.sum("train"), F.count_if(F.col("train") > 0)).first()
     hot = {}
-    if shards > 1:
-        found = frequent_words(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")), 1 / (4 * shards), docs.count())
-        hot = {w: min(shards, int(4 * share * shards) + 1) for w, share in found.items()}
-    model = Model(order, mu, n_blocks, shards, hot)
+    if shards > 1:  # at most 4 * shards words have such a share
+        hot = {r.word % 2**64: min(shards, int(4 * r.n / n_all * shards) + 1) for r in counts.where(F.col("n") * (4 * shards) > n_all).collect()}
+    model = Model(order, mu, shards, hot, n_train or 0, words or 0)
     sent = blocks.groupBy("blk").applyInArrow(lambda packed: tidied(model.send, packed), _SENT)
     back = sent.groupBy("shard").applyInArrow(lambda sent: tidied(model.answer, sent), _BACK)
     return blocks.groupBy("blk").cogroup(back.groupBy("blk")).applyInArrow(lambda key, packed, got: tidied(model.finish, key, packed, got), _SCHEMA)

@@ -1,10 +1,12 @@
-"""A compact n-gram trie: Elias-Fano levels of keys and pointers, 8-bit probabilities, one mapped file.
+"""A compact n-gram trie: Elias-Fano levels of keys and pointers, 8-bit probabilities, mapped.
 
 Level 1 holds 64-bit word hashes in order.  A deeper level holds, for each
 node of the level above, the 32-bit keys of the words that follow it.  The
 keys of a level form one monotone sequence once the rank of the context is put
 before them; the first child of each node is a monotone pointer.  A query
-walks down: it finds the word among the successors of its context only.
+walks down: the pointers of a context bound its successors, and a successor
+search inside that range finds the word.  Many queries go side by side; no
+level is ever decoded.
 
 Level 1 stores exact counts, deeper levels an 8-bit code of the smoothed
 probability mass of the n-gram in its context, and all levels but the last an
@@ -14,6 +16,7 @@ probability mass of the n-gram in its context, and all levels but the last an
 from __future__ import annotations
 
 import json
+import mmap
 
 import numpy as np
 
@@ -30,65 +33,102 @@ def quantised(p: np.ndarray) -> np.ndarray:
 DECODED = np.concatenate([[0.0], 10.0 ** ((np.arange(255) / 254 - 1) * FLOOR)])
 
 
+#: Bits of a block of the directory, and queries answered side by side.
+BLOCK, SLICE = 512, 1 << 15
+#: Place of the r-th one in each byte.
+_NTH = np.array([([i for i in range(8) if byte >> i & 1] + [0] * 8)[:8] for byte in range(256)], np.int64)
+
+
 class EliasFano:
-    """A monotone sequence: packed low bits, and unary gaps of the high parts with a directory."""
+    """A monotone sequence: packed low bits, and unary gaps of the high parts with a directory of ones."""
 
-    def __init__(self, n: int, low_bits: int, low: np.ndarray, high: np.ndarray, ranks: np.ndarray):
-        self.n, self.low_bits, self.low, self.high, self.ranks = n, low_bits, low, high, ranks
+    def __init__(self, n: int, low_bits: int, top: int, low: np.ndarray, high: np.ndarray, ranks: np.ndarray):
+        self.n, self.low_bits, self.top, self.low, self.high, self.ranks = n, low_bits, top, low, high, ranks
+        self.zeros = BLOCK * np.arange(len(ranks)) - ranks
 
     @classmethod
     def build(cls, values: np.ndarray) -> "EliasFano":
         values = np.asarray(values, np.uint64)
         n = len(values)
-        top = int(values[-1]) if n else 0
-        low_bits = max(0, (top // n).bit_length() - 1) if n else 0
-        high = np.zeros(n + (top >> low_bits) + 1, np.uint8)
-        high[(values >> np.uint64(low_bits)).astype(np.int64) + np.arange(n)] = 1
-        high = np.packbits(high)
-        parts = []
-        for lo in range(0, n, 1 << 16):  # 65536 entries fill whole bytes
-            raw = values[lo : lo + (1 << 16)].byteswap().view(np.uint8).reshape(-1, 8)
-            parts.append(np.packbits(np.unpackbits(raw, axis=1)[:, 64 - low_bits :].ravel()))
-        low = np.concatenate(parts) if parts and low_bits else np.zeros(0, np.uint8)
-        ones = np.concatenate([[0], np.cumsum(np.add.reduceat(np.bitwise_count(high).astype(np.int64), np.arange(0, len(high), 64)))])
-        return cls(n, low_bits, low, high, ones)
-
-    def decode(self) -> np.ndarray:
+        last = int(values[-1]) if n else 0
+        b = max(0, (last // n).bit_length() - 1) if n else 0
+        size = n + (last >> b) + 1
+        bits = np.zeros(-(-size // BLOCK) * BLOCK, np.uint8)
+        bits[(values >> np.uint64(b)).astype(np.int64) + np.arange(n)] = 1
+        high = np.packbits(bits, bitorder="little").view(np.uint64)
+        low = np.zeros(n * b // 64 + 2, np.uint64)
+        if b and n:
+            value, place = values & np.uint64((1 << b) - 1), np.arange(n) * b
+            word, off = place >> 6, (place & 63).astype(np.uint64)
+            first = np.flatnonzero(np.concatenate([[True], word[1:] != word[:-1]]))
+            low[word[first]] += np.add.reduceat(value << off, first)  # bits of different values never meet
+            over = np.flatnonzero(off + np.uint64(b) > 64)
+            low[word[over] + 1] += value[over] >> (np.uint64(64) - off[over])
+        ones = np.concatenate([[0], np.cumsum(np.bitwise_count(high.reshape(-1, BLOCK // 64)).sum(1, dtype=np.int64))])
+        return cls(n, b, last >> b, low, high, ones)
+
+    def _select(self, i: np.ndarray, flip: bool) -> np.ndarray:
+        """Place of the i-th one (or zero) of the high bits."""
+        block = np.searchsorted(self.zeros if flip else self.ranks, i, side="right") - 1
+        rest = i - (self.zeros if flip else self.ranks)[block]
+        words = self.high.reshape(-1, BLOCK // 64)[block]
+        if flip:
+            words = ~words
+        upto = np.cumsum(np.bitwise_count(words), axis=1, dtype=np.int64)
+        word = (upto <= rest[:, None]).sum(1)
+        rows = np.arange(len(i))
+        rest -= np.where(word > 0, upto[rows, word - 1], 0)
+        octets = words[rows, word].reshape(-1, 1).view(np.uint8)
+        upto = np.cumsum(np.bitwise_count(octets), axis=1, dtype=np.int64)
+        octet = (upto <= rest[:, None]).sum(1)
+        rest -= np.where(octet > 0, upto[rows, octet - 1], 0)
+        return block * BLOCK + word * 64 + octet * 8 + _NTH[octets[rows, octet], rest]
+
+    def _low(self, i: np.ndarray) -> np.ndarray:
+        if not self.low_bits:
+            return np.zeros(len(i), np.uint64)
+        place = i * self.low_bits
+        word, off = place >> 6, (place & 63).astype(np.uint64)
+        value = self.low[word] >> off
+        far = off > 0
+        value[far] |= self.low[word[far] + 1] << (np.uint64(64) - off[far])
+        return value & np.uint64((1 << self.low_bits) - 1)
+
+    def at(self, i: np.ndarray) -> np.ndarray:
+        """Values at the places i."""
+        i = np.asarray(i, np.int64)
+        parts = [np.zeros(0, np.uint64)]
+        for lo in range(0, len(i), SLICE):
+            p = i[lo : lo + SLICE]
+            parts.append((self._select(p, False) - p).astype(np.uint64) << np.uint64(self.low_bits) | self._low(p))
+        return np.concatenate(parts)
+
+    def find(self, x: np.ndarray, first: np.ndarray | int = 0, end: np.ndarray | int | None = None) -> np.ndarray:
+        """Place in [first, end) of each value x, or -1: the successor by its high part, then by its low bits."""
+        x = np.asarray(x, np.uint64)
+        out = np.full(len(x), -1, np.int64)
         if not self.n:
-            return np.zeros(0, np.uint64)
-        out = (np.flatnonzero(np.unpackbits(self.high))[: self.n] - np.arange(self.n)).astype(np.uint64) << np.uint64(self.low_bits)
-        if self.low_bits:
-            for lo in range(0, self.n, 1 << 16):
-                m = min(1 << 16, self.n - lo)
-                at = lo * self.low_bits // 8
-                bits = np.unpackbits(self.low[at : at + -(-m * self.low_bits // 8)], count=m * self.low_bits).reshape(m, self.low_bits)
-                wide = np.zeros((m, 64), np.uint8)
-                wide[:, 64 - self.low_bits :] = bits
-                out[lo : lo + m] |= np.packbits(wide, axis=1).view(np.uint64).ravel().byteswap()
+            return out
+        first, end = (np.broadcast_to(np.asarray(v, np.int64), len(x)) for v in (first, self.n if end is None else end))
+        high = (x >> np.uint64(self.low_bits)).astype(np.int64)
+        ask = np.flatnonzero((first < end) & (high <= self.top) & (x >> np.uint64(self.low_bits) <= np.uint64(self.top)))
+        for at in range(0, len(ask), SLICE):
+            q = ask[at : at + SLICE]
+            h, want = high[q], x[q] & np.uint64((1 << self.low_bits) - 1)
+            lo = np.where(h > 0, self._select(np.maximum(h - 1, 0), True) + 1 - h, 0)
+            lo, hi = np.maximum(lo, first[q]), np.minimum(self._select(h, True) - h, end[q])
+            stop, live = hi.copy(), np.flatnonzero(lo < hi)
+            while len(live):
+                mid = (lo[live] + hi[live]) >> 1
+                less = self._low(mid) < want[live]
+                lo[live] = np.where(less, mid + 1, lo[live])
+                hi[live] = np.where(less, hi[live], mid)
+                live = live[lo[live] < hi[live]]
+            inside = np.flatnonzero(lo < stop)
+            same = inside[self._low(lo[inside]) == want[inside]]
+            out[q[same]] = lo[same]
         return out
 
-    def at(self, i: int) -> int:
-        """One value: the directory finds its 64-byte block, the block its bit."""
-        block = int(np.searchsorted(self.ranks, i, side="right")) - 1
-        bits = np.unpackbits(self.high[block * 64 : block * 64 + 64])
-        high = block * 512 + int(np.flatnonzero(bits)[i - int(self.ranks[block])]) - i
-        low = 0
-        if self.low_bits:
-            first = i * self.low_bits
-            raw = int.from_bytes(self.low[first // 8 : (first + self.low_bits + 7) // 8].tobytes(), "big")
-            low = raw >> (-(first + self.low_bits) % 8) & ((1 << self.low_bits) - 1)
-        return high << self.low_bits | low
-
-    def successor(self, lo: int, hi: int, x: int) -> int:
-        """First place in [lo, hi) whose value is at least x, else hi."""
-        while lo < hi:
-            mid = (lo + hi) // 2
-            if self.at(mid) < x:
-                lo = mid + 1
-            else:
-                hi = mid
-        return lo
-
 
 class NgramTrie:
     """Levels as mapped arrays; see the module."""
@@ -97,8 +137,8 @@ class NgramTrie:
         self.levels = levels
 
     @staticmethod
-    def write(path: str, keys: np.ndarray, counts: np.ndarray, deeper: list[tuple[np.ndarray, np.ndarray, np.ndarray]], mu: tuple[float, ...]) -> None:
-        """``deeper`` has (parent rank, 32-bit key, count) of each level, ordered by parent and key.
+    def packed(keys: np.ndarray, counts: np.ndarray, deeper: list[tuple[np.ndarray, np.ndarray, np.ndarray]], mu: tuple[float, ...]) -> list:
+        """The bytes of a trie in pieces.  ``deeper`` has (parent rank, 32-bit key, count) of each level, ordered by parent and key.
 
         Counts of a node's children sum to at most its own count; ``mu`` is
         the smoothing mass added to the counts of each level's contexts.
@@ -116,21 +156,37 @@ class NgramTrie:
             entry = {}
             for name, x in level.items():
                 parts = {"": x} if isinstance(x, np.ndarray) else {".low": x.low, ".high": x.high, ".ranks": x.ranks}
-                entry[name] = {"ef": None if isinstance(x, np.ndarray) else [x.n, x.low_bits], "parts": {}}
+                entry[name] = {"ef": None if isinstance(x, np.ndarray) else [x.n, x.low_bits, x.top], "parts": {}}
                 for suffix, a in parts.items():
                     entry[name]["parts"][suffix] = [at, len(a), a.dtype.str]
                     arrays.append(a)
                     at += -(-a.nbytes // 8) * 8
             head.append(entry)
         text = json.dumps({"order": order, "levels": head}).encode()
+        return [len(text).to_bytes(8, "little") + text + b" " * (-len(text) % 8), *(part for a in arrays for part in (a.data, b"\0" * (-a.nbytes % 8)))]
+
+    @classmethod
+    def write(cls, path: str, *parts) -> None:
+        """`packed` into a file; takes the arguments of `packed`."""
         with open(path, "wb") as f:
-            f.write(len(text).to_bytes(8, "little") + text + b" " * (-len(text) % 8))
-            for a in arrays:
-                f.write(a.tobytes() + b"\0" * (-a.nbytes % 8))
+            for x in cls.packed(*parts):
+                f.write(x)
 
     @classmethod
     def open(cls, path: str) -> "NgramTrie":
-        data = np.memmap(path, np.uint8, "r")
+        return cls._read(np.memmap(path, np.uint8, "r"))
+
+    @classmethod
+    def mapped(cls, *parts) -> "NgramTrie":
+        """`packed` into anonymous mapped memory, for a trie that lives as long as a task."""
+        pieces = [memoryview(x).cast("B") for x in cls.packed(*parts) if len(x)]
+        memory = mmap.mmap(-1, sum(map(len, pieces)))
+        for x in pieces:
+            memory.write(x)
+        return cls._read(np.frombuffer(memory, np.uint8))
+
+    @classmethod
+    def _read(cls, data: np.ndarray) -> "NgramTrie":
         n = int.from_bytes(data[:8].tobytes(), "little")
         base = 8 + n + (-n % 8)
         levels = []
@@ -142,33 +198,21 @@ class NgramTrie:
             levels.append(level)
         return cls(levels)
 
-    @staticmethod
-    def _find(have: np.ndarray, want: np.ndarray) -> np.ndarray:
-        if not len(have):
-            return np.full(len(want), -1)
-        at = np.minimum(np.searchsorted(have, want), len(have) - 1)
-        return np.where(have[at] == want, at, -1)
-
     def lookup(self, keys: np.ndarray, deeper: list[tuple[np.ndarray, np.ndarray]]) -> list[np.ndarray]:
-        """Nodes of many n-grams at once, -1 where absent; ``deeper`` has (rank of the parent query, key)."""
-        nodes = [self._find(self.levels[0]["keys"].decode(), keys)]
+        """Nodes of many n-grams at once, -1 where absent; ``deeper`` has (rank of the parent query, key).
+
+        A context's pointers say where its successors begin and end; the word
+        is sought among them only.
+        """
+        nodes = [self.levels[0]["keys"].find(keys)]
         for k, (parent, key) in enumerate(deeper):
-            above = nodes[-1][parent]
-            have = self.levels[k + 1]["keys"].decode()
-            found = self._find(have, above.clip(0).astype(np.uint64) << np.uint64(32) | key)
-            nodes.append(np.where(above >= 0, found, -1))
+            found = np.full(len(parent), -1, np.int64)
+            above = nodes[-1][parent] if len(parent) else found
+            known = np.flatnonzero(above >= 0)
+            if len(known):
+                pointers, below = self.levels[k]["pointers"], self.levels[k + 1]["keys"]
+                context, back = np.unique(above[known], return_inverse=True)
+                first, end = pointers.at(context).astype(np.int64)[back], pointers.at(context + 1).astype(np.int64)[back]
+                found[known] = below.find(above[known].astype(np.uint64) << np.uint64(32) | key[known].astype(np.uint64), first, end)
+            nodes.append(found)
         return nodes
-
-    def probe(self, words: list[int]) -> int:
-        """Node of one n-gram (a 64-bit hash, then 32-bit keys) by successor search in each context, or -1."""
-        keys = self.levels[0]["keys"]
-        i = keys.successor(0, keys.n, words[0])
-        if i >= keys.n or keys.at(i) != words[0]:
-            return -1
-        for k, w in enumerate(words[1:]):
-            pointers, keys = self.levels[k]["pointers"], self.levels[k + 1]["keys"]
-            lo, hi, want = pointers.at(i), pointers.at(i + 1), i << 32 | w
-            i = keys.successor(lo, hi, want)
-            if i >= hi or keys.at(i) != want:
-                return -1
-        return i

@@ -5,9 +5,11 @@ Levels have window lengths that at most double, up to the window asked for
 of every candidate window is sent to its shard, which tells the block which
 of them occur elsewhere; fingerprints that collide only let a candidate live.
 A window of the next length is a candidate only where its first and its last
-part both repeat.  At the last level a 64-bit hash and the smallest id of the
-block are sent, and the smallest id of all documents comes back.  Levels end
-early for blocks without candidates.
+part both repeat.  At the last level two independent 64-bit hashes and the
+smallest id of the block are sent, and the smallest id of all documents comes
+back; windows count as equal where all 128 bits are.  Levels end early for
+blocks without candidates, and a shard answers only blocks that sent something,
+so there are never more messages than candidates.
 
 Words covered by a window that also starts in a document with a smaller id are
 removed.  Windows never cross documents and are judged on the input.  Null,
@@ -40,16 +42,24 @@ def lengths(window: int, levels: int) -> list[int]:
     return [-(-window // 2**k) for k in reversed(range(levels))]
 
 
-def _windows(h: np.ndarray, rows: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
+def _windows(h: np.ndarray, rows: np.ndarray, n: int, variant: int = 0) -> tuple[np.ndarray, np.ndarray]:
     """Hash of the n-word window at every word, and where one exists."""
     full, ok = np.zeros(len(h), np.uint64), np.zeros(len(h), bool)
     if len(h) >= n:
         m = len(h) - n + 1
-        full[:m] = joined_hash(h, n)
+        full[:m] = joined_hash(h, n, variant)
         ok[:m] = rows[:m] == rows[n - 1 :]
     return full, ok
 
 
+def ranked(keys: np.ndarray, check: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Order of hash pairs, and where a new pair begins in it."""
+    by = np.lexsort((check, keys))
+    new = np.ones(len(by), bool)
+    new[1:] = (keys[by][1:] != keys[by][:-1]) | (check[by][1:] != check[by][:-1])
+    return by, new
+
+
 class Levels:
     """The block side: candidates of each level from the answers to those before."""
 
@@ -83,13 +93,16 @@ class Levels:
     def keys(self, full: np.ndarray, live: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         return np.unique(full[live] >> np.uint64(64 - self.bits), return_inverse=True, return_counts=True)
 
-    def lows(self, full: np.ndarray, live: np.ndarray, ids: np.ndarray, rows: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """Distinct hashes of the last level, the block's smallest id of each, and each window's place."""
-        at = np.flatnonzero(live)
-        keys, back = np.unique(full[at], return_inverse=True)
-        low = np.full(len(keys), np.iinfo(np.int64).max)
-        np.minimum.at(low, back, ids[rows[at]])
-        return keys, low, back
+    def lows(self, full: np.ndarray, live: np.ndarray, block: pa.Table, rows: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """Distinct hash pairs of the last level, the block's smallest id of each, and each window's place."""
+        at, ids = np.flatnonzero(live), ids_of(block)
+        check = _windows(block_words(block, lower=False, variant=1)[0], rows, self.steps[-1], 1)[0][at] if len(at) else full[:0]
+        by, new = ranked(full[at], check)
+        place = np.cumsum(new) - 1
+        low = np.minimum.reduceat(ids[rows[at[by]]], np.flatnonzero(new)) if len(at) else np.zeros(0, np.int64)
+        back = np.empty(len(at), np.int64)
+        back[by] = place
+        return full[at][by][new], check[by][new], low, back
 
     def send(self, packed: pa.Table, answers: pa.Table | None, level: int) -> pa.Table:
         block = unpacked(packed)
@@ -97,7 +110,7 @@ class Levels:
         full, live = self.candidates(h, rows, answers, level)
         last = level == len(self.steps) - 1
         if last:
-            keys, low, _ = self.lows(full, live, ids_of(block), rows)
+            keys, check, low, _ = self.lows(full, live, block, rows)
             bits = 64
         else:
             keys, bits = np.unique(full[live] >> np.uint64(64 - self.bits)), self.bits
@@ -105,30 +118,30 @@ class Levels:
         blk = block.column("blk")[0].as_py()
         used = [s for s in range(self.shards) if edges[s] < edges[s + 1]]
         parts = [slice(edges[s], edges[s + 1]) for s in used]
-        return pa.table({"shard": pa.array(used, pa.int32()), "blk": pa.array([blk] * len(used), pa.int32()), "n": pa.array([p.stop - p.start for p in parts], pa.int64()), "keys": pa.array([narrow(keys[p], bits) for p in parts], pa.binary()), "ids": pa.array([low[p].tobytes() if last else b"" for p in parts], pa.binary())})
+        return pa.table({"shard": pa.array(used, pa.int32()), "blk": pa.array([blk] * len(used), pa.int32()), "n": pa.array([p.stop - p.start for p in parts], pa.int64()), "keys": pa.array([narrow(keys[p], bits) + (narrow(check[p], 64) if last else b"") for p in parts], pa.binary()), "ids": pa.array([low[p].tobytes() if last else b"" for p in parts], pa.binary())})
 
     def answer(self, sent: pa.Table, level: int) -> pa.Table:
         """The shard side: which keys other blocks have too, and their smallest id at the last level."""
         last = level == len(self.steps) - 1
-        parts = [widened(k, 64 if last else self.bits) for k in sent.column("keys").to_pylist()]
-        cuts = np.cumsum([len(p) for p in parts])
-        keys = np.concatenate(parts)
-        order = np.argsort(keys, kind="stable")
-        same = np.zeros(len(keys) + 1, bool)
-        ranked = keys[order]
-        same[1:-1] = ranked[1:] == ranked[:-1]
-        flags, ids = np.zeros(len(keys), bool), [b""] * len(parts)
+        sizes = sent.column("n").to_pylist()
+        raw = sent.column("keys").to_pylist()
+        keys = np.concatenate([widened(k[: 8 * n] if last else k, 64 if last else self.bits) for k, n in zip(raw, sizes)])
+        cuts = np.cumsum(sizes)
+        flags, ids = np.zeros(len(keys), bool), [b""] * len(raw)
         if last:
+            order, new = ranked(keys, np.concatenate([widened(k[8 * n :], 64) for k, n in zip(raw, sizes)]))
             own = np.concatenate([np.frombuffer(x, np.int64) for x in sent.column("ids").to_pylist()])
-            low = np.minimum.reduceat(own[order], np.flatnonzero(~same[:-1]))[np.cumsum(~same[:-1]) - 1]
             least = np.empty_like(own)
-            least[order] = low
+            least[order] = np.minimum.reduceat(own[order], np.flatnonzero(new))[np.cumsum(new) - 1]
             flags = least < own
             ids = [x[f].tobytes() for x, f in zip(np.split(least, cuts[:-1]), np.split(flags, cuts[:-1]))]
         else:
+            order = np.argsort(keys, kind="stable")
+            same = np.zeros(len(keys) + 1, bool)
+            same[1:-1] = keys[order][1:] == keys[order][:-1]
             flags[order] = same[:-1] | same[1:]
         bits = [np.packbits(f).tobytes() for f in np.split(flags, cuts[:-1])]
-        n = len(parts)
+        n = len(raw)
         return pa.table({"blk": sent.column("blk").cast(pa.int32()), "level": pa.array([level] * n, pa.int32()), "shard": sent.column("shard").cast(pa.int32()), "flags": pa.array(bits, pa.binary()), "ids": pa.array(ids, pa.binary())})
 
     def covered(self, block: pa.Table, answers: pa.Table | None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -137,7 +150,7 @@ class Levels:
         last = len(self.steps) - 1
         full, live = self.candidates(h, rows, answers, last)
         ids = ids_of(block)
-        keys, low, back = self.lows(full, live, ids, rows)
+        keys, _, low, back = self.lows(full, live, block, rows)
         edges = shard_edges(keys, 64, self.shards)
         for s, (flags, values) in self._answers(answers, last).items():
             part = low[edges[s] : edges[s + 1]]

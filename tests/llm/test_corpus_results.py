@@ -264,15 +264,21 @@ def test_trie_round_trip(tmp_path):
     deeper = [(np.array([place1[g[:1]] for g in twos]), np.array([g[1] for g in twos], np.uint64), np.ones(len(twos))), (np.array([place2[g[:2]] for g in grams]), np.array([g[2] for g in grams], np.uint64), np.ones(len(grams)))]
     ngram_trie.NgramTrie.write(str(tmp_path / "t"), np.array([g[0] for g in ones], np.uint64), np.full(len(ones), 100, np.uint64), deeper, (5.0, 5.0))
     trie = ngram_trie.NgramTrie.open(str(tmp_path / "t"))
-    for i in range(0, len(grams), 97):
-        assert trie.probe(list(grams[i])) == i
-    assert trie.probe([1, 2, 99]) == -1 and trie.probe([77]) == -1
     nodes = trie.lookup(np.array([g[0] for g in ones], np.uint64), [d[:2] for d in deeper])
     assert [n.tolist() for n in nodes] == [list(range(len(x))) for x in (ones, twos, grams)]
-    values = np.unique(rng.integers(0, 2**50, 5000, dtype=np.uint64))
-    e = ngram_trie.EliasFano.build(values)
-    assert (e.decode() == values).all() and [e.at(i) for i in (0, 77, 4990)] == [int(values[i]) for i in (0, 77, 4990)]
-    assert e.successor(0, e.n, int(values[33]) + 1) == 34
+    ask = [(1, 2, 99), (77, 0, 0), grams[5], (grams[5][0], 77, 0)]  # unknown word, context, none, middle
+    got = trie.lookup(np.array([a[0] for a in ask], np.uint64), [(np.arange(4), np.array([a[k] for a in ask], np.uint64)) for k in (1, 2)])
+    assert got[2].tolist() == [-1, -1, 5, -1] and got[0][1] == -1 and got[1][3] == -1
+    for top, n in ((2**50, 5000), (2**64 - 1, 70_000), (300, 200), (3 * 10**5, 3 * 10**5)):
+        values = np.unique(rng.integers(0, top, n, dtype=np.uint64))
+        e = ngram_trie.EliasFano.build(values)
+        assert (e.at(np.arange(e.n)) == values).all() and (e.find(values) == np.arange(e.n)).all()
+        other = np.setdiff1d(rng.integers(0, top, n, dtype=np.uint64), values)
+        assert (e.find(other) == -1).all()
+        at = rng.integers(0, e.n, 300)
+        assert (e.find(values[at], at, at + 1) == at).all() and (e.find(values[at], at + 1, e.n) == -1).all()
+    empty = ngram_trie.EliasFano.build(np.zeros(0, np.uint64))
+    assert empty.find(np.array([3], np.uint64)).tolist() == [-1]
 
 
 @pytest.mark.parametrize("small", [False, True])
