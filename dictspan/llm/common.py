@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import pickle
 import tempfile
 from collections.abc import Iterator
 
@@ -44,6 +45,17 @@ def crc_mod(column: str, n: int):
     return F.crc32(F.coalesce(F.col(column).cast("string"), F.lit("")).cast("binary")) % n
 
 
+def on_executor(spark: SparkSession, f):
+    """Result of ``f()``, run in a task: training keeps the driver free, uses one core and is run again if its executor is lost."""
+
+    def run(batches):
+        for _ in batches:
+            pass
+        yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(f())], pa.binary())], ["result"])
+
+    return pickle.loads(spark.range(0, 1, 1, 1).mapInArrow(run, "result binary").first()[0])
+
+
 def hashed_sample(frame: DataFrame, by: list[str], rate, limit: int) -> DataFrame:
     """At most ``limit`` rows of a sample at about ``rate`` (a number or a column): those of the least hashes of ``by``.
 
@@ -85,16 +97,16 @@ def slabs(offsets: np.ndarray, limit: int = SLAB_BYTES) -> Iterator[tuple[int, i
 _ODD = np.uint64(0x9E3779B97F4A7C15)
 _BASE = (0xD6E8FEB86659FD93, 0xA0761D6478BD642F)
 _BYTE = tuple(np.random.default_rng(seed).integers(1, 2**63, 256, dtype=np.uint64) for seed in (20250101, 20250102))
-_POWERS = [np.ones(1, np.uint64), np.ones(1, np.uint64)]
+_POWERS: dict[tuple[int, int], np.ndarray] = {}
 
 
-def powers(n: int, variant: int = 0) -> np.ndarray:
-    """The base to the powers 0 to n-1, modulo 2**64; the table doubles as longer words come."""
-    while len(_POWERS[variant]) < n:
-        have = _POWERS[variant]
-        step = np.uint64(pow(_BASE[variant], len(have), 2**64))
-        _POWERS[variant] = np.concatenate([have, have * step])
-    return _POWERS[variant]
+def powers(n: int, variant: int = 0, sign: int = 1) -> np.ndarray:
+    """The base to the powers 0 to n-1 (or to their negatives), modulo 2**64; the table doubles as longer texts come."""
+    have = _POWERS.get((variant, sign), np.ones(1, np.uint64))
+    while len(have) < n:
+        have = np.concatenate([have, have * np.uint64(pow(_BASE[variant], sign * len(have), 2**64))])
+        _POWERS[variant, sign] = have
+    return have[:n]
 
 
 def mixed(h: np.ndarray) -> np.ndarray:
@@ -119,31 +131,40 @@ def words_of(data: np.ndarray, offsets: np.ndarray, lower: bool, variant: int =
     if not len(part):
         return (np.zeros(0, np.int64),) * 2 + (np.zeros(0, np.uint64), np.zeros(0, np.int64))
     inside = ~_SPACE[part]
-    bounds = (offsets[1:-1] - lo)
-    bounds = bounds[bounds < len(part)]
-    first = inside.copy()
+    bounds = offsets[1:-1] - lo
+    bounds = bounds[(bounds > 0) & (bounds < len(part))]
+    first, last = inside.copy(), inside.copy()
     first[1:] &= ~inside[:-1]
     first[bounds] = inside[bounds]
-    starts = np.flatnonzero(first)
+    last[:-1] &= ~inside[1:]
+    last[bounds - 1] = inside[bounds - 1]
+    starts, ends = np.flatnonzero(first), np.flatnonzero(last) + 1
     if not len(starts):
         return (np.zeros(0, np.int64),) * 2 + (np.zeros(0, np.uint64), np.zeros(0, np.int64))
-    stops = np.ones(len(part) + 1, bool)
-    stops[:-1] = ~inside
-    stops[bounds] = True
-    ends = np.flatnonzero(stops)
-    ends = ends[np.searchsorted(ends, starts + 1)]
-    if lower:
-        part = _LOWER[part]
-    value = _BYTE[variant][part]
-    value[~inside] = 0
-    run = np.arange(len(part)) - np.repeat(starts, np.diff(np.append(starts, len(part)))) if starts[0] == 0 else np.arange(len(part)) - np.concatenate([np.zeros(starts[0], np.int64), np.repeat(starts, np.diff(np.append(starts, len(part))))])
-    run[~inside] = 0
-    value *= powers(int((ends - starts).max()) + 1, variant)[run]
-    h = mixed(np.add.reduceat(value, starts) + (ends - starts).astype(np.uint64) * _ODD)
-    rows = np.searchsorted(offsets - lo, starts, side="right") - 1
+    # sums of bytes times powers of their place; a word's part is moved to place 0
+    value = _BYTE[variant][_LOWER[part] if lower else part]
+    value *= powers(len(part), variant)
+    upto = np.cumsum(value, out=value)
+    h = upto[ends - 1]
+    h[1:] -= upto[starts[1:] - 1]
+    if starts[0]:
+        h[0] -= upto[starts[0] - 1]
+    h *= powers(len(part), variant, -1)[starts]
+    h = mixed(h + (ends - starts).astype(np.uint64) * _ODD)
+    rows = np.repeat(np.arange(len(offsets) - 1), np.diff(np.searchsorted(starts, offsets - lo)))
     return starts + lo, ends + lo, h, rows
 
 
+def ranked_unique(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted distinct values and the rank of each value; by hashing, for values that repeat much."""
+    found = pa.array(x).dictionary_encode()
+    keys = found.dictionary.to_numpy()
+    order = np.argsort(keys)
+    rank = np.empty(len(keys), np.int32)
+    rank[order] = np.arange(len(keys), dtype=np.int32)
+    return keys[order], rank[found.indices.to_numpy()]
+
+
 def joined_hash(h: np.ndarray, n: int, variant: int = 0) -> np.ndarray:
     """Hash of each run of ``n`` neighbouring word hashes, by doubling."""
     if len(h) < n:

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dictspan.llm.common import crc_mod, slabs, table, utf8
+from dictspan.llm.common import crc_mod, on_executor, slabs, table, utf8
 
 WINDOW = 64
 #: Hidden units of each direction.
@@ -184,7 +184,7 @@ def pooled(p: dict, data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
 def identify(docs: DataFrame, learn_from: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "lang", keep: tuple[str, ...] = ()) -> DataFrame:
     """``id, language, score`` of every row of ``docs``; ``keep`` names columns to carry, as kept_<name>."""
     names, windows, labels = labelled_windows(learn_from.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), F.col(label_col).cast("string").alias("label")))
-    p = train(windows, labels, len(names)) if windows else None
+    p = on_executor(docs.sparkSession, lambda: train(windows, labels, len(names))) if windows else None
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:

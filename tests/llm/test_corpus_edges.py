@@ -9,7 +9,7 @@ from dictspan.llm.langid import identify
 from dictspan.llm.licenses import scan_licenses
 from dictspan.llm.lm_score import score_texts
 from dictspan.llm.mixing import mixed_documents
-from dictspan.llm.pii import find_pii, train, generated
+from dictspan.llm.pii import Finder, find_pii, generated, train
 from dictspan.llm.simhash import near_duplicates
 from dictspan.llm.substrings import repeated_words
 from dictspan.llm.toxicity import fit, score
@@ -75,7 +75,7 @@ def test_toxicity(odd, nothing):
 
 
 def test_personal_data(odd, nothing):
-    model = train(generated(40, 1), steps=3)
+    model = Finder(train(generated(40, 1), steps=3))
     got = by_id(find_pii(odd, model=model, redact=True, keep=("spans", "redacted", "id")))
     assert sum(map(len, got.values())) == len(ROWS)
     assert got[7][0].n_email == 1 and "<EMAIL>" in got[7][0].redacted and got[3][0].redacted is None and got[4][0].redacted == ""

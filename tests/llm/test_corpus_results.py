@@ -182,7 +182,7 @@ def test_op5_base_spans(spark, docs):
         assert not text or set(text.split(",")) <= set(got[d].spans.split(","))
 
 
-def test_op5_network_learns_spans_and_gradients_hold():
+def test_op5_gradients_hold():
     rng = np.random.default_rng(0)
     p = {k: v.astype(np.float64) for k, v in pii.initial(4, 1).items()}
     codes, y = rng.integers(0, 130, (6, 4)), np.array([[0, 1, 2, 2, 0, 0], [1, 2, 0, 3, 4, 0], [0, 0, 0, 0, 0, 0], [7, 8, 8, 0, 5, 6]]).T
@@ -195,41 +195,111 @@ def test_op5_network_learns_spans_and_gradients_hold():
         down = pii.gradients(p, codes, y)[0]
         p[k][at] += 1e-5
         assert abs(g[k][at] - (up - down) / 2e-5) < 1e-7
-    model = pii.train(pii.generated(800, 3), steps=250)
-    hit = total = 0
-    for w, y in pii.generated(100, 9):
-        codes = np.full((pii.WINDOW, 1), pii.CLASSES - 1, np.intp)
-        codes[: len(w), 0] = pii.classes(w)
-        path = pii.viterbi(model, codes)[: len(w), 0]
-        hit += int(((path > 0) & (y > 0)).sum())
-        total += int((y > 0).sum())
-    assert hit / total > 0.85
-    text = "write to josé.m@mail.example.com or so " * 3
-    spans = pii.added_spans(model, [text], [pii.base_spans(text)])[0]
-    assert all(not any(a < e and s < b for a, _, b in pii.base_spans(text)) for s, _, e in spans)
 
 
-def test_op6_equals_the_rules_in_python(spark):
+def test_op5_windows_and_bounds_change_nothing():
+    """The bound that skips the search is exact, and labels do not depend on the texts beside."""
+    rng = np.random.default_rng(3)
+    p = pii.initial(6, 2)
+    p["t"] = rng.normal(0, 1, p["t"].shape).astype(np.float32)
+    p["o"] *= 6
+    trans, texts = pii.transitions(p), ["".join(rng.choice(list("ab1@ .é"), int(n))) for n in rng.integers(0, 700, 40)]
+    e = pii.emissions(p, rng.integers(0, 130, (30, 500)))
+    e[:, 1:] -= rng.random(500).astype(np.float32) * 20
+    quiet = pii.quiet(trans, e)
+    assert 0 < quiet.sum() < 500 and (pii.viterbi(trans, e)[:, quiet] == 0).all()
+    finder = pii.Finder(p)
+    strip = lambda spans: [s[:3] for s in spans]
+    alone = [strip(finder.proposals([t])[0]) for t in texts]
+    assert sum(map(len, alone)) > 10 and [strip(s) for s in finder.proposals(texts)] == alone
+
+
+@pytest.fixture(scope="module")
+def finder(docs):
+    return pii.trained(sorted(t for d, t in docs.items() if t and len(t) < 20_000 and d % 3 == 0))
+
+
+def test_op5_network_adds_spans_that_patterns_miss(docs, finder):
+    rng = np.random.default_rng(8)
+    for kind in range(4):
+        w, held = pii.Writer(np.random.default_rng(50 + kind)), []
+        for _ in range(200):
+            head, s = " ".join(w.word() for _ in range(4)), w.personal(kind, False)
+            held.append((f"{head} {s} {w.word()}", [(len(head) + 1, kind, len(head) + 1 + len(s))]))
+        precision, recall, n = pii.added_quality(finder, held)
+        assert n > 100 and precision > 0.9 and recall > 0.4, (kind, precision, recall)
+    texts = [t for d, t in docs.items() if t and d % 3]
+    base = [pii.base_spans(t) for t in texts]
+    precision, recall, n = pii.added_quality(finder, [pii.respelled(t, b, rng) for t, b in zip(texts, base)])
+    assert n > 20 and precision > 0.95 and recall > 0.7
+    # clean texts stay as they are
+    assert sum(map(len, finder.added(texts, base))) <= len(texts) // 100
+
+
+def license_rules(par):
+    """(predicted family, probability, similarity) of a paragraph in Python."""
     classes, weights, intercepts = licenses.model()
-    pars = [t for ts in licenses.TEMPLATES.values() for t in ts] + ["I renewed my driver's license", "Copyright dispute, permission denied!", "Licensed under the Apache License, Version 2.0.", "This work is licensed under the GNU General Public License, version 3.", "license"]
+    w = licenses.words(par)
+    z = np.array(intercepts)
+    for g in licenses.grams(w):
+        z = z + np.array(weights.get(g, [0.0] * len(classes)))
+    probability = np.exp(z - z.max())
+    probability /= probability.sum()
+    best = classes[int(z.argmax())]
+    mine = licenses.word_pairs(w)
+    share = max((len(mine & licenses.word_pairs(t.split())) / len(licenses.word_pairs(t.split())) for t in licenses.templates().get(best, [])), default=0)
+    return best, probability.max(), share
+
+
+HELD_OUT = {  # wordings and layouts that no training frame has
+    "Distributed under the MIT License": "mit",
+    "License: MIT": "mit",
+    "SPDX-License-Identifier: Apache-2.0": "apache-2.0",
+    "GNU GPL v3 or later": "gpl",
+    "The MIT License (MIT)": "mit",
+    "made available under the terms of the Mozilla Public License, v. 2.0": "mpl",
+    "This package is covered by the BSD 3-Clause License.": "bsd",
+    "All content is shared under CC BY-SA 4.0 unless noted": "cc-by-sa",
+    "This library may be used under the GNU Lesser General Public License as above": "lgpl",
+    "// Permission is hereby granted, free of charge, to any person obtaining a copy\n// of this software and associated documentation files (the \"Software\"), to deal\n// in the Software without restriction": "mit",
+    " * Redistribution and use in source and binary forms, with or without\n * modification, are permitted provided that the following conditions are met:": "bsd",
+    "I renewed my driver's license yesterday": "unknown",
+    "Copyright dispute, permission denied!": "unknown",
+    "licensed under the Foobarian Sunshine License": "unknown",
+    "das Haus mit dem roten Dach": "none",
+}
+
+
+def test_op6_equals_the_rules_in_python(spark):
+    pars = [t for ts in licenses.templates().values() for t in ts[::3]] + [p for p in HELD_OUT if "\n" not in p]
     got = {r.par: r for r in licenses.classified_paragraphs(spark.createDataFrame([(p,) for p in pars], "par string")).collect()}
     for p in pars:
-        w = licenses.words(p)
-        z = np.array(intercepts)
-        for g in licenses.grams(w):
-            z = z + np.array(weights.get(g, [0.0] * len(classes)))
-        probability = np.exp(z - z.max())
-        probability /= probability.sum()
-        best = classes[int(z.argmax())]
-        mine = {tuple(w[i : i + 3]) for i in range(len(w) - 2)}
-        share = max((len(mine & t) / len(t) for ts in [licenses.TEMPLATES.get(best, [])] for t in ({tuple(x.split()[i : i + 3]) for i in range(len(x.split()) - 2)} for x in ts)), default=0)
-        want = best if best != licenses.UNKNOWN and probability.max() >= licenses.ACCEPT and share >= licenses.CONFIRM else licenses.UNKNOWN
-        assert got[p].family == want and abs(got[p].probability - probability.max()) < 1e-9
-    assert got[pars[-2]].family == "gpl" and got[pars[-1]].family == licenses.UNKNOWN
+        best, probability, share = license_rules(p)
+        accepted = best != licenses.UNKNOWN and probability >= licenses.ACCEPT
+        assert got[p].family == (best if accepted else licenses.UNKNOWN) and abs(got[p].probability - probability) < 1e-9
+        assert abs(got[p].share - share) < 1e-9 and got[p].confirmed == (accepted and share >= licenses.CONFIRM)
     plan = licenses.op6_license_scan(spark, SMALL)._jdf.queryExecution().toString()
     assert not re.search("Python|Pandas|Arrow|MapIn", plan)
 
 
+def test_op6_names_held_out_wordings(spark):
+    rows = [(i, f"Some prose first.\n{p}\nAnd a line after.") for i, p in enumerate(HELD_OUT)]
+    got = {r.id: r for r in licenses.scan_licenses(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    wrong = [(p, got[i].license) for i, (p, want) in enumerate(HELD_OUT.items()) if got[i].license != want]
+    assert not wrong
+    assert sum(got[i].n_confirmed > 0 for i, want in enumerate(HELD_OUT.values()) if want not in ("unknown", "none")) >= 8
+    many = [(1, "The MIT License\n\nLicensed under the Apache License, Version 2.0.\nReleased under the MIT License."), (2, "License: MIT\n" + "Licensed under CC BY-NC 4.0.\n" * 2), (3, "the MIT License\nApache License 2.0")]
+    got = {r.id: r for r in licenses.scan_licenses(spark.createDataFrame(many, "doc_id long, text string")).collect()}
+    assert [(got[i].license, got[i].n_candidates, got[i].families) for i in (1, 2, 3)] == [("mit", 3, "apache-2.0,mit"), ("cc-by-nc", 3, "cc-by-nc,mit"), ("apache-2.0", 2, "apache-2.0,mit")]
+
+
+def test_op6_classifier_on_held_out_examples():
+    rows = licenses.examples(99)[::7]
+    said = [license_rules(" ".join(w)) for w, _ in rows]
+    right = sum((b if p >= licenses.ACCEPT else licenses.UNKNOWN) == y for (b, p, _), (_, y) in zip(said, rows))
+    assert right / len(rows) > 0.9
+
+
 @pytest.mark.parametrize("small", [False, True])
 def test_op7_equals_brute_force(spark, docs, monkeypatch, small):
     if small:
