@@ -60,11 +60,12 @@ def hashed_sample(frame: DataFrame, by: list[str], rate, limit: int) -> DataFram
     """At most ``limit`` rows of a sample at about ``rate`` (a number or a column): those of the least hashes of ``by``.
 
     ``by`` should hold the text as well as the id, so that rows without an id
-    or with one id in common are sampled like any others; the limit holds
-    whatever the rows are.
+    or with one id in common are sampled like any others.  Rows equal in ``by``
+    count once, and the limit holds whatever the rows are.
     """
-    h = F.xxhash64(*by)
-    return frame.where(F.pmod(h, F.lit(1 << 20)) < rate * (1 << 20)).orderBy(h).limit(limit)
+    hashed = frame.withColumn("_hash", F.xxhash64(*by))
+    some = hashed.where(F.pmod("_hash", F.lit(1 << 20)) < rate * (1 << 20)).dropDuplicates(["_hash"])
+    return some.orderBy("_hash").limit(limit).drop("_hash")
 
 
 def text_bytes(frame: DataFrame, column: str = "text") -> int:

@@ -3,9 +3,13 @@
 Every byte of a text is labelled: texts are cut into windows of ``WINDOW``
 bytes, one recurrent layer reads them forward and one backward, and a softmax
 gives each position's language.  A document's score is the mean of its
-positions' probabilities.  The network is trained in numpy by backpropagation
-through time on a bounded sample: ``SAMPLE`` windows in all, dealt evenly to
-the languages, at hashed places of hashed documents.
+positions' probabilities.  One more class, ``foreign``, stands for text in none
+of the languages; it is learned from invented windows of other scripts, random
+letters and codes, is never a prediction, and tells how much of a text is none
+of the learned languages.  The network is trained in numpy by backpropagation
+through time on a bounded sample: about ``SAMPLE`` windows (never more than
+twice as many), dealt evenly to the languages, at hashed places of hashed
+documents.
 
 Texts that are null or have no letter give ``und`` with score 0; so does every
 text when there is nothing to learn from.  Repeated rows get equal results,
@@ -22,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dictspan.llm.common import crc_mod, on_executor, slabs, table, utf8
+from dictspan.llm.common import crc_mod, hashed_sample, on_executor, slabs, table, utf8
 
 WINDOW = 64
 #: Hidden units of each direction.
@@ -151,8 +155,8 @@ def labelled_windows(docs: DataFrame, sample: int = SAMPLE) -> tuple[list[str],
         return [], [], []
     share = max(1, sample // len(counts))
     rates = F.broadcast(docs.sparkSession.createDataFrame([(k, min(1.0, share / n)) for k, n in counts], "label string, rate double"))
-    chosen = known.join(rates, "label").where(F.pmod(F.xxhash64("id"), F.lit(1 << 20)) < F.col("rate") * (1 << 20))
-    place = (F.pmod(F.xxhash64("id", F.lit(1)), F.greatest(F.length("text") - WINDOW, F.lit(1))) + 1).cast("int")
+    place = (F.pmod(F.xxhash64("id", "text", F.lit(1)), F.greatest(F.length("text") - WINDOW, F.lit(1))) + 1).cast("int")
+    chosen = hashed_sample(known.join(rates, "label"), ["id", "text", "label"], F.col("rate"), 2 * sample)
     rows = chosen.select("id", "label", F.substring(F.col("text"), place, F.lit(WINDOW)).alias("w")).collect()
     rows.sort(key=lambda r: (r.id is None, r.id or 0, r.label, r.w))
     names = [k for k, _ in counts]
@@ -160,6 +164,22 @@ def labelled_windows(docs: DataFrame, sample: int = SAMPLE) -> tuple[list[str],
     return names, [r.w.encode()[:WINDOW] for r in rows], [names.index(r.label) for r in rows]
 
 
+def foreign_windows(n: int, seed: int) -> list[bytes]:
+    """Windows in none of the languages: scripts by their code ranges, random letters, codes and signs."""
+    rng, out = np.random.default_rng(seed), []
+    scripts = [(0x3B1, 0x3CA), (0x430, 0x450), (0x5D0, 0x5EB), (0x627, 0x64B), (0x905, 0x93A), (0xE01, 0xE2F), (0x3041, 0x3097), (0x4E00, 0x9F00), (0xAC00, 0xD7A4), (0x10D0, 0x10F1), (0x561, 0x587)]
+    letters, signs = np.array(list("abcdefghijklmnopqrstuvwxyz")), np.array(list("0123456789abcdef{}[]()<>;:=+-*/_#$%&|^~"))
+    for i in range(n):
+        if i % 4 < 2:
+            lo, hi = scripts[int(rng.integers(len(scripts)))]
+            word = lambda: "".join(map(chr, rng.integers(lo, hi, rng.integers(1, 9))))
+        else:
+            pool = letters if i % 4 == 2 else signs
+            word = lambda: "".join(rng.choice(pool, rng.integers(2, 12)))
+        out.append(" ".join(word() for _ in range(14)).encode()[:WINDOW])
+    return out
+
+
 def pooled(p: dict, data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
     """Mean probabilities (rows, labels) over all bytes of each text of a slab."""
     size = np.diff(offsets)
@@ -182,29 +202,30 @@ def pooled(p: dict, data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
 
 
 def identify(docs: DataFrame, learn_from: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "lang", keep: tuple[str, ...] = ()) -> DataFrame:
-    """``id, language, score`` of every row of ``docs``; ``keep`` names columns to carry, as kept_<name>."""
+    """``id, language, score, foreign`` of every row of ``docs``; ``keep`` names columns to carry, as kept_<name>."""
     names, windows, labels = labelled_windows(learn_from.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), F.col(label_col).cast("string").alias("label")))
-    p = on_executor(docs.sparkSession, lambda: train(windows, labels, len(names))) if windows else None
+    p = on_executor(docs.sparkSession, lambda: train(windows + foreign_windows(len(windows) // 4, 11), labels + [len(names)] * (len(windows) // 4), len(names) + 1)) if windows else None
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             data, at = utf8(b.column(1))
             letters = b.column(2).to_numpy(zero_copy_only=False).astype(bool)
-            lang, score = [], np.zeros(b.num_rows)
+            lang, score, foreign = [], np.zeros(b.num_rows), np.zeros(b.num_rows)
             for lo, hi in slabs(at):
                 if p is None:
                     lang += [UNKNOWN] * (hi - lo)
                     continue
                 means = pooled(p, data, at[lo : hi + 1])
-                best = means.argmax(1)
+                best = means[:, :-1].argmax(1)
+                foreign[lo:hi] = means[:, -1].clip(0, 1)
                 score[lo:hi] = means[np.arange(hi - lo), best].clip(0, 1)
                 lang += [names[k] for k in best]
             lang = [x if ok else UNKNOWN for x, ok in zip(lang, letters)]
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(lang, pa.string()), pa.array(np.where(letters, score, 0.0)), *(b.column(3 + i) for i in range(len(keep)))], names_out)
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(lang, pa.string()), pa.array(np.where(letters, score, 0.0)), pa.array(np.where(letters, foreign, 1.0)), *(b.column(3 + i) for i in range(len(keep)))], names_out)
 
     kinds = dict(docs.dtypes)
-    names_out = ["id", "language", "score", *(f"kept_{c}" for c in keep)]
-    types = [kinds[id_col], "string", "double", *(kinds[c] for c in keep)]
+    names_out = ["id", "language", "score", "foreign", *(f"kept_{c}" for c in keep)]
+    types = [kinds[id_col], "string", "double", "double", *(kinds[c] for c in keep)]
     letter = F.coalesce(F.col(text_col).rlike("\\p{L}"), F.lit(False))
     rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), letter.alias("letters"), *(F.col(c).alias(f"kept_{c}") for c in keep))
     return rows.mapInArrow(run, ", ".join(f"`{n}` {t}" for n, t in zip(names_out, types)))

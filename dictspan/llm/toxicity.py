@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dictspan.llm.common import _LOWER, crc_mod, slabs, table, utf8
+from dictspan.llm.common import _LOWER, crc_mod, hashed_sample, slabs, table, utf8
 
 DIM = 1 << 18
 ORDERS = (4, 5)
@@ -107,7 +107,9 @@ def training_sample(docs: DataFrame, labels: DataFrame) -> tuple[list[bytes], np
         return [], np.zeros(0)
     rate = F.when(F.col("label") == 1, min(1.0, POSITIVE / counts[1])).otherwise(min(1.0, NEGATIVE / counts[0]))
     chosen = known.where(F.pmod(F.xxhash64("id"), F.lit(1 << 20)) < rate * (1 << 20))
-    rows = docs.where(F.octet_length("text") <= MAX_BYTES).join(F.broadcast(chosen), "id").select("id", "text", "label").collect()
+    known = docs.where(F.octet_length("text") <= MAX_BYTES).join(F.broadcast(chosen), "id").select("id", "text", "label")
+    # ids may repeat in the documents, so what comes to the driver is bounded once more
+    rows = hashed_sample(known, ["id", "text", "label"], 1.0, 2 * (POSITIVE + NEGATIVE)).collect()
     rows.sort(key=lambda r: (r.id, r.text))
     return [r.text.encode() for r in rows], np.array([r.label for r in rows])
 
