@@ -23,15 +23,15 @@ from dictspan.llm.mixing import mixed_documents
 from dictspan.llm.pii import find_pii
 from dictspan.llm.simhash import one_of_each
 
-#: Mean probability of the best language under which a text counts as none of the known ones.
-LEAST_SCORE = 0.3
+#: Share of a text that may be in none of the learned languages.
+FOREIGN = 0.5
 
 
 def language_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Drops documents without letters and those that resemble no learned language."""
+    """Drops documents without letters and those that are mostly in none of the learned languages."""
     names = tuple(docs.columns)
     found = identify(docs, docs.where(crc_mod("doc_id", 4) != 2), keep=names)
-    kept = found.where((F.col("language") != UNKNOWN) & (F.col("score") >= LEAST_SCORE))
+    kept = found.where((F.col("language") != UNKNOWN) & (F.col("foreign") <= FOREIGN))
     return kept.select(*(F.col(f"kept_{c}").alias(c) for c in names))
 
 
