@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from dictspan.llm.blocks import block_words, dealt, narrow, tidied, unpacked, widened
-from dictspan.llm.common import crc_mod, cut, mixed, table
+from dictspan.llm.common import crc_mod, cut, mixed, ranked_unique, table
 from dictspan.llm.ngram_trie import DECODED, NgramTrie
 
 ORDER = 3
@@ -57,8 +57,7 @@ class Grams:
 
     def __init__(self, h: np.ndarray, rows: np.ndarray, train: np.ndarray, order: int, shards: int, hot: dict[int, int]):
         key = (mixed(h) >> np.uint64(32)).astype(np.uint32)
-        self.words, ids = np.unique(h, return_inverse=True)
-        ids = ids.astype(np.int32)
+        self.words, ids = ranked_unique(h)
         self.counts = [np.bincount(ids, train, len(self.words)).astype(np.uint32)]
         self.parents, self.keys, self.back = [], [], [ids]
         above = ids
@@ -130,7 +129,7 @@ def answer(sent: pa.Table, order: int, mu: tuple[float, ...]) -> pa.Table:
     parts = sent.column("data").to_pylist()
     words = [widened(p[0], 64) for p in parts]
     cuts = [np.cumsum([len(w) for w in words])]
-    keys, back = np.unique(np.concatenate(words), return_inverse=True)
+    keys, back = ranked_unique(np.concatenate(words))
     counts = [np.bincount(back, np.concatenate([widened(p[1], 32) for p in parts]), len(keys)).astype(np.uint64)]
     inverse, asked = [back], []
     for k in range(1, order):
@@ -229,28 +228,27 @@ class Model:
 
 
 def word_counts(docs: DataFrame) -> DataFrame:
-    """(word, n, train): hash of each token, how often it occurs, and how often in the rows not held out."""
+    """(word, n): hash of each token of the rows not held out, and how often it occurs."""
 
     def count(batches):
         for b in batches:
-            h, rows = tokens(pa.Table.from_batches([b]))
-            learnt = ~b.column(1).fill_null(False).to_numpy(zero_copy_only=False).astype(bool)
-            words, back = np.unique(h, return_inverse=True)
-            yield pa.RecordBatch.from_arrays([pa.array(words.view(np.int64)), pa.array(np.bincount(back, minlength=len(words))), pa.array(np.bincount(back, learnt[rows], len(words)).astype(np.int64))], ["word", "n", "train"])
+            found = pa.array(tokens(pa.Table.from_batches([b]))[0]).value_counts()
+            yield pa.RecordBatch.from_arrays([found.field(0).view(pa.int64()), found.field(1)], ["word", "n"])
 
-    return docs.select("text", "held").mapInArrow(count, "word long, n long, train long").groupBy("word").agg(F.sum("n").alias("n"), F.sum("train").alias("train"))
+    return docs.select("text").mapInArrow(count, "word long, n long").groupBy("word").agg(F.sum("n").alias("n"))
 
 
 def score_texts(docs: DataFrame, held, id_col: str = "doc_id", text_col: str = "text", order: int = ORDER, mu: tuple[float, ...] = MU) -> DataFrame:
     """Scores of all rows; rows for which the column ``held`` is true are not learnt from."""
     blocks, _, total = dealt(docs, id_col, text_col, held, BLOCK_BYTES)
     shards = max(1, -(-(total // 5) // SHARD_ENTRIES))
-    counts = cut(word_counts(docs.select(F.col(text_col).alias("text"), held.alias("held"))))
-    n_all, n_train, words = counts.agg(F.sum("n"), F.sum("train"), F.count_if(F.col("train") > 0)).first()
+    learnt = docs.where(~F.coalesce(held, F.lit(False)))
+    counts = cut(word_counts(learnt.select(F.col(text_col).alias("text"))))
+    n, words = counts.agg(F.sum("n"), F.count("*")).first()
     hot = {}
     if shards > 1:  # at most 4 * shards words have such a share
-        hot = {r.word % 2**64: min(shards, int(4 * r.n / n_all * shards) + 1) for r in counts.where(F.col("n") * (4 * shards) > n_all).collect()}
-    model = Model(order, mu, shards, hot, n_train or 0, words or 0)
+        hot = {r.word % 2**64: min(shards, int(4 * r.n / n * shards) + 1) for r in counts.where(F.col("n") * (4 * shards) > n).collect()}
+    model = Model(order, mu, shards, hot, n or 0, words or 0)
     sent = blocks.groupBy("blk").applyInArrow(lambda packed: tidied(model.send, packed), _SENT)
     back = sent.groupBy("shard").applyInArrow(lambda sent: tidied(model.answer, sent), _BACK)
     return blocks.groupBy("blk").cogroup(back.groupBy("blk")).applyInArrow(lambda key, packed, got: tidied(model.finish, key, packed, got), _SCHEMA)

@@ -33,18 +33,16 @@ def quantised(p: np.ndarray) -> np.ndarray:
 DECODED = np.concatenate([[0.0], 10.0 ** ((np.arange(255) / 254 - 1) * FLOOR)])
 
 
-#: Bits of a block of the directory, and queries answered side by side.
-BLOCK, SLICE = 512, 1 << 15
-#: Place of the r-th one in each byte.
-_NTH = np.array([([i for i in range(8) if byte >> i & 1] + [0] * 8)[:8] for byte in range(256)], np.int64)
+#: Queries answered side by side.
+SLICE = 1 << 16
 
 
 class EliasFano:
-    """A monotone sequence: packed low bits, and unary gaps of the high parts with a directory of ones."""
+    """A monotone sequence: packed low bits, and unary gaps of the high parts with a directory of the ones before each word of 64 bits."""
 
     def __init__(self, n: int, low_bits: int, top: int, low: np.ndarray, high: np.ndarray, ranks: np.ndarray):
         self.n, self.low_bits, self.top, self.low, self.high, self.ranks = n, low_bits, top, low, high, ranks
-        self.zeros = BLOCK * np.arange(len(ranks)) - ranks
+        self.zeros = 64 * np.arange(len(ranks)) - ranks
 
     @classmethod
     def build(cls, values: np.ndarray) -> "EliasFano":
@@ -53,7 +51,7 @@ class EliasFano:
         last = int(values[-1]) if n else 0
         b = max(0, (last // n).bit_length() - 1) if n else 0
         size = n + (last >> b) + 1
-        bits = np.zeros(-(-size // BLOCK) * BLOCK, np.uint8)
+        bits = np.zeros((size // 64 + 2) * 64, np.uint8)  # and a spare word
         bits[(values >> np.uint64(b)).astype(np.int64) + np.arange(n)] = 1
         high = np.packbits(bits, bitorder="little").view(np.uint64)
         low = np.zeros(n * b // 64 + 2, np.uint64)
@@ -64,25 +62,26 @@ class EliasFano:
             low[word[first]] += np.add.reduceat(value << off, first)  # bits of different values never meet
             over = np.flatnonzero(off + np.uint64(b) > 64)
             low[word[over] + 1] += value[over] >> (np.uint64(64) - off[over])
-        ones = np.concatenate([[0], np.cumsum(np.bitwise_count(high.reshape(-1, BLOCK // 64)).sum(1, dtype=np.int64))])
+        ones = np.concatenate([[0], np.cumsum(np.bitwise_count(high), dtype=np.int64)])
         return cls(n, b, last >> b, low, high, ones)
 
     def _select(self, i: np.ndarray, flip: bool) -> np.ndarray:
-        """Place of the i-th one (or zero) of the high bits."""
-        block = np.searchsorted(self.zeros if flip else self.ranks, i, side="right") - 1
-        rest = i - (self.zeros if flip else self.ranks)[block]
-        words = self.high.reshape(-1, BLOCK // 64)[block]
+        """Place of the i-th one (or zero) of the high bits: its word by the directory, then by halving the word."""
+        ranks = self.zeros if flip else self.ranks
+        word = np.searchsorted(ranks, i, side="right") - 1
+        rest = (i - ranks[word]).astype(np.uint8)
+        w = self.high[word]
         if flip:
-            words = ~words
-        upto = np.cumsum(np.bitwise_count(words), axis=1, dtype=np.int64)
-        word = (upto <= rest[:, None]).sum(1)
-        rows = np.arange(len(i))
-        rest -= np.where(word > 0, upto[rows, word - 1], 0)
-        octets = words[rows, word].reshape(-1, 1).view(np.uint8)
-        upto = np.cumsum(np.bitwise_count(octets), axis=1, dtype=np.int64)
-        octet = (upto <= rest[:, None]).sum(1)
-        rest -= np.where(octet > 0, upto[rows, octet - 1], 0)
-        return block * BLOCK + word * 64 + octet * 8 + _NTH[octets[rows, octet], rest]
+            w = ~w
+        place = word << 6
+        for bits in (32, 16, 8, 4, 2, 1):
+            low = np.bitwise_count(w & np.uint64((1 << bits) - 1))
+            up = rest >= low
+            rest -= low * up
+            shift = up * np.uint8(bits)
+            w >>= shift.astype(np.uint64)
+            place += shift
+        return place
 
     def _low(self, i: np.ndarray) -> np.ndarray:
         if not self.low_bits:
@@ -115,8 +114,17 @@ class EliasFano:
         for at in range(0, len(ask), SLICE):
             q = ask[at : at + SLICE]
             h, want = high[q], x[q] & np.uint64((1 << self.low_bits) - 1)
-            lo = np.where(h > 0, self._select(np.maximum(h - 1, 0), True) + 1 - h, 0)
-            lo, hi = np.maximum(lo, first[q]), np.minimum(self._select(h, True) - h, end[q])
+            # values of this high part: the ones after the h-th zero
+            place = np.where(h > 0, self._select(np.maximum(h - 1, 0), True) + 1, 0)
+            word, off = place >> 6, (place & 63).astype(np.uint64)
+            bits = self.high[word] >> off
+            far = off > 0
+            bits[far] |= self.high[word[far] + 1] << (np.uint64(64) - off[far])
+            count = np.bitwise_count(bits & ~(bits + np.uint64(1))).astype(np.int64)
+            long = np.flatnonzero(count == 64)
+            count[long] = self._select(h[long], True) - place[long]
+            lo = place - h
+            lo, hi = np.maximum(lo, first[q]), np.minimum(lo + count, end[q])
             stop, live = hi.copy(), np.flatnonzero(lo < hi)
             while len(live):
                 mid = (lo[live] + hi[live]) >> 1
@@ -211,7 +219,9 @@ class NgramTrie:
             known = np.flatnonzero(above >= 0)
             if len(known):
                 pointers, below = self.levels[k]["pointers"], self.levels[k + 1]["keys"]
-                context, back = np.unique(above[known], return_inverse=True)
+                asked = above[known]
+                new = np.concatenate([[True], asked[1:] != asked[:-1]])  # questions come by context
+                context, back = asked[new], np.cumsum(new) - 1
                 first, end = pointers.at(context).astype(np.int64)[back], pointers.at(context + 1).astype(np.int64)[back]
                 found[known] = below.find(above[known].astype(np.uint64) << np.uint64(32) | key[known].astype(np.uint64), first, end)
             nodes.append(found)
