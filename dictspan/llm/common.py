@@ -46,7 +46,10 @@ def crc_mod(column: str, n: int):
 
 
 def on_executor(spark: SparkSession, f):
-    """Result of ``f()``, run in a task: training keeps the driver free, uses one core and is run again if its executor is lost."""
+    """Result of ``f()``, run in a task: training keeps the driver free, uses one core and is run again if its executor is lost.
+
+    The result must be of plain types and arrays, as executors need no copy of this package.
+    """
 
     def run(batches):
         for _ in batches:

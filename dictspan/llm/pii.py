@@ -464,6 +464,9 @@ class Finder:
     def __init__(self, weights: dict, margins: tuple[float, ...] = (0.0,) * len(KINDS)):
         self.weights, self.margins = weights, margins
 
+    def parts(self) -> tuple[dict, tuple[float, ...]]:
+        return self.weights, self.margins
+
     def labels(self, codes: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Label of every position of joined texts, and how far its emission is above that of "outside"."""
         trans = transitions(self.weights)
@@ -609,7 +612,7 @@ def find_pii(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", mo
         model = Finder(initial(HIDDEN, 0), (np.inf,) * len(KINDS))
         if not docs.isEmpty():
             texts = sampled_texts(docs, id_col, text_col)
-            model = on_executor(docs.sparkSession, lambda: trained(texts))
+            model = Finder(*on_executor(docs.sparkSession, lambda: trained(texts).parts()))
     finder = model
     kinds = dict(docs.dtypes)
     names = ["id", *(f"n_{k}" for k in KINDS), "base", "spans", "n_added", *(["redacted"] if redact else []), *(f"kept_{c}" for c in keep)]
