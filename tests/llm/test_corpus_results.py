@@ -138,21 +138,43 @@ def test_op4_equals_brute_force(spark):
     assert op4_embedding_near_dedup(spark, SMALL).where("not kept").count() == 0
 
 
-@pytest.mark.parametrize("values", [1 << 22, 64 * 1500])
-def test_op4_is_exact_in_a_crowd_and_over_chunks(spark, monkeypatch, values):
+def unit(v):
+    return v / np.linalg.norm(v, axis=-1, keepdims=True)
+
+
+@pytest.mark.parametrize("exact, values, group", [(True, 64 * 1500, 4096), (False, 1 << 22, 4096), (False, 1 << 22, 100)])
+def test_op4_in_a_crowd(spark, monkeypatch, exact, values, group):
+    """A crowd of cosine 0.8 hides pairs from the passes; whatever way is taken, links and components hold."""
     from dictspan.llm import embeddings
 
     monkeypatch.setattr(embeddings, "CHUNK_VALUES", values)
+    monkeypatch.setattr(embeddings, "GROUP", group)
     rng = np.random.default_rng(6)
-    unit = lambda v: v / np.linalg.norm(v, axis=-1, keepdims=True)
     crowd = 2 * unit(rng.normal(size=64)) + unit(rng.normal(size=(4000, 64)))
     pairs = crowd[:200] + 0.8 * unit(rng.normal(size=(200, 64)))
     hot = unit(rng.normal(size=64)) + 0.15 * unit(rng.normal(size=(600, 64)))
     x = np.concatenate([crowd, pairs, hot, hot[:5], rng.normal(size=(1000, 64))])
-    got = sorted(near_vectors(spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>").repartition(3)).collect())
+    got = sorted(near_vectors(spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>").repartition(3), exact=exact).collect())
     near = unit(x) @ unit(x).T >= 0.9
-    assert [r.n_links for r in got] == (near.sum(1) - 1).tolist()
-    assert [r.component for r in got] == list(least_labels([np.flatnonzero(n) for n in near]))
+    label, links = least_labels([np.flatnonzero(n) for n in near]), near.sum(1) - 1
+    found = np.array([r.n_links for r in got])
+    assert (found <= links).all() and found[4200:4805].tolist() == links[4200:4805].tolist()
+    if exact:
+        assert (found == links).all()
+    assert found[:4200].sum() >= 0.95 * links[:4200].sum()
+    assert np.mean([r.component == k for r, k in zip(got, label)]) > 0.98
+
+
+def test_op4_recall_of_lone_pairs(spark):
+    rng = np.random.default_rng(4)
+    x = unit(rng.normal(size=(12_000, 64)))
+    angle = np.arccos(rng.uniform(0.901, 0.93, 2000))[:, None]
+    other = unit(rng.normal(size=(2000, 64)))
+    other = unit(other - (other * x[:2000]).sum(1, keepdims=True) * x[:2000])
+    y = np.concatenate([x, np.cos(angle) * x[:2000] + np.sin(angle) * other])
+    frame = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(y)], "vec_id long, embedding array<double>")
+    got = near_vectors(frame).where("id < 2000").selectExpr("sum(n_links) as n").first().n
+    assert got >= 0.97 * 2000
 
 
 EMAIL = re.compile(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+")
