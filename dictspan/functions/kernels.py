@@ -9,6 +9,8 @@ from __future__ import annotations
 import numpy as np
 
 GAP = 0
+#: Numbers in the stacks of bands that are held at once.
+STACK = 1 << 23
 #: A distance above every bound.
 FAR = np.int16(999)
 
@@ -109,6 +111,41 @@ class SegmentAutomaton:
             found.append(self.terminal[node[hit]])
         return (np.concatenate(starts), np.concatenate(found)) if starts else (np.zeros(0, np.int64), np.zeros(0, np.int32))
 
+    def deepest(self, text: np.ndarray, width: int = 512) -> tuple[np.ndarray, int]:
+        """Deepest node that spells the text from each position (0 for none), by suffix pointers; and the steps taken.
+
+        For a trie that holds all suffixes of its strings: the failure link of
+        a node drops exactly its first character.  A column keeps the node of
+        its current position; at a mismatch that node is the position's, and
+        the link leads on to the next position without reading anything again.
+        """
+        n = len(text)
+        out, steps = np.zeros(n, np.int32), 0
+        sym = np.append(self.symbols(text), 0)
+        start = np.arange(0, n, width)
+        stop, end, node = np.minimum(start + width, n), start.copy(), np.zeros(len(start), np.int64)
+        while len(start):
+            steps += len(start)
+            symbol = sym[end]
+            below = np.where(symbol > 0, self.child[node, symbol], -1)
+            down = below >= 0
+            out[start[~down]] = node[~down]
+            start = start + ~down
+            end = np.where(down, end + 1, np.maximum(end, start))
+            node = np.where(down, below, self.fail[node])
+            live = start < stop
+            if not live.all():
+                start, stop, end, node = start[live], stop[live], end[live], node[live]
+        return out, steps
+
+    def with_prefixes(self, total: np.ndarray) -> np.ndarray:
+        """Adds what was counted at each node to all its prefixes, level by level from below."""
+        total = total.copy()
+        level = np.searchsorted(self.depth, np.arange(int(self.depth.max()) + 2))  # nodes are numbered by depth
+        for lo, hi in zip(level[1:-1][::-1], level[2:][::-1]):
+            np.add.at(total, self.parent[lo:hi], total[lo:hi])
+        return total
+
     def scan(self, text: np.ndarray, width: int = 512) -> tuple[np.ndarray, np.ndarray]:
         """The same by one pass over failure links; columns of the text advance together.
 
@@ -277,36 +314,46 @@ def subtrie_bands(rest: Remainders, segment: np.ndarray, text: np.ndarray, at: n
 def shared_bands(rest: Remainders, segment: np.ndarray, text: np.ndarray, at: np.ndarray, way: int, room: np.ndarray, tau: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, dict]:
     """The same on sorted lists: a stack of bands restarts at the common prefix with the entity before.
 
-    All hits of a segment go through its list together; no tree is stored.
+    All hits step through their lists together, whatever their segments; no
+    tree is stored, only one stack of bands for each hit.
     """
-    hits, posts, out = [], [], []
+    hits, posts, out = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)], [np.zeros((0, 2 * tau + 1), np.int16)]
     work = {"arrays": 0, "pruned": 0}
-    by = np.argsort(segment, kind="stable")
-    segs, begin = np.unique(segment[by], return_index=True)
-    for s, lo, hi in zip(segs, begin, np.append(begin[1:], len(by))):
-        own = by[lo:hi]
-        stack = [(own, first_band(room[own], tau))]
-        for p in range(rest.first[s], rest.first[s + 1]):
-            common = rest.lcp[p] if p > rest.first[s] else 0
-            del stack[common + 1 :]
-            alive = True
-            for d in range(len(stack), int(rest.size[p]) + 1):
-                live, band = stack[-1]
-                if not len(live):
-                    alive = False
-                    break
-                work["arrays"] += len(live)
-                band = next_band(band, np.full(len(live), rest.mat[p, d - 1]), d, text, at[live], way, room[live], tau)
-                ok = band.min(1) <= tau
-                work["pruned"] += int((~ok).sum())
-                stack.append((live[ok], band[ok]))
-            if alive and len(stack) > rest.size[p]:
-                live, band = stack[rest.size[p]]
-                hits.append(live)
-                posts.append(np.full(len(live), rest.order[p]))
-                out.append(band)
-    if not hits:
-        return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros((0, 2 * tau + 1), np.int16), work
+    count = rest.first[segment + 1] - rest.first[segment]
+    by = np.argsort(-count, kind="stable")
+    deepest = rest.mat.shape[1]
+    for lo in range(0, len(by), max(1, STACK // ((deepest + 1) * (2 * tau + 1)))):
+        own = by[lo : lo + max(1, STACK // ((deepest + 1) * (2 * tau + 1)))]
+        stack = np.empty((len(own), deepest + 1, 2 * tau + 1), np.int16)
+        stack[:, 0] = first_band(room[own], tau)
+        top = np.zeros(len(own), np.int64)  # depth down to which the stack holds bands of the current path
+        for r in range(int(count[own[0]])):
+            n = int(np.searchsorted(-count[own], -r, side="left"))
+            p = rest.first[segment[own[:n]]] + r
+            common = rest.lcp[p] if r else np.zeros(n, np.int64)
+            # a path that was pruned inside the common prefix is pruned for this entity too
+            rows = np.flatnonzero(common <= top[:n])
+            top[rows] = common[rows]
+            size = rest.size[p]
+            rows = rows[top[rows] <= size[rows]]
+            walk = rows[top[rows] < size[rows]]
+            d = int(top[walk].min()) + 1 if len(walk) else 0
+            while len(walk):
+                step = walk[top[walk] == d - 1]
+                if len(step):
+                    work["arrays"] += len(step)
+                    hit = own[step]
+                    band = next_band(stack[step, d - 1], rest.mat[p[step], d - 1], d, text, at[hit], way, room[hit], tau)
+                    ok = band.min(1) <= tau
+                    work["pruned"] += int((~ok).sum())
+                    stack[step[ok], d] = band[ok]
+                    top[step[ok]] = d
+                walk = walk[(top[walk] >= d) & (top[walk] < size[walk])]
+                d += 1
+            done = rows[top[rows] == size[rows]]
+            hits.append(own[done])
+            posts.append(rest.order[p[done]])
+            out.append(stack[done, size[done]])
     return np.concatenate(hits), np.concatenate(posts), np.concatenate(out), work
 
 

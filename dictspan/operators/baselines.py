@@ -39,7 +39,7 @@ def brute_force(docs: DataFrame, entities: DataFrame, tau: int) -> DataFrame:
     spans = _spans(docs, shortest - tau, longest + tau)
     n = F.length("entity")
     wanted = entities.select("entity_id", "entity", F.explode(upto(F.greatest(F.lit(1), n - tau), n + tau)).alias("length"))
-    met = spans.join(F.broadcast(wanted) if longest < 1000 else wanted, "length").withColumn("dist", within(F.col("span"), F.col("entity"), tau))
+    met = spans.join(wanted, "length").withColumn("dist", within(F.col("span"), F.col("entity"), tau))
     return met.where("dist >= 0").select(*COLUMNS)
 
 
@@ -108,8 +108,8 @@ def gram_extract(docs: DataFrame, entities: DataFrame, tau: int, q: int) -> Data
     """Voting by q-grams.
 
     A span within tau of an entity e holds at least |e|-q+1-q*tau of its
-    q-grams; so many votes inside |e|+tau characters make a region whose spans
-    are verified.  Entities whose bound is not positive get no filter and go
+    q-grams.  Votes are counted by zones, which overlap so that the votes of any
+    span meet in one; zones that reach the number are verified.  Entities whose bound is not positive get no filter and go
     to brute force.
     """
     bound = F.length("entity") - q + 1 - q * tau
@@ -118,12 +118,14 @@ def gram_extract(docs: DataFrame, entities: DataFrame, tau: int, q: int) -> Data
     chunks = chunk_documents(spread(docs), 256, longest)
     grams = F.transform(upto(1, F.least(F.col("core_len"), F.length("chunk") - F.col("lead") - q + 1)), lambda i: F.struct((F.col("core_start") + i - 1).cast("int").alias("pos"), F.substring(F.col("chunk"), F.col("lead") + i, F.lit(q)).alias("gram")))
     votes = chunks.select("doc_id", F.inline(grams)).join(gram_index(strong, q).select("gram", "entity_id").distinct(), "gram").select("doc_id", "entity_id", "pos")
-    lists = votes.groupBy("doc_id", "entity_id").agg(F.array_sort(F.collect_set("pos")).alias("p")).join(strong, "entity_id")
-    # k-th vote and the one that completes the bound must fit in one span
-    last = F.size("p") - F.col("t") + 1
-    reach = F.length("entity") + tau - q
-    regions = lists.withColumn("t", bound).select("doc_id", "entity_id", "entity", F.explode(F.filter(F.transform(upto(1, last), lambda k: F.struct(F.element_at("p", k).alias("a"), F.element_at("p", k + F.col("t") - 1).alias("z"))), lambda r: r["z"] - r["a"] <= reach)).alias("r"))
-    starts = regions.select("doc_id", "entity_id", "entity", F.explode(upto(F.greatest(F.lit(1), F.col("r.z") + q - F.length("entity") - tau), F.col("r.a"))).alias("start")).distinct()
+    # votes of one span lie within `reach` of each other, so in one of the zones of twice that width, which overlap by half
+    reach = longest - q
+    zone = (F.col("pos") / (reach + 1)).cast("int")
+    zoned = votes.select("doc_id", "entity_id", "pos", F.explode(F.array(zone, zone - 1)).alias("zone"))
+    full = zoned.groupBy("doc_id", "entity_id", "zone").agg(F.count("*").alias("n"), F.min("pos").alias("a"), F.max("pos").alias("z")).join(strong, "entity_id").where(F.col("n") >= bound)
+    # the completing vote of a span lies at least `bound` - 1 places behind its first one
+    first, last = F.greatest(F.lit(1), F.col("a") + bound - 1 + q - F.length("entity") - tau), F.col("z") - bound + 1
+    starts = full.select("doc_id", "entity_id", "entity", F.explode(upto(first, last)).alias("start")).distinct()
     spans = chunks.select("doc_id", "core_start", "core_len", "lead", "chunk")
     near = starts.withColumn("core_start", (F.floor((F.col("start") - 1) / 256) * 256 + 1).cast("int")).join(spans, ["doc_id", "core_start"])
     at = F.col("lead") + F.col("start") - F.col("core_start") + 1
@@ -160,10 +162,12 @@ def neighborhood_extract(docs: DataFrame, entities: DataFrame, tau: int, prefix_
     longest = _lengths(entities)[1] + 2 * tau
     chunks = chunk_documents(spread(docs), 256, 2 * longest)
     window = F.transform(upto(1, F.col("core_len")), lambda i: F.transform(F.array(*[F.lit(k) for k in sizes]), lambda k: F.struct(i.alias("i"), F.substring(F.col("chunk"), F.col("lead") + i, k).alias("w"))))
-    windows = chunks.select("doc_id", "core_start", "core_len", "lead", "chunk", F.inline(F.flatten(window)))
-    met = windows.select("doc_id", "core_start", "lead", "chunk", "i", F.explode(_variants(F.col("w"))).alias("variant")).join(index, "variant")
-    at = (F.col("core_start") + F.col("i") - 1 - F.col("seg_start") + 1).cast("int")
-    starts = met.select("doc_id", "core_start", "lead", "chunk", "entity_id", F.explode(upto(F.greatest(F.lit(1), at - tau), at + tau)).alias("start")).distinct()
+    windows = chunks.select("doc_id", "core_start", F.inline(F.flatten(window)))
+    # equal windows meet the index once, and only places travel; the text is joined back afterwards
+    met = windows.select("w").distinct().select("w", F.explode(_variants(F.col("w"))).alias("variant")).join(index, "variant").select("w", "entity_id", "seg_start").distinct()
+    at = (F.col("core_start") + F.col("i") - F.col("seg_start")).cast("int")
+    places = windows.join(met, "w").select("doc_id", "core_start", "entity_id", at.alias("at")).distinct()
+    starts = places.select("doc_id", "core_start", "entity_id", F.explode(upto(F.greatest(F.lit(1), F.col("at") - tau), F.col("at") + tau)).alias("start")).distinct().join(chunks.select("doc_id", "core_start", "lead", "chunk"), ["doc_id", "core_start"])
     near = starts.join(entities, "entity_id")
     n, first = F.length("entity"), F.col("lead") + F.col("start") - F.col("core_start") + 1
     grown = F.transform(upto(F.greatest(F.lit(1), n - tau), F.least(n + tau, F.length("chunk") - first + 1)), lambda k: F.struct(k.alias("length"), F.substring(F.col("chunk"), first, k).alias("span")))

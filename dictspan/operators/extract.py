@@ -24,8 +24,8 @@ from dictspan.sources.tables import chunk_documents, spread
 
 MATCHES = "doc_id long, entity_id long, start int, length int, span string, dist int"
 HITS = "doc_id long, hit_start int, hit_len int, seg string"
-#: Index rows that may travel to the executors.
-INDEX_ROWS = 2_000_000
+#: Index rows, and bytes of its tables, that may travel to the executors.
+INDEX_ROWS, INDEX_BYTES = 2_000_000, 1 << 30
 #: Characters that a kernel works on at once, and candidates it extends at once.
 TEXT, CANDIDATES = 1 << 18, 1 << 17
 #: Core of a chunk in the relational engine.
@@ -91,11 +91,25 @@ class Index:
         return hit, post, start, length, dist, work
 
 
-def collected(index: DataFrame, tau: int, limit: int = INDEX_ROWS) -> Index:
+def table_bytes(strings: DataFrame, column: str, tables: int = 2) -> int:
+    """Most bytes of the automaton of a column of strings: each of its tables holds a link for each (node, character)."""
+    nodes = strings.agg(F.sum(F.length(column))).first()[0] or 0
+    alphabet = strings.select(F.explode(F.array_distinct(F.split(column, ""))).alias("c")).distinct().count()
+    return (nodes + 1) * (4 * tables * (alphabet + 1) + 20)
+
+
+def fits(index: DataFrame) -> bool:
+    """Whether the kernel engine may broadcast the index: by rows, and by the bytes of its tables and remainders."""
+    n, chars = index.agg(F.count("*"), F.sum(F.length("left_rev") + F.length("right_part"))).first()
+    if n > INDEX_ROWS or 16 * (chars or 0) > INDEX_BYTES:
+        return False
+    return table_bytes(index.select("seg").distinct(), "seg") + 16 * (chars or 0) <= INDEX_BYTES
+
+
+def collected(index: DataFrame, tau: int) -> Index:
     """The index on the driver, after its size was checked."""
-    n = index.count()
-    if n > limit:
-        raise MemoryError(f"the index has {n} rows, more than {limit}; use the relational engine")
+    if not fits(index):
+        raise MemoryError("the index is too large to broadcast; use the relational engine (search='join', extension='plain')")
     return Index(index.select("seg", "entity_id", "seg_no", "left_rev", "right_part").collect(), tau)
 
 
@@ -158,14 +172,36 @@ def search(docs: DataFrame, index: DataFrame, tau: int, method: str = "automaton
     return spread(docs.where("doc_id is not null").select("doc_id", "text")).mapInArrow(run, HITS)
 
 
+def length_classes(lengths: list[int]) -> dict[int, int]:
+    """Class of each segment length: the least length of its class, in which no length is twice as long or longer."""
+    out, least = {}, None
+    for k in sorted(lengths):
+        least = k if least is None or k >= 2 * least else least
+        out[k] = least
+    return out
+
+
 def _window_hits(docs: DataFrame, index: DataFrame) -> DataFrame:
-    """Windows of every segment length at every owned position that equal a segment, with their surroundings."""
+    """Owned positions where a segment occurs, with their surroundings.
+
+    Windows as long as the least segment of a length class meet the heads of
+    that class's segments by a 64-bit hash; rows of windows hold no text.  Only
+    those that meet get their chunk back, which tells whether the whole
+    segment is there.
+    """
     sizes = index.agg(F.collect_set(F.length("seg")).alias("k"), F.max("ent_len").alias("n")).first()
-    lengths, longest = sorted(sizes["k"] or []), sizes["n"] or 1
+    classes, longest = length_classes(sizes["k"] or []), sizes["n"] or 1
     chunks = chunk_documents(spread(docs), CORE, 2 * longest)
-    at = F.transform(upto(1, F.col("core_len")), lambda i: F.transform(F.array(*[F.lit(k) for k in lengths]) if lengths else F.array().cast("array<int>"), lambda k: F.struct(i.alias("i"), F.substring(F.col("chunk"), F.col("lead") + i, k).alias("seg"))))
-    windows = chunks.select("doc_id", "core_start", "lead", "chunk", F.inline(F.flatten(at)))
-    return windows.join(index.select("seg").distinct(), "seg").select("doc_id", (F.col("core_start") + F.col("i") - 1).cast("int").alias("hit_start"), "seg", "chunk", (F.col("lead") + F.col("i")).cast("int").alias("at"))
+    heads = sorted(set(classes.values()))
+    room = F.length("chunk") - F.col("lead")
+    at = F.transform(upto(1, F.col("core_len")), lambda i: F.transform(F.filter(F.array(*[F.lit(k) for k in heads]) if heads else F.array().cast("array<int>"), lambda k: k <= room - i + 1), lambda k: F.struct(i.alias("i"), k.alias("head"), F.xxhash64(F.substring(F.col("chunk"), F.col("lead") + i, k)).alias("h"))))
+    windows = chunks.select("doc_id", "core_start", F.inline(F.flatten(at)))
+    head = F.coalesce(*[F.when(F.length("seg") == k, F.lit(c)) for k, c in classes.items()]) if classes else F.lit(1)
+    segs = index.select("seg").distinct().select("seg", head.alias("head"), F.xxhash64(F.substring(F.col("seg"), F.lit(1), head)).alias("h"))
+    met = windows.join(segs, ["head", "h"]).select("doc_id", "core_start", "i", "seg")
+    found = met.join(chunks.select("doc_id", "core_start", "lead", "chunk"), ["doc_id", "core_start"])
+    here = (F.col("lead") + F.col("i")).cast("int")
+    return found.where(F.substring(F.col("chunk"), here, F.length("seg")) == F.col("seg")).select("doc_id", (F.col("core_start") + F.col("i") - 1).cast("int").alias("hit_start"), "seg", "chunk", here.alias("at"))
 
 
 def documents_with_hits(docs: DataFrame, index: DataFrame, tau: int, method: str = "automaton") -> DataFrame:

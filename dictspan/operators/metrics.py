@@ -50,10 +50,27 @@ def time_run(build: Callable[[], DataFrame], repeats: int = 3) -> float:
     return sorted(times)[len(times) // 2]
 
 
+def ratios(rows: list[tuple], key: int | tuple[int, ...], value: int, label: int, base: str) -> list[float | None]:
+    """How many times the value of the row labelled ``base`` each row's value is contained in, among rows of equal key (M9)."""
+    key = (key,) if isinstance(key, int) else key
+    first = {tuple(r[k] for k in key): r[value] for r in rows if r[label] == base}
+    return [round(first[at] / r[value], 3) if (at := tuple(r[k] for k in key)) in first and r[value] else None for r in rows]
+
+
 def index_size(index: DataFrame, columns: list[str]) -> DataFrame:
-    """Rows and characters that an index stores in ``columns`` (M8)."""
+    """Rows, characters and bytes that an index stores in ``columns`` (M8); a row also holds an entity number of 8 bytes."""
+    size = sum((F.coalesce(F.sum(F.octet_length(c)), F.lit(0)) for c in columns), F.lit(0)) + 8 * F.count("*")
+    return _stored(index, columns, size.cast("long").alias("n_bytes"))
+
+
+def stored_characters(index: DataFrame, columns: list[str]) -> DataFrame:
+    """Rows and characters that an index stores in ``columns``."""
+    return _stored(index, columns)
+
+
+def _stored(index: DataFrame, columns: list[str], *more) -> DataFrame:
     chars = sum((F.coalesce(F.sum(F.length(c)), F.lit(0)) for c in columns[1:]), F.coalesce(F.sum(F.length(columns[0])), F.lit(0)))
-    return index.agg(F.count("*").alias("n_rows"), chars.cast("long").alias("n_chars"))
+    return index.agg(F.count("*").alias("n_rows"), chars.cast("long").alias("n_chars"), *more)
 
 
 def recall_precision(found: DataFrame, truth: DataFrame) -> DataFrame:

@@ -59,12 +59,15 @@ def substring_weights(entities: DataFrame, weights: DataFrame, tau: int, longest
     return entities.where(n > tau).join(found, "entity_id", "left").select("entity_id", "entity", "w")
 
 
-def split_dp(entities: DataFrame, weights: DataFrame, tau: int, method: str = "pruned", longest: int | None = None) -> DataFrame:
+def split_dp(entities: DataFrame, weights: DataFrame, tau: int, method: str = "pruned", longest: int | None = None, beta: float | None = None) -> DataFrame:
     """Best split by dynamic programming.
 
     Plan rows (entity_id, seg_no, seg_start, seg_len, seg_weight, plan_weight,
     steps); ``steps`` counts the inner steps of the entity's table (M6).  With
-    ``longest`` pieces above that length are not considered.
+    ``longest`` pieces above that length are not considered.  With ``beta``, the
+    exponent of a fitted weight law, pieces shorter than the law finds worth
+    considering (P9) are left out, which can miss the best plan where weights do
+    not follow the law.
     """
     if method not in METHODS:
         raise ValueError(f"unknown method {method}")
@@ -77,9 +80,10 @@ def split_dp(entities: DataFrame, weights: DataFrame, tau: int, method: str = "p
                 for r in w or ():
                     table[r["a"] - 1, r["a"] - 1 + r["k"]] = r["weight"]
                 rows = table.tolist()
-                far = longest or n
-                cost = (lambda a, z: rows[a][z]) if longest is None else (lambda a, z: rows[a][z] if z - a <= far else float("inf"))
-                total, ends, steps = best_split(cost, n, tau, method if longest is None else "length")
+                far, near = longest or n, 1 if beta is None else max(1, min(n // (tau + 1), int(min_useful_length(n, tau, beta))))
+                free = longest is None and beta is None
+                cost = (lambda a, z: rows[a][z]) if free else (lambda a, z: rows[a][z] if near <= z - a <= far else float("inf"))
+                total, ends, steps = best_split(cost, n, tau, method if free else "length")
                 for i, (a, z) in enumerate(zip([0, *ends], ends)):
                     for k, v in zip(out, (e, i + 1, a + 1, z - a, int(rows[a][z]), int(total), steps)):
                         out[k].append(v)

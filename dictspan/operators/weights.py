@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from dictspan.functions.kernels import SegmentAutomaton
 from dictspan.functions.share import share, shared_value
 from dictspan.functions.text import upto
-from dictspan.operators.extract import joined_pieces, pieces_of
+from dictspan.operators.extract import joined_pieces, pieces_of, table_bytes
 from dictspan.sources.tables import chunk_documents, spread
 
 #: Bytes of the dictionary trie that may travel to the executors.
@@ -59,10 +59,12 @@ def suffix_trie(entities: DataFrame, longest: int) -> SegmentAutomaton:
     """
     n = F.length("entity")
     tails = entities.select(F.explode(F.transform(upto(1, n), lambda i: F.substring(F.col("entity"), i, F.lit(longest)))).alias("s")).distinct()
-    size = tails.agg(F.sum(F.length("s"))).first()[0] or 0
-    if size * 64 > TRIE_BUDGET:
-        raise MemoryError(f"the dictionary trie may need {size * 64} bytes; use strategy='join'")
-    return SegmentAutomaton.build(sorted(r.s for r in tails.toLocalIterator()), links=False)
+    size = table_bytes(tails, "s", tables=1)
+    if size > TRIE_BUDGET:
+        raise MemoryError(f"the dictionary trie may need {size} bytes; use strategy='join'")
+    trie = SegmentAutomaton.build(sorted(r.s for r in tails.toLocalIterator()))
+    trie.delta = None  # suffix pointers and children are all that the counting follows
+    return trie
 
 
 def _spelled(trie: SegmentAutomaton, node: np.ndarray) -> list[str]:
@@ -93,9 +95,10 @@ def _groups(texts: list, halo: int) -> Iterator[tuple[list, np.ndarray, np.ndarr
 def weights_shared(docs: DataFrame, entities: DataFrame, tau: int, strategy: str = "automaton") -> DataFrame:
     """Occurrences of strings that are in the dictionary and in the documents.
 
-    ``join`` meets document grams with dictionary grams; ``walk`` and
-    ``automaton`` descend a trie of the dictionary from every position and count
-    the nodes on the way, which adds each deepest match to all its prefixes.
+    ``join`` meets document grams with dictionary grams.  ``walk`` descends a
+    trie of the dictionary from every position anew and counts the nodes on the
+    way.  ``automaton`` follows suffix pointers from one position to the next,
+    counts only deepest nodes, and adds them to their prefixes once at the end.
     """
     longest = longest_piece(entities, tau)
     if strategy == "join":
@@ -114,7 +117,13 @@ def weights_shared(docs: DataFrame, entities: DataFrame, tau: int, strategy: str
                 def visit(start, node, own=own):
                     np.add(total, np.bincount(node[own[start]], minlength=len(total)), out=total)
 
-                trie.walk(text, visit)
+                if strategy == "walk":
+                    trie.walk(text, visit)
+                else:
+                    visit(np.arange(len(text)), trie.deepest(text)[0])
+        if strategy == "automaton":
+            total = trie.with_prefixes(total)
+        total[0] = 0
         node = np.flatnonzero(total)
         for lo in range(0, len(node), 10_000):
             part = node[lo : lo + 10_000]
@@ -134,12 +143,7 @@ def deepest_matches(docs: DataFrame, entities: DataFrame, tau: int) -> DataFrame
         for b in batches:
             ids = b.column(0).to_numpy()
             for group, text, begin, own in _groups(b.column(1).to_pylist(), longest):
-                depth = np.zeros(len(text), np.int32)
-
-                def visit(start, node, depth=depth):
-                    depth[start] = trie.depth[node]
-
-                trie.walk(text, visit)
+                depth = trie.depth[trie.deepest(text)[0]]
                 start = np.flatnonzero((depth > 0) & own)
                 piece = np.searchsorted(begin, start, side="right") - 1
                 rows, offset = (np.array([g[k] for g in group]) for k in (0, 1))
@@ -148,6 +152,28 @@ def deepest_matches(docs: DataFrame, entities: DataFrame, tau: int) -> DataFrame
     return spread(docs.where("doc_id is not null").select("doc_id", "text")).mapInArrow(run, "doc_id long, start int, depth int")
 
 
+def counting_steps(docs: DataFrame, entities: DataFrame, tau: int) -> DataFrame:
+    """Steps through the dictionary trie to count weights: restarting at every position, and by suffix pointers."""
+    longest = longest_piece(entities, tau)
+    shared = share(docs.sparkSession, suffix_trie(entities, longest))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        trie, restart, pointers = shared_value(shared), [0], 0
+        for b in batches:
+            for _, text, _, _ in _groups(b.column(0).to_pylist(), longest):
+
+                def visit(start, node):
+                    restart[0] += len(start)
+
+                trie.walk(text, visit)
+                restart[0] += len(text)  # the step that ends each walk
+                pointers += trie.deepest(text)[1]
+        yield pa.RecordBatch.from_arrays([pa.array([restart[0]], pa.int64()), pa.array([pointers], pa.int64())], ["restart", "pointers"])
+
+    rows = spread(docs.select("text")).mapInArrow(run, "restart long, pointers long")
+    return rows.agg(F.sum("restart").alias("restart_steps"), F.sum("pointers").alias("pointer_steps"))
+
+
 def weights_sampled(docs: DataFrame, entities: DataFrame, tau: int, one_in: int, strategy: str = "automaton") -> DataFrame:
     """Weights from every ``one_in``-th document by a hash of the id, scaled up.
 

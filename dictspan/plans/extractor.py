@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from dictspan.operators.baselines import brute_force
-from dictspan.operators.extract import INDEX_ROWS, extract_with
+from dictspan.operators.extract import extract_with, fits
 from dictspan.operators.metrics import candidates_from_weights
 from dictspan.operators.partition import even_plan, split_dp
 from dictspan.operators.segindex import build_segment_index
@@ -61,24 +61,36 @@ def choose(docs: DataFrame, entities: DataFrame, tau: int, policy: str = "auto",
         even = candidates_from_weights(build_segment_index(entities, tau), weights).first()["candidates"] or 0
         best = plan.agg(F.sum("seg_weight")).first()[0] or 0
         policy = ("weighted" if even > WORTH * best else "even") if policy == "auto" else policy
-    small = n <= INDEX_ROWS
+    small = fits(build_segment_index(entities, tau))
     least = best if policy == "weighted" else even
     extension = "plain" if not small or (least is not None and least < FEW) else "subtrie"
     return Plan(tau, policy, "automaton" if small else "join", extension, n, even, best)
 
 
-def extract(docs: DataFrame, entities: DataFrame, tau: int, policy: str = "even", search: str = "automaton", extension: str = "subtrie", short: str = "reject", weight_strategy: str = "automaton") -> DataFrame:
+def engine_for(index: DataFrame, search: str = "auto", extension: str = "auto") -> tuple[str, str]:
+    """Search and extension: what was asked for, else the kernel engine where the index may be broadcast."""
+    if search == "auto":
+        search = "automaton" if extension in ("subtrie", "shared") or fits(index) else "join"
+    if extension == "auto":
+        extension = "plain" if search == "join" else "subtrie"
+    return search, extension
+
+
+def extract(docs: DataFrame, entities: DataFrame, tau: int, policy: str = "even", search: str = "auto", extension: str = "auto", short: str = "reject", weight_strategy: str = "automaton") -> DataFrame:
     """All (doc_id, entity_id, start, length, span, dist) within tau edits; the result depends on no strategy."""
     admitted, brief = validate_dictionary(entities, tau, short)
+    if policy == "auto":
+        policy = choose(docs, admitted, tau).policy
     plan = split_plan(docs, admitted, tau, policy, weight_strategy)
-    found = extract_with(docs, build_segment_index(admitted, tau, plan), tau, search, extension)
+    index = build_segment_index(admitted, tau, plan)
+    found = extract_with(docs, index, tau, *engine_for(index, search, extension))
     return found.unionByName(brute_force(docs, brief, tau)) if short == "scan" else found
 
 
 class DictionaryExtractor:
     """``DictionaryExtractor(tau).fit(entities).transform(docs)``; ``explain`` tells what would run."""
 
-    def __init__(self, tau: int, policy: str = "even", search: str = "automaton", extension: str = "subtrie", short: str = "reject"):
+    def __init__(self, tau: int, policy: str = "even", search: str = "auto", extension: str = "auto", short: str = "reject"):
         self.tau, self.policy, self.search, self.extension, self.short = tau, policy, search, extension, short
         self.entities: DataFrame | None = None
         self.index: DataFrame | None = None
@@ -93,8 +105,9 @@ class DictionaryExtractor:
             raise ValueError("fit the extractor first")
         index = self.index
         if index is None:
-            index = build_segment_index(self.entities, self.tau, split_plan(docs, self.entities, self.tau, self.policy))
-        return extract_with(docs, index, self.tau, self.search, self.extension)
+            policy = choose(docs, self.entities, self.tau).policy if self.policy == "auto" else self.policy
+            index = build_segment_index(self.entities, self.tau, split_plan(docs, self.entities, self.tau, policy))
+        return extract_with(docs, index, self.tau, *engine_for(index, self.search, self.extension))
 
     def explain(self, docs: DataFrame) -> str:
         plan = choose(docs, self.entities, self.tau, "auto" if self.policy == "auto" else self.policy)

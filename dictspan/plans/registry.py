@@ -13,12 +13,13 @@ from dictspan.operators import partition as P
 from dictspan.operators import relational as R
 from dictspan.operators import segindex as I
 from dictspan.operators import weights as W
-from dictspan.operators.extract import collected, documents_with_hits, extract_with, search, work_counters
+from dictspan.operators.extract import candidates, collected, documents_with_hits, extract_with, search, work_counters
 from dictspan.plans.extractor import extract
+from dictspan.plans.session import scratch
 from dictspan.plans.sqlsurface import surface_queries
 from dictspan.plans.workloads import workload_queries
 from dictspan.sources.fixtures import FIXTURES, VOCABULARY_SQL, Fixture, brute_force_sql, vocabulary
-from dictspan.sources.tables import html_to_text, load_table, page_titles
+from dictspan.sources.tables import html_to_text, load_table, page_titles, read_dictionary, write_matches
 from dictspan.streaming.streams import stream_queries
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -63,6 +64,19 @@ wins AS (SELECT doc_id, pos, k, substring(text, pos, k) AS w FROM places, lens W
 """
 
 
+def segment_filter_sql(x: Fixture, tau: int) -> str:
+    """CTE matches for larger fixtures: spans around any place that equals a piece, each compared with the whole entity."""
+    return f"""{even_sql(x, tau)}, docs AS MATERIALIZED ({x.documents_sql}),
+held AS (SELECT doc_id, text, seg FROM docs JOIN (SELECT DISTINCT seg FROM seg_rows) ON contains(text, seg)),
+plc AS (SELECT doc_id, seg, unnest(list_filter(generate_series(1, length(text) - length(seg) + 1), lambda i: substring(text, i, length(seg)) = seg))::INT AS pos FROM held),
+cand AS (SELECT DISTINCT doc_id, entity_id, pos - seg_start + 1 AS first, n FROM plc JOIN seg_rows USING (seg) JOIN ents USING (entity_id)),
+shifts AS (SELECT a, b FROM (SELECT unnest(generate_series(-{tau}, {tau}))::INT AS a), (SELECT unnest(generate_series(-{tau}, {tau}))::INT AS b)),
+spans AS (SELECT DISTINCT doc_id, entity_id, (first + a)::INT AS start, (n + b)::INT AS length FROM cand, shifts WHERE first + a >= 1 AND n + b >= 1),
+near AS (SELECT doc_id, entity_id, start, length, substring(text, start, length) AS span, entity FROM spans JOIN docs USING (doc_id) JOIN ents USING (entity_id) WHERE start + length - 1 <= length(text)),
+matches AS (SELECT doc_id::BIGINT AS doc_id, entity_id::BIGINT AS entity_id, start, length, span, levenshtein(span, entity)::INT AS dist FROM near WHERE levenshtein(span, entity) <= {tau})
+"""
+
+
 MATCH_COLUMNS = "doc_id, entity_id, start, length, span, dist"
 SUMMARY = "SELECT entity_id, dist, count(*) AS n_matches, count(DISTINCT doc_id) AS n_docs FROM matches GROUP BY entity_id, dist"
 
@@ -77,20 +91,21 @@ def engine(tau: int, search_: str = "automaton", extension: str = "subtrie", **o
 
 def _extraction() -> None:
     e1, p1, p2, u1 = (brute_force_sql(FIXTURES[k], t) for k, t in (("e", 1), ("p", 1), ("p", 2), ("u", 1)))
+    s2, lp2, l4 = (segment_filter_sql(FIXTURES[k], t) for k, t in (("s", 2), ("lp", 2), ("l", 4)))
     for ext in ("plain", "subtrie", "shared"):
         add(f"extract_even_{ext}_e", on("e", engine(1, "automaton", ext)), e1 + f"SELECT {MATCH_COLUMNS} FROM matches")
         add(f"extract_even_{ext}_p", on("p", lambda d, e, ext=ext: summary(engine(2, "automaton", ext)(d, e))), p2 + SUMMARY)
         add(f"extract_even_{ext}_c", on("c", lambda d, e, ext=ext: summary(engine(1, "automaton", ext)(d, e))))
-        add(f"extract_even_{ext}_s", on("s", engine(2, "automaton", ext)))
-        add(f"extract_even_{ext}_lp", on("lp", engine(2, "automaton", ext)))
+        add(f"extract_even_{ext}_s", on("s", engine(2, "automaton", ext)), s2 + f"SELECT {MATCH_COLUMNS} FROM matches")
+        add(f"extract_even_{ext}_lp", on("lp", engine(2, "automaton", ext)), lp2 + f"SELECT {MATCH_COLUMNS} FROM matches")
     add("extract_even_walk_e", on("e", engine(1, "walk", "plain")), e1 + f"SELECT {MATCH_COLUMNS} FROM matches")
     add("extract_even_relational_e", on("e", engine(1, "join", "plain")), e1 + f"SELECT {MATCH_COLUMNS} FROM matches")
     add("extract_even_relational_p", on("p", lambda d, e: summary(engine(1, "join", "plain")(d, e))), p1 + SUMMARY)
     add("extract_unbucketed_e", on("e", engine(1, "join", "plain", bucketed=False)), e1 + f"SELECT {MATCH_COLUMNS} FROM matches")
     add("extract_untightened_e", on("e", engine(1, "join", "plain", tighten=False)), e1 + f"SELECT {MATCH_COLUMNS} FROM matches")
     add("extract_even_shared_u", on("u", engine(1, extension="shared")), u1 + f"SELECT {MATCH_COLUMNS} FROM matches")
-    add("extract_even_shared_l", on("l", engine(4, extension="shared")))
-    add("extract_even_subtrie_l", on("l", engine(4)))
+    add("extract_even_shared_l", on("l", engine(4, extension="shared")), l4 + f"SELECT {MATCH_COLUMNS} FROM matches")
+    add("extract_even_subtrie_l", on("l", engine(4)), l4 + f"SELECT {MATCH_COLUMNS} FROM matches")
     for tau in (2, 3):
         add(f"extract_tau{tau}_e", on("e", lambda d, e, t=tau: summary(engine(t)(d, e))), brute_force_sql(FIXTURES["e"], tau) + SUMMARY)
     add("extract_tau1_p", on("p", lambda d, e: summary(engine(1)(d, e))), p1 + SUMMARY)
@@ -99,7 +114,7 @@ def _extraction() -> None:
     add("extract_sampled_e", on("e", lambda d, e: extract(d, e, 1, "sampled")), e1 + f"SELECT {MATCH_COLUMNS} FROM matches")
     add("extract_document_policy_e", on("e", lambda d, e: extract(d, e, 1, "document")), e1 + f"SELECT {MATCH_COLUMNS} FROM matches")
     for k in ("s", "c", "lp"):
-        add(f"extract_weighted_{k}", on(k, lambda d, e, t=1 if k == "c" else 2: summary(extract(d, e, t, "weighted"))))
+        add(f"extract_weighted_{k}", on(k, lambda d, e, t=1 if k == "c" else 2: summary(extract(d, e, t, "weighted"))), None if k == "c" else (s2 if k == "s" else lp2) + SUMMARY)
 
 
 def _splits() -> None:
@@ -121,7 +136,7 @@ def _splits() -> None:
         sql = even_sql(FIXTURES[k], tau) + windows_sql(FIXTURES[k]) + "SELECT count(*)::BIGINT AS candidates FROM wins JOIN seg_rows ON w = seg"
         add(f"candidates_even_{k}", on(k, lambda d, e, t=tau: M.candidates_from_weights(I.build_segment_index(e, t), W.weights_shared(d, e, t))), sql)
     add("candidates_weighted_e", on("e", lambda d, e: P.split_dp(e, W.weights_shared(d, e, 1), 1).agg(F.sum("seg_weight").cast("long").alias("candidates"))), split_costs_sql(FIXTURES["e"], 1) + "SELECT sum(plan_weight)::BIGINT AS candidates FROM costs")
-    add("candidates_weighted_u", on("u", lambda d, e: P.split_dp(e, W.weights_shared(d, e, 2), 2).agg(F.sum("seg_weight").cast("long").alias("candidates"))))
+    add("candidates_weighted_u", on("u", lambda d, e: P.split_dp(e, W.weights_shared(d, e, 2), 2).agg(F.sum("seg_weight").cast("long").alias("candidates"))), split_costs_sql(FIXTURES["u"], 2) + "SELECT sum(plan_weight)::BIGINT AS candidates FROM costs")
     add("prefilter_e", on("e", lambda d, e: documents_with_hits(d, I.build_segment_index(e, 1), 1).select("doc_id")), even_sql(FIXTURES["e"], 1) + windows_sql(FIXTURES["e"]) + "SELECT DISTINCT doc_id FROM wins WHERE w IN (SELECT seg FROM seg_rows)")
 
 
@@ -148,7 +163,7 @@ def _weights() -> None:
     wanted = ", wanted AS (SELECT DISTINCT substring(entity, a, k) AS gram FROM ents, LATERAL (SELECT unnest(generate_series(1, n))::INT AS a), (SELECT unnest(generate_series(1, 6))::INT AS k) WHERE a + k - 1 <= n)"
     add("weights_capped_e", on("e", lambda d, x: W.weights_capped(d, 6)), counts + " SELECT gram, count(*) AS weight FROM grams GROUP BY gram")
     add("weights_all_suffixes_e", on("e", lambda d, x: W.weights_all_suffixes(d)), grams + " SELECT substring(text, pos, k) AS gram, count(*) AS weight FROM places, LATERAL (SELECT unnest(generate_series(1, length(text) - pos + 1))::INT AS k) GROUP BY 1")
-    for m in ("join", "automaton"):
+    for m in ("join", "walk", "automaton"):
         add(f"weights_shared_{m}_e", on("e", lambda d, x, m=m: W.weights_shared(d, x, 1, m)), counts + wanted + " SELECT gram, count(*) AS weight FROM grams JOIN wanted USING (gram) GROUP BY gram")
     add("deepest_match_e", on("e", lambda d, x: W.deepest_matches(d, x, 1)), counts + wanted + " SELECT doc_id, pos AS start, max(k)::INT AS depth FROM grams JOIN wanted USING (gram) GROUP BY doc_id, pos")
     add("weights_sampled_e", on("e", lambda d, x: W.weights_sampled(d, x, 1, 10)))
@@ -162,6 +177,12 @@ def _weights() -> None:
     add("segment_costs_e", on("e", lambda d, x: M.segment_costs(I.build_segment_index(x, 1), W.weights_shared(d, x, 1))), even_sql(e, 1) + windows_sql(e) + ", w AS (SELECT w AS seg, count(*) AS weight FROM wins GROUP BY 1), p AS (SELECT seg, count(*) AS n_postings FROM seg_rows GROUP BY 1) SELECT seg, n_postings, coalesce(weight, 0)::BIGINT AS weight, (n_postings * coalesce(weight, 0))::BIGINT AS cost FROM p LEFT JOIN w USING (seg)")
 
 
+def hit_candidates(docs: DataFrame, entities: DataFrame) -> DataFrame:
+    """Candidates counted one by one from hits (S5), which the weights must agree with (M1)."""
+    index = I.build_segment_index(entities, 1)
+    return candidates(search(docs, index, 1), index).agg(F.count("*").alias("candidates"))
+
+
 def _baselines() -> None:
     e1, p1 = brute_force_sql(FIXTURES["e"], 1), brute_force_sql(FIXTURES["p"], 1)
     full = f"SELECT {MATCH_COLUMNS} FROM matches"
@@ -176,12 +197,23 @@ def _baselines() -> None:
     for q in (2, 3):
         add(f"gram_q{q}_e", on("e", lambda d, e, q=q: B.gram_extract(d, e, 1, q)), e1 + full)
         add(f"gram_q{q}_p", on("p", lambda d, e, q=q: summary(B.gram_extract(d, e, 1, q))), p1 + SUMMARY)
-    add("gram_q4_u", on("u", lambda d, e: B.gram_extract(d, e, 1, 4)))
+    # more edits: weak entities go to brute force, and more than one piece has a neighbourhood
+    e2, e3, p2 = brute_force_sql(FIXTURES["e"], 2), brute_force_sql(FIXTURES["e"], 3), brute_force_sql(FIXTURES["p"], 2)
+    for tau, sql in ((2, e2), (3, e3)):
+        add(f"gram_q2_e_tau{tau}", on("e", lambda d, e, t=tau: B.gram_extract(d, e, t, 2)), sql + full)
+        add(f"neighborhood_e_tau{tau}", on("e", lambda d, e, t=tau: B.neighborhood_extract(d, e.where(F.length("entity") > t // 2), t, 3)), sql + full)
+        add(f"span_join_e_tau{tau}", on("e", lambda d, e, t=tau: B.span_join(d, e.where(F.length("entity") > t), t)), sql + full + f" WHERE entity_id IN (SELECT entity_id FROM ents WHERE length(entity) > {tau})")
+    add("gram_q3_p_tau2", on("p", lambda d, e: summary(B.gram_extract(d, e, 2, 3))), p2 + SUMMARY)
+    add("neighborhood_p_tau2", on("p", lambda d, e: summary(B.neighborhood_extract(d, e, 2, 6))), p2 + SUMMARY)
+    add("gram_q4_u", on("u", lambda d, e: B.gram_extract(d, e, 1, 4)), brute_force_sql(FIXTURES["u"], 1) + full)
+    add("neighborhood_s_tau2", on("s", lambda d, e: B.neighborhood_extract(d, e, 2, 6)), segment_filter_sql(FIXTURES["s"], 2) + full)
+    add("gram_q3_s_tau2", on("s", lambda d, e: B.gram_extract(d, e, 2, 3)), segment_filter_sql(FIXTURES["s"], 2) + full)
     add("neighborhood_e", on("e", lambda d, e: B.neighborhood_extract(d, e, 1, 3)), e1 + full)
-    add("neighborhood_p", on("p", lambda d, e: summary(B.neighborhood_extract(d, e, 1, 3))), p1 + SUMMARY)
+    add("neighborhood_p", on("p", lambda d, e: summary(B.neighborhood_extract(d, e, 1, 6))), p1 + SUMMARY)
     add("span_join_e", on("e", lambda d, e: B.span_join(d, e, 1)), e1 + full)
     add("span_join_p", on("p", lambda d, e: summary(B.span_join(d, e, 1))), p1 + SUMMARY)
-    add("membership_filter_e", on("e", lambda d, e: B.membership_filter(d, e, 1).select("doc_id")))
+    add("membership_filter_e", on("e", lambda d, e: B.membership_filter(d, e, 1).select("doc_id")), even_sql(FIXTURES["e"], 1) + ", k AS (SELECT min(length(seg)) AS k FROM seg_rows), heads AS (SELECT DISTINCT left(seg, k) AS head FROM seg_rows, k) " + f"SELECT doc_id FROM ({FIXTURES['e'].documents_sql}) WHERE EXISTS (SELECT 1 FROM heads WHERE contains(text, head))")
+    add("hit_candidates_e", on("e", hit_candidates), ORACLES["candidates_even_e"])
     add("top_entities_e", on("e", lambda d, e: B.top_entities(engine(1)(d, e), 3)), e1 + "SELECT entity_id, count(DISTINCT doc_id) AS n_docs, count(*) AS n_matches FROM matches GROUP BY 1 ORDER BY 2 DESC, 1 LIMIT 3")
     # measures
     for k in ("s", "l", "u"):
@@ -189,11 +221,12 @@ def _baselines() -> None:
         side = "SELECT '{}' AS side, count(x) AS n, round(avg(length(x)), 6) AS avg_len, max(length(x))::INT AS max_len, min(length(x))::INT AS min_len FROM (SELECT {} AS x FROM ({}))"
         add(f"table2_stats_{k}", on(k, lambda d, e: M.text_statistics(e, "entity").select(F.lit("dictionary").alias("side"), "*").union(M.text_statistics(d, "text").select(F.lit("documents").alias("side"), "*"))), side.format("dictionary", "entity", f.entities_sql) + " UNION ALL " + side.format("documents", "text", f.documents_sql))
     u = FIXTURES["u"]
-    add("index_rows_even_u", on("u", lambda d, e: M.index_size(I.build_segment_index(e, 4), ["seg"])), even_sql(u, 4) + "SELECT count(*) AS n_rows, sum(length(seg))::BIGINT AS n_chars FROM seg_rows")
-    add("index_rows_sorted_u", on("u", lambda d, e: M.index_size(I.build_segment_index(e, 4), ["left_rev", "right_part"])), even_sql(u, 4) + "SELECT count(*) AS n_rows, sum(length(left_rev) + length(right_part))::BIGINT AS n_chars FROM seg_rows")
-    add("index_rows_gram_u", on("u", lambda d, e: M.index_size(B.gram_index(e, 4), ["gram"])), ents(u) + " SELECT sum(greatest(0, n - 3))::BIGINT AS n_rows, sum(4 * greatest(0, n - 3))::BIGINT AS n_chars FROM ents")
-    add("index_rows_suffix_u", on("u", lambda d, e: M.index_size(W.dictionary_grams(e, 12), ["gram"])), ents(u) + ", g AS (SELECT DISTINCT substring(entity, a, k) AS gram FROM ents, LATERAL (SELECT unnest(generate_series(1, n))::INT AS a), (SELECT unnest(generate_series(1, 12))::INT AS k) WHERE a + k - 1 <= n) SELECT count(*) AS n_rows, sum(length(gram))::BIGINT AS n_chars FROM g")
-    add("index_rows_neighborhood_u", on("u", lambda d, e: M.index_size(B.neighborhood_index(e, 4, 6), ["variant"])))
+    add("index_rows_even_u", on("u", lambda d, e: M.stored_characters(I.build_segment_index(e, 4), ["seg"])), even_sql(u, 4) + "SELECT count(*) AS n_rows, sum(length(seg))::BIGINT AS n_chars FROM seg_rows")
+    add("index_rows_sorted_u", on("u", lambda d, e: M.stored_characters(I.build_segment_index(e, 4), ["left_rev", "right_part"])), even_sql(u, 4) + "SELECT count(*) AS n_rows, sum(length(left_rev) + length(right_part))::BIGINT AS n_chars FROM seg_rows")
+    add("index_rows_gram_u", on("u", lambda d, e: M.stored_characters(B.gram_index(e, 4), ["gram"])), ents(u) + " SELECT sum(greatest(0, n - 3))::BIGINT AS n_rows, sum(4 * greatest(0, n - 3))::BIGINT AS n_chars FROM ents")
+    add("index_rows_suffix_u", on("u", lambda d, e: M.stored_characters(W.dictionary_grams(e, 12), ["gram"])), ents(u) + ", g AS (SELECT DISTINCT substring(entity, a, k) AS gram FROM ents, LATERAL (SELECT unnest(generate_series(1, n))::INT AS a), (SELECT unnest(generate_series(1, 12))::INT AS k) WHERE a + k - 1 <= n) SELECT count(*) AS n_rows, sum(length(gram))::BIGINT AS n_chars FROM g")
+    heads = even_sql(u, 2) + ", heads AS (SELECT entity_id, seg_no, left(seg, 6) AS h FROM seg_rows), variants AS (SELECT entity_id, seg_no, h AS v FROM heads UNION SELECT entity_id, seg_no, left(h, i - 1) || substring(h, i + 1) FROM heads, LATERAL (SELECT unnest(generate_series(1, length(h)))::INT AS i)) "
+    add("index_rows_neighborhood_u", on("u", lambda d, e: M.stored_characters(B.neighborhood_index(e, 4, 6), ["variant"])), heads + "SELECT count(*) AS n_rows, sum(length(v))::BIGINT AS n_chars FROM variants")
     c = FIXTURES["c"]
     add("sharing_ratio_c", on("c", lambda d, e: M.sharing_ratio(I.build_segment_index(e, 2), e)), even_sql(c, 2) + ", nodes AS (SELECT DISTINCT left(seg, d) FROM seg_rows, LATERAL (SELECT unnest(generate_series(1, length(seg)))::INT AS d)) SELECT (SELECT sum(n) FROM ents)::BIGINT AS characters, (SELECT count(*) FROM nodes) AS nodes, round((SELECT sum(n) FROM ents) / (SELECT count(*) FROM nodes), 6) AS ratio")
     add("space_model_c", on("c", lambda d, e: M.space_model(e, I.build_segment_index(e, 2), 2)), even_sql(c, 2) + ", nodes AS (SELECT DISTINCT left(seg, d) FROM seg_rows, LATERAL (SELECT unnest(generate_series(1, length(seg)))::INT AS d)) SELECT count(*) AS n_entities, (count(*) * 3)::BIGINT AS postings, (count(*) * 6)::BIGINT AS sorted_entries, sum(n)::BIGINT AS characters, (SELECT count(*) FROM nodes) AS nodes FROM ents")
@@ -258,6 +291,21 @@ def _relational() -> None:
     add("ops_grouping_languages", lambda s, d: R.grouping_sets(B.exact_extract(FIXTURES["l"].documents(s, d), FIXTURES["l"].entities(s, d)), load_table(s, d, "documents", ["doc_id", "lang", "source"])), ORACLES["exact_extract_l"].replace("SELECT doc_id, entity_id, start, length(entity)::INT AS length, entity AS span, 0 AS dist FROM plc WHERE", ", m AS (SELECT doc_id, entity_id FROM plc WHERE") + ") SELECT lang, source, count(*) AS n, grouping(lang, source)::BIGINT AS level FROM m JOIN documents USING (doc_id) GROUP BY CUBE (lang, source)")
 
 
+def dictionary_files(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A dictionary written as CSV and read back."""
+    path = scratch(spark, "dictionary")
+    FIXTURES["s"].entities(spark, sf_dir).select("entity_id", "entity").write.option("header", True).option("ignoreLeadingWhiteSpace", False).option("ignoreTrailingWhiteSpace", False).csv(path)
+    return read_dictionary(spark, path)
+
+
+def match_files(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Matches written in buckets of entities and read back."""
+    path = scratch(spark, "matches")
+    x = FIXTURES["e"]
+    write_matches(engine(1)(x.documents(spark, sf_dir), x.entities(spark, sf_dir)), path, 4)
+    return spark.read.parquet(path).drop("bucket")
+
+
 def _sources() -> None:
     p = FIXTURES["p"]
     add("product_notes", lambda s, d: p.documents(s, d), p.documents_sql)
@@ -265,6 +313,8 @@ def _sources() -> None:
     add("link_lists", lambda s, d: FIXTURES["u"].documents(s, d), FIXTURES["u"].documents_sql)
     add("html_titles", lambda s, d: page_titles(load_table(s, d, "pages", ["page_id", "html"])), "SELECT page_id, regexp_extract(html, '<title>([^<]*)</title>', 1) AS title FROM pages")
     add("html_text", lambda s, d: html_to_text(load_table(s, d, "pages", ["page_id", "html"])).select("page_id", F.length("text").alias("n")))
+    add("dictionary_files", dictionary_files, FIXTURES["s"].entities_sql)
+    add("match_files", match_files, brute_force_sql(FIXTURES["e"], 1) + f"SELECT {MATCH_COLUMNS} FROM matches")
     add("vocabulary", lambda s, d: vocabulary(s, d).select("entity"), VOCABULARY_SQL)
 
 

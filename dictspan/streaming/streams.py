@@ -15,9 +15,11 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from dictspan.operators.extract import Index, collected, extract_with, kernel_matches
+from dictspan.operators.metrics import candidates_from_weights
+from dictspan.operators.partition import split_dp
 from dictspan.operators.segindex import build_segment_index
 from dictspan.operators.weights import weights_shared
-from dictspan.plans.session import shared_folder
+from dictspan.plans.session import scratch, shared_folder
 from dictspan.sources.fixtures import EVENTS, TYPOS, brute_force_sql
 from dictspan.sources.tables import load_table
 
@@ -98,9 +100,53 @@ def evolving_weights(docs: DataFrame, entities: DataFrame, tau: int) -> DataFram
     return counted.groupBy("gram").agg(F.sum("weight").alias("weight"))
 
 
-def drifted(even: int, best: int, before: float, factor: float = 1.5) -> bool:
-    """Whether the even split has become so much worse than the planned one that a new plan is due."""
-    return even / max(best, 1) > factor * before
+def drifted(current: int, best: int, factor: float = 1.5) -> bool:
+    """Whether the plan in use leaves so many more candidates than the best one that a new plan is due."""
+    return current > factor * max(best, 1)
+
+
+def resplits(docs: DataFrame, entities: DataFrame, tau: int, factor: float = 1.5) -> DataFrame:
+    """(batch, current, best, resplit): candidates of the plan in use and of the best plan after each batch.
+
+    Weights are added up batch by batch in a table; the split starts even and
+    is computed anew only when it has drifted.
+    """
+    spark = docs.sparkSession
+    folder = scratch(spark, "weights")
+    plan_in_use: list[DataFrame | None] = [None]
+    rows: list[tuple] = []
+
+    def step(batch: DataFrame, number: int) -> None:
+        weights_shared(batch, entities, tau, "join").write.mode("overwrite").parquet(f"{folder}/weights/batch={number}")
+        weights = spark.read.parquet(f"{folder}/weights").groupBy("gram").agg(F.sum("weight").alias("weight"))
+        plan = split_dp(entities, weights, tau)
+        cost = lambda p: candidates_from_weights(build_segment_index(entities, tau, p), weights).first()["candidates"]
+        current, best = cost(plan_in_use[0]), cost(plan)
+        due = drifted(current, best, factor)
+        if due:
+            plan.write.mode("overwrite").parquet(f"{folder}/plan-{number}")
+            plan_in_use[0] = spark.read.parquet(f"{folder}/plan-{number}")
+        rows.append((number, current, best, due))
+
+    docs.writeStream.trigger(availableNow=True).option("checkpointLocation", f"{folder}/log").foreachBatch(step).start().awaitTermination()
+    return spark.createDataFrame(rows, "batch long, current long, best long, resplit boolean")
+
+
+def late_rows(events: DataFrame, delay: str, width: str = "1 hour") -> DataFrame:
+    """(n_rows, n_counted, n_late): rows of a stream, those that windows still took, and those behind the watermark."""
+    total = finished(events.select("event_id")).agg(F.count("*").alias("n_rows"))
+    counted = events.withWatermark("ts", delay).groupBy(F.window("ts", width).alias("w")).agg(F.count("*").alias("n")).select(F.col("w.start").alias("start"), "n")
+    taken = finished(counted, "update").groupBy("start").agg(F.max("n").alias("n")).agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n_counted"))
+    return total.join(taken, F.lit(True)).select("n_rows", "n_counted", (F.col("n_rows") - F.col("n_counted")).alias("n_late"))
+
+
+def in_files(spark: SparkSession, sf_dir: str, name: str, columns: list[str], key: str, files: int) -> DataFrame:
+    """A table as a stream of several batches: its rows by remainders of the key, one file each."""
+    path, table = scratch(spark, "files"), load_table(spark, sf_dir, name, columns)
+    table = table.select(*(F.col(c).cast("timestamp") if kind == "timestamp_ntz" else F.col(c) for c, kind in table.dtypes))
+    for k in range(files):
+        table.where(F.pmod(F.col(key), F.lit(files)) == k).coalesce(1).write.mode("append").parquet(path)
+    return spark.readStream.schema(table.schema).option("maxFilesPerTrigger", 1).parquet(path)
 
 
 _EVENT_COLUMNS = ["event_id", "ts", "user_id", "event_type", "props"]
@@ -155,5 +201,7 @@ def stream_queries() -> dict:
         "stream_static_join": (labelled, _MENTIONS + "SELECT event_id, entity_id, quality, toxic FROM men JOIN labels ON event_id = doc_id"),
         "stream_interval_join": (interval, _MENTIONS + "SELECT m.event_id AS mention, entity_id, p.event_id AS purchase FROM men m JOIN events p ON p.user_id = m.user_id AND p.event_type = 'purchase' AND p.ts > m.ts AND p.ts <= m.ts + INTERVAL 2 HOURS"),
         "stream_weights_e": (weights, weights_sql),
+        "stream_resplit_e": (lambda s, d: resplits(in_files(s, d, "events", ["event_id", "event_type", "props"], "event_id", 3).select(F.col("event_id").alias("doc_id"), F.concat("event_type", F.lit(" "), "props").alias("text")), EVENTS.entities(s, d), 1), None),
+        "stream_late_rows": (lambda s, d: late_rows(in_files(s, d, "events", ["event_id", "ts"], "event_id", 3), "1 day"), None),
         "stream_state": (state, _MENTIONS + "SELECT entity_id, epoch_us(min(ts)) AS first_us, epoch_us(max(ts)) AS last_us, count(*) AS n FROM men GROUP BY 1"),
     }

@@ -5,7 +5,7 @@ import __spark_entry__ as entry
 from dictspan.plans import registry
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-SAMPLE = ["split_even_c", "posting_lists_c", "sorted_remainders_c", "candidates_weighted_e", "weights_shared_automaton_e", "split_cost_pruned_e2", "extract_even_shared_e", "ops_local_best", "ops_asof", "ops_redact", "stream_extract_e", "stream_sliding", "stream_state", "sql_lateral_extract_e", "sql_band_distances", "span_counts_e"]
+SAMPLE = ["split_even_c", "posting_lists_c", "sorted_remainders_c", "candidates_weighted_e", "weights_shared_automaton_e", "split_cost_pruned_e2", "weights_shared_walk_e", "hit_candidates_e", "gram_q2_e_tau2", "neighborhood_e_tau2", "neighborhood_s_tau2", "gram_q3_s_tau2", "extract_even_shared_lp", "dictionary_files", "match_files", "search_join_s", "extract_even_shared_e", "ops_local_best", "ops_asof", "ops_redact", "stream_extract_e", "stream_sliding", "stream_state", "sql_lateral_extract_e", "sql_band_distances", "span_counts_e"]
 
 
 @pytest.fixture(scope="module")

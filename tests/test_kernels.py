@@ -89,3 +89,22 @@ def test_unbucketed_combination_is_the_same():
     left, right = rng.integers(0, 6, (50, 5)), rng.integers(0, 6, (50, 5))
     a, b = ([x.tolist() for x in K.combined(left, right, 2, k)] for k in (True, False))
     assert sorted(zip(*a)) == sorted(zip(*b))
+
+
+def test_suffix_pointers_find_the_deepest_nodes():
+    rng = np.random.default_rng(9)
+    for longest in (3, 5):
+        words = {"".join(rng.choice(list("abc"), rng.integers(2, 9))) for _ in range(12)}
+        tails = sorted({w[i : i + longest] for w in words for i in range(len(w))})
+        trie = K.SegmentAutomaton.build(tails)
+        held = {t[:k] for t in tails for k in range(1, len(t) + 1)}
+        text = "".join(rng.choice(list("abcd"), 700))
+        node, steps = trie.deepest(K.codes(text), width=64)
+        want = [max((k for k in range(1, longest + 1) if text[i : i + k] in held and i + k <= len(text)), default=0) for i in range(len(text))]
+        assert trie.depth[node].tolist() == want
+        restart = sum(d + 1 for d in want)
+        assert len(text) <= steps < restart
+        total = trie.with_prefixes(np.bincount(node, minlength=len(trie.parent)))
+        starts = np.zeros(len(trie.parent), np.int64)
+        trie.walk(K.codes(text), lambda start, at: np.add.at(starts, at, 1))
+        assert total[1:].tolist() == starts[1:].tolist()
