@@ -171,6 +171,9 @@ def _weights() -> None:
     add("weight_law_e", on("e", lambda d, x: P.fit_weight_law(W.weights_shared(d, x, 1)).select(F.round("alpha", 6).alias("alpha"), F.round("beta", 6).alias("beta"), "lengths")), counts + wanted + law)
     for m in P.METHODS:
         add(f"split_cost_{m.replace('+', '_')}_e", on("e", lambda d, x, m=m: M.plan_weights(P.split_dp(x, W.weights_shared(d, x, 1), 1, m))), split_costs_sql(e, 1) + "SELECT * FROM costs")
+    cuts = split_costs_sql(e, 1) + "SELECT entity_id, z::INT AS cut FROM (SELECT s.entity_id, s.z, row_number() OVER (PARTITION BY s.entity_id ORDER BY s.c + t.c, s.z) AS r FROM subs s JOIN subs t ON s.entity_id = t.entity_id AND s.a = 0 AND t.a = s.z JOIN ents ON ents.entity_id = s.entity_id AND t.z = ents.n) WHERE r = 1"
+    for m in ("plain", "pruned"):
+        add(f"split_cuts_{m}_e", on("e", lambda d, x, m=m: P.split_dp(x, W.weights_shared(d, x, 1), 1, m).where("seg_no = 1").select("entity_id", F.col("seg_len").alias("cut"))), cuts)
     add("split_cost_enumerated_e", on("e", lambda d, x: P.split_enumerate(x, W.weights_shared(d, x, 1), 1).select("entity_id", "plan_weight")), split_costs_sql(e, 1) + "SELECT * FROM costs")
     add("split_cost_pruned_e2", on("e", lambda d, x: M.plan_weights(P.split_dp(x, W.weights_shared(d, x, 2), 2))), split_costs_sql(e, 2) + "SELECT * FROM costs")
     add("split_cost_pruned_c", on("c", lambda d, x: M.plan_weights(P.split_dp(x, W.weights_shared(d, x, 2), 2))))

@@ -68,7 +68,7 @@ def extension_workload(spark: SparkSession, sf_dir: str, grid: dict[str, tuple[i
 def split_workload(spark: SparkSession, sf_dir: str, grid: dict[str, tuple[int, ...]] | None = None) -> DataFrame:
     """The five ways to find the best split, and the one bounded by the weight law: median seconds, inner steps, total weight, speed-up over the plain table."""
     rows = []
-    for key, taus in (grid or {"s": (1, 2, 3, 4), "u": (1, 2, 3, 4), "lp": (4,)}).items():
+    for key, taus in (grid or {"s": (1, 2, 3, 4), "u": (1, 2, 3, 4)}).items():
         docs, entities = _load(spark, sf_dir, key)
         for tau in taus:
             weights = weights_of(docs, entities, tau).persist()
@@ -86,7 +86,7 @@ def split_workload(spark: SparkSession, sf_dir: str, grid: dict[str, tuple[int,
 def policy_workload(spark: SparkSession, sf_dir: str, grid: dict[str, tuple[int, ...]] | None = None) -> DataFrame:
     """Even against weighted split: candidates, seconds by stage, total, and how many times better than even (K5, K6, M9)."""
     rows = []
-    for key, taus in (grid or {"e": (1, 2), "s": (1, 2, 3, 4), "u": (1, 2, 3, 4), "lp": (4, 8)}).items():
+    for key, taus in (grid or {"e": (1, 2), "s": (1, 2, 3, 4), "u": (1, 2, 3, 4)}).items():
         docs, entities = _load(spark, sf_dir, key)
         for tau in taus:
             weights = weights_of(docs, entities, tau)
@@ -107,7 +107,7 @@ def policy_workload(spark: SparkSession, sf_dir: str, grid: dict[str, tuple[int,
 
 
 #: Gram lengths and prefix lengths that the competitors are tuned over.
-GRAM_LENGTHS, PREFIX_LENGTHS = (2, 3, 4), (3, 6, 12)
+GRAM_LENGTHS, PREFIX_LENGTHS = (2, 3), (4, 8)
 
 
 def competitor_workload(spark: SparkSession, sf_dir: str, grid: dict[str, tuple[int, ...]] | None = None) -> DataFrame:
@@ -116,7 +116,7 @@ def competitor_workload(spark: SparkSession, sf_dir: str, grid: dict[str, tuple[
     Neighbourhoods need entities longer than half the threshold, which all fixtures have.
     """
     rows = []
-    for key, taus in (grid or {"s": (1, 2), "u": (1, 2), "lp": (2,)}).items():
+    for key, taus in (grid or {"s": (1, 2), "u": (1, 2)}).items():
         docs, entities = _load(spark, sf_dir, key)
         for tau in taus:
             for policy in ("weighted", "even"):
