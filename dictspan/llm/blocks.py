@@ -9,7 +9,6 @@ exchange of the documents again.
 
 from __future__ import annotations
 
-import ctypes
 from collections.abc import Iterator
 
 import numpy as np
@@ -17,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from dictspan.llm.common import slabs, text_bytes, utf8, words_of
+from dictspan.llm.common import slabs, text_bytes, tidy, utf8, words_of
 
 BLOCK_BYTES = 12 << 20
 #: Entries that a shard should hold; a shard's arrays must fit in a worker.
@@ -25,17 +24,6 @@ SHARD_ENTRIES = 3 << 20
 LARGEST = np.int64(2**63 - 1)
 
 
-def tidy() -> None:
-    """Give freed arrays back to the system, so that reused workers stay at the size of one block."""
-    try:
-        libc = ctypes.CDLL("libc.so.6")
-        libc.mallopt(-3, 1 << 20)  # larger arrays are mapped, and unmapped when freed
-        libc.malloc_trim(0)
-    except (OSError, AttributeError):  # another C library
-        pass
-    pa.default_memory_pool().release_unused()
-
-
 def tidied(run, *args):
     """``run(*args)`` between two calls of `tidy`."""
     tidy()

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import pickle
 import tempfile
 from collections.abc import Iterator
@@ -45,6 +46,27 @@ def crc_mod(column: str, n: int):
     return F.crc32(F.coalesce(F.col(column).cast("string"), F.lit("")).cast("binary")) % n
 
 
+def tidy() -> None:
+    """Give freed arrays back to the system, so that reused workers stay at the size of one block."""
+    try:
+        libc = ctypes.CDLL("libc.so.6")
+        libc.mallopt(-3, 1 << 20)  # larger arrays are mapped, and unmapped when freed
+        libc.malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
+    pa.default_memory_pool().release_unused()
+
+
+def trimmed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The same batches; freed memory goes back to the system before, after every few, and at the end."""
+    tidy()
+    for k, b in enumerate(batches):
+        yield b
+        if k % 8 == 7:
+            tidy()
+    tidy()
+
+
 def on_executor(spark: SparkSession, f):
     """Result of ``f()``, run in a task: training keeps the driver free, uses one core and is run again if its executor is lost.
 
@@ -54,7 +76,10 @@ def on_executor(spark: SparkSession, f):
     def run(batches):
         for _ in batches:
             pass
-        yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(f())], pa.binary())], ["result"])
+        tidy()
+        result = pickle.dumps(f())
+        tidy()
+        yield pa.RecordBatch.from_arrays([pa.array([result], pa.binary())], ["result"])
 
     return pickle.loads(spark.range(0, 1, 1, 1).mapInArrow(run, "result binary").first()[0])
 

@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dictspan.llm.common import table
+from dictspan.llm.common import table, trimmed
 
 Q = 12
 WINDOW, STRIDE = 96, 48
@@ -347,7 +347,7 @@ def without_leaks(docs: DataFrame, benchmark: DataFrame, text_col: str = "text",
         return run
 
     for index in chunks(benchmark, item_col, item_text, rate):
-        docs = docs.mapInArrow(scan(index, names.index(text_col)), schema)
+        docs = docs.mapInArrow(lambda batches, run=scan(index, names.index(text_col)): trimmed(run(batches)), schema)
     return docs
 
 

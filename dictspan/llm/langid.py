@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dictspan.llm.common import crc_mod, hashed_sample, on_executor, slabs, table, utf8
+from dictspan.llm.common import crc_mod, hashed_sample, on_executor, slabs, table, trimmed, utf8
 
 WINDOW = 64
 #: Hidden units of each direction.
@@ -35,7 +35,7 @@ HIDDEN = 8
 SAMPLE = 4096
 STEPS, BATCH, RATE = 220, 192, 0.02
 #: Windows labelled at once; the arrays of a step stay in cache.
-COLUMNS = 4096
+COLUMNS = 2048
 UNKNOWN = "und"
 
 
@@ -228,7 +228,7 @@ def identify(docs: DataFrame, learn_from: DataFrame, id_col: str = "doc_id", tex
     types = [kinds[id_col], "string", "double", "double", *(kinds[c] for c in keep)]
     letter = F.coalesce(F.col(text_col).rlike("\\p{L}"), F.lit(False))
     rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), letter.alias("letters"), *(F.col(c).alias(f"kept_{c}") for c in keep))
-    return rows.mapInArrow(run, ", ".join(f"`{n}` {t}" for n, t in zip(names_out, types)))
+    return rows.mapInArrow(lambda batches: trimmed(run(batches)), ", ".join(f"`{n}` {t}" for n, t in zip(names_out, types)))
 
 
 def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dictspan.llm.common import hashed_sample, on_executor, table
+from dictspan.llm.common import hashed_sample, on_executor, table, trimmed
 
 KINDS = ("email", "ip", "card", "phone")
 #: Characters of a window, and from one window to the next; the rest is margin on both sides.
@@ -46,7 +46,7 @@ STEPS, PATH_STEPS, BATCH, RATE = 800, 120, 80, 0.02
 #: Held-out precision that sets the margin of added spans.
 PRECISION = 0.98
 #: Windows read at once, and characters of the texts that are joined.
-COLUMNS, JOINED = 2048, 1 << 20
+COLUMNS, JOINED = 1024, 1 << 19
 
 _DOMAIN = re.compile(r"[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
 _LOCAL = re.compile(r"[A-Za-z0-9._%+-]")
@@ -620,8 +620,8 @@ def find_pii(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", mo
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
-            for lo in range(0, whole.num_rows, 2000):
-                b = whole.slice(lo, 2000)
+            for lo in range(0, whole.num_rows, 1000):
+                b = whole.slice(lo, 1000)
                 texts = [t or "" for t in b.column(1).to_pylist()]
                 bases = [base_spans(t) for t in texts]
                 added = finder.added(texts, bases)
@@ -631,7 +631,7 @@ def find_pii(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", mo
                     cols.append(pa.array([redacted(t, x + y) if v.is_valid else None for t, x, y, v in zip(texts, bases, added, b.column(1))], pa.string()))
                 yield pa.RecordBatch.from_arrays([*cols, *(b.column(2 + i) for i in range(len(keep)))], names)
 
-    return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), *(F.col(c).alias(f"kept_{c}") for c in keep)).mapInArrow(run, ", ".join(f"`{n}` {t}" for n, t in zip(names, types)))
+    return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), *(F.col(c).alias(f"kept_{c}") for c in keep)).mapInArrow(lambda batches: trimmed(run(batches)), ", ".join(f"`{n}` {t}" for n, t in zip(names, types)))
 
 
 def op5_pii(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dictspan.llm.common import components, cut, table
+from dictspan.llm.common import components, cut, table, trimmed
 
 #: Perfect matchings of four things; two pairs of the same class make a set.
 _PAIRS = (((0, 1), (2, 3)), ((0, 2), (1, 3)), ((0, 3), (1, 2)))
@@ -71,7 +71,7 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
             fps = pa.array((fingerprint(t.as_py(), width) for t in texts), pa.int64())
             yield pa.RecordBatch.from_arrays([b.column(0), fps, b.column(2)], ["id", "fp", "key"])
 
-    return docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"), text_key(text_col).alias("key")).mapInArrow(run, "id long, fp long, key long")
+    return docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"), text_key(text_col).alias("key")).mapInArrow(lambda batches: trimmed(run(batches)), "id long, fp long, key long")
 
 
 def text_key(text_col: str = "text"):

@@ -137,12 +137,24 @@ def test_pipeline_stages(spark, odd, nothing, tmp_path):
     import corpus_pipeline as C
 
     spark.createDataFrame([(1, "jumps over the lazy dog and runs away from the quick brown fox again")], "item_id long, text string").write.parquet(str(tmp_path / "benchmark.parquet"))
-    for start in (odd, nothing):
-        docs, columns = start, sorted(start.columns)
+    for start in (nothing, odd):
+        docs, columns, kept = start, sorted(start.columns), [[(r.doc_id, r.text) for r in start.collect()]]
         for k, (_, stage) in enumerate(C.STAGES):
             path = str(tmp_path / f"{k}-{start is odd}")
             stage(spark, docs, str(tmp_path)).write.parquet(path)
             docs = spark.read.parquet(path)
             if k < len(C.STAGES) - 1:
                 assert sorted(docs.columns) == columns
-    assert docs.count() == 0
+                kept.append([(r.doc_id, r.text) for r in docs.collect()])
+        assert docs.count() == len(kept[-1])
+    rows, lettered, single, clean, redacted = kept
+    # no letters, no language; every row that stays is one of the rows
+    assert all(t and any(c.isalpha() for c in t) for _, t in lettered) and set(lettered) <= set(rows)
+    # one of each group of copies, the smallest id; different texts of one id, or of none, all stay
+    least = {}
+    for d, t in lettered:
+        least[t] = d if t not in least or (d is not None and (least[t] is None or d < least[t])) else least[t]
+    assert sorted(single, key=str) == sorted(((d, t) for t, d in least.items()), key=str)
+    assert sorted(clean, key=str) == sorted(single, key=str)
+    assert sorted(map(str, (d for d, _ in redacted))) == sorted(map(str, (d for d, _ in clean)))
+    assert not any("bob@example.com" in t for _, t in redacted)
