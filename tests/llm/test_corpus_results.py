@@ -496,5 +496,5 @@ def test_foreign_texts_are_told_from_the_learned_languages(spark):
     strange = ["Это совершенно обычный русский текст о погоде и о природе " * 3, "Αυτό είναι ένα απλό ελληνικό κείμενο για τον καιρό " * 3, "这是一段关于天气和自然的普通中文文本" * 6, "qxz vkj wqp zzxv kjq xwvz pqkj vxzq wkjq zxcv qpwk " * 4, "def f(x): return {x[0]: 3*y for y in z} # == != 0x3f &amp; " * 4]
     rows = spark.createDataFrame([(10**6 + i, t, None, "s", len(t)) for i, t in enumerate(strange)], docs.schema)
     found = langid.identify(docs.union(rows), docs).select("id", "foreign").collect()
-    assert all(r.foreign > 0.5 for r in found if r.id >= 10**6)
-    assert all(r.foreign < 0.5 for r in found if r.id < 10**6)
+    assert all(r.foreign > 0.75 for r in found if r.id >= 10**6)
+    assert all(r.foreign < 0.75 for r in found if r.id < 10**6)
