@@ -24,7 +24,7 @@ from dictspan.llm.pii import find_pii
 from dictspan.llm.simhash import one_of_each
 
 #: Share of a text that may be in none of the learned languages.
-FOREIGN = 0.5
+FOREIGN = 0.75
 
 
 def language_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
