@@ -108,3 +108,10 @@ def test_suffix_pointers_find_the_deepest_nodes():
         starts = np.zeros(len(trie.parent), np.int64)
         trie.walk(K.codes(text), lambda start, at: np.add.at(starts, at, 1))
         assert total[1:].tolist() == starts[1:].tolist()
+
+
+def test_extension_without_hits_is_empty():
+    rest, none = K.Remainders(np.array([0]), ["ab"], 1), np.zeros(0, np.int64)
+    for run in (K.subtrie_bands, K.shared_bands):
+        hit, post, band, work = run(rest, none, K.codes("ab"), none, 1, none, 2)
+        assert len(hit) == len(post) == 0 and band.shape == (0, 5) and work == {"arrays": 0, "pruned": 0}
