@@ -175,3 +175,13 @@ def test_recall_of_exact_lookup_is_lower(spark, example):
     docs, entities = example
     r = M.recall_precision(B.exact_extract(docs, entities), extract(docs, entities, 2)).first()
     assert r.precision == 1.0 and r.recall < 0.1
+
+
+def test_rows_made_from_documents_are_never_broadcast(spark, tmp_path):
+    d, e = frames(spark, [(i, TEXT) for i in range(3)], list(enumerate(NAMES, 1)))
+    d.write.parquet(str(tmp_path / "docs"))
+    d = spark.read.parquet(str(tmp_path / "docs"))  # a few kB, which Spark takes for the size of all rows made from it
+    for name in ("brute force", "plain, relational", "probe substrings", "grams, q=2", "neighborhoods", "span join"):
+        plan = B.methods()[name](d, e, 2)._jdf.queryExecution().executedPlan().toString()
+        assert "BuildLeft" not in plan, name
+    assert "BuildLeft" not in W.weights_shared(d, e, 1, "join")._jdf.queryExecution().executedPlan().toString()
