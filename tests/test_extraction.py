@@ -185,3 +185,19 @@ def test_rows_made_from_documents_are_never_broadcast(spark, tmp_path):
         plan = B.methods()[name](d, e, 2)._jdf.queryExecution().executedPlan().toString()
         assert "BuildLeft" not in plan, name
     assert "BuildLeft" not in W.weights_shared(d, e, 1, "join")._jdf.queryExecution().executedPlan().toString()
+
+
+@pytest.mark.parametrize("piece", [5, 16, 64])
+def test_documents_are_reconciled_where_they_are(spark, monkeypatch, piece):
+    from dictspan.operators import extract as X
+
+    rng = random.Random(9)
+    docs = [(i, "".join(rng.choice("ab") for _ in range(n))) for i, n in enumerate((90, 3, 200, 0, 16))]
+    entities = [(1, "abbaab"), (2, "bbbbab"), (3, "aaaa")]
+    d, e = frames(spark, docs, entities)
+    index = I.build_segment_index(e, 2)
+    real = X.pieces_of
+    monkeypatch.setattr(X, "pieces_of", lambda t, h, limit=piece: real(t, h, limit))
+    found = extract_with(d, index, 2)
+    assert rows(found) == matches(docs, entities, 2)
+    assert "hashpartitioning" not in found._jdf.queryExecution().executedPlan().toString()
