@@ -201,3 +201,9 @@ def test_documents_are_reconciled_where_they_are(spark, monkeypatch, piece):
     found = extract_with(d, index, 2)
     assert rows(found) == matches(docs, entities, 2)
     assert "hashpartitioning" not in found._jdf.queryExecution().executedPlan().toString()
+
+
+def test_weights_come_from_the_join_where_the_trie_is_too_large(example, monkeypatch):
+    docs, entities = example
+    monkeypatch.setattr(W, "TRIE_BUDGET", 1)
+    assert rows(extract(docs, entities, 1, "weighted")) == matches([(1, TEXT)], list(enumerate(NAMES, 1)), 1)
