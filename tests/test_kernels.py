@@ -1,5 +1,6 @@
 import itertools
 import random
+import tracemalloc
 
 import numpy as np
 import pytest
@@ -115,3 +116,21 @@ def test_extension_without_hits_is_empty():
     for run in (K.subtrie_bands, K.shared_bands):
         hit, post, band, work = run(rest, none, K.codes("ab"), none, 1, none, 2)
         assert len(hit) == len(post) == 0 and band.shape == (0, 5) and work == {"arrays": 0, "pruned": 0}
+
+
+def test_a_piece_of_all_entities_expands_only_live_pairs():
+    n, hits = 2000, 400
+    rest = K.Remainders(np.zeros(n, np.int64), [""] * n, 1)
+    at, wanted = np.zeros(hits, np.int64), np.arange(hits) * n + 7
+    for run in (K.subtrie_bands, K.shared_bands):
+        tracemalloc.start()
+        hit, post, band, _ = run(rest, at, K.codes("ab"), at, 1, at + 2, 1, wanted)
+        peak = tracemalloc.get_traced_memory()[1]
+        tracemalloc.stop()
+        assert hit.tolist() == list(range(hits)) and set(post.tolist()) == {7} and band.min() == 0
+        assert peak < 14 << 20  # all pairs and their bands would take 17 MB
+
+
+def test_groups_are_bounded():
+    parts = K.bounded(np.array([5, 5, 90, 1, 1, 1]), 10)
+    assert np.concatenate(parts).tolist() == list(range(6)) and max(map(len, parts)) < 5
