@@ -207,3 +207,25 @@ def test_weights_come_from_the_join_where_the_trie_is_too_large(example, monkeyp
     docs, entities = example
     monkeypatch.setattr(W, "TRIE_BUDGET", 1)
     assert rows(extract(docs, entities, 1, "weighted")) == matches([(1, TEXT)], list(enumerate(NAMES, 1)), 1)
+
+
+@pytest.mark.parametrize("known", [4, 1 << 18])
+def test_competitors_shuffle_nothing_where_the_dictionary_travels(spark, monkeypatch, known):
+    from dictspan.operators import spans as S
+
+    rng = random.Random(11)
+    docs = [(i % 5, "".join(rng.choice("abé") for _ in range(n))) for i, n in enumerate((70, 3, 150, 0, 16, 40))] + [(None, "abbaab"), (7, None)]
+    entities = [(1, "abbaab"), (2, "bbéab"), (3, "aaaa"), (4, "éaéaéaé")]
+    d, e = frames(spark, docs, entities)
+    monkeypatch.setattr(S, "KNOWN", known)
+    want = matches([x for x in docs if x[0] is not None], entities, 2)
+    for name in ("brute force", "neighborhoods", "span join"):
+        found = B.methods()[name](d, e, 2)
+        assert rows(found.where("doc_id is not null")) == want, name
+        assert "hashpartitioning" not in found._jdf.queryExecution().executedPlan().toString(), name
+    monkeypatch.setattr(S, "ENTITIES", 0)
+    d, e = frames(spark, [(i, t) for i, (_, t) in enumerate(docs)], entities[:3])
+    for name in ("brute force", "neighborhoods", "span join"):
+        found = B.methods()[name](d, e, 2)
+        assert rows(found) == matches([(i, t) for i, (_, t) in enumerate(docs)], entities[:3], 2), name
+        assert "MapInArrow" not in found._jdf.queryExecution().executedPlan().toString(), name
