@@ -158,3 +158,20 @@ def test_pipeline_stages(spark, odd, nothing, tmp_path):
     assert sorted(clean, key=str) == sorted(single, key=str)
     assert sorted(map(str, (d for d, _ in redacted))) == sorted(map(str, (d for d, _ in clean)))
     assert not any("bob@example.com" in t for _, t in redacted)
+
+
+def test_pii_states_are_those_of_the_training():
+    import numpy as np
+
+    from dictspan.llm import pii
+
+    rng = np.random.default_rng(4)
+    p = pii.initial(pii.HIDDEN, 4)
+    codes = rng.integers(0, pii.CLASSES, (40, 30)).astype(np.intp)
+    for d in "fb":
+        assert np.allclose(pii._states(p, d, codes, None), pii._direction(p, d, codes, []), atol=1e-5)
+        live = np.arange(40)[:, None] < rng.integers(1, 41, 30)
+        masked = pii._states(p, d, codes, live.astype(np.float32))
+        for i in (0, 7, 29):
+            n = int(live[:, i].sum())
+            assert np.allclose(masked[:n, :, i], pii._direction(p, d, codes[:n, i : i + 1], [])[:, :, 0], atol=1e-5) and not masked[n:, :, i].any()
