@@ -171,6 +171,30 @@ def test_search_methods_agree(spark, example):
     assert hits[0] == hits[1] == hits[2] and len(hits[0]) > 0
 
 
+@pytest.mark.parametrize("rows_that_travel", [0, 200_000])
+def test_search_by_join_keeps_hits_in_their_task(spark, monkeypatch, rows_that_travel):
+    from dictspan.sources import tables
+
+    docs = [(1, "abcabcabdabcabe"), (2, "xabcabcz" * 80), (3, ""), (4, None), (5, "abcab")]
+    entities = [(k, w) for k, w in enumerate(("abcabcabd", "abcabdabcabe", "abcabcxxabcabz", "bcabzzabcabc", "abcabcabcabcab"))]
+    d, e = frames(spark, docs, entities)
+    index = I.build_segment_index(e, 1)
+    segs = {r.seg for r in index.collect()}
+    assert len({s[:4] for s in segs}) < len(segs)  # heads are shared
+    monkeypatch.setattr(tables, "TRAVEL_ROWS", rows_that_travel)
+    found = search(d, index, 1, "join")
+    want = sorted((i, p + 1, len(s), s) for i, t in docs for s in segs for p in range(len(t or "")) if t.startswith(s, p))
+    assert sorted(tuple(r) for r in found.collect()) == want
+    assert ("hashpartitioning(doc_id" in found._jdf.queryExecution().executedPlan().toString()) == (rows_that_travel == 0)
+
+
+def test_search_by_join_takes_each_row_for_itself(spark):
+    d, e = frames(spark, [(1, "a stonebridge"), (1, "a stonebridge"), (1, "stonebridge")], [(1, "stonebridge")])
+    index = I.build_segment_index(e, 1)
+    hits = [sorted(tuple(r) for r in search(d, index, 1, m).collect()) for m in ("automaton", "join")]
+    assert hits[0] == hits[1] and len(hits[0]) == 6
+
+
 def test_recall_of_exact_lookup_is_lower(spark, example):
     docs, entities = example
     r = M.recall_precision(B.exact_extract(docs, entities), extract(docs, entities, 2)).first()
