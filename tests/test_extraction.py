@@ -253,3 +253,22 @@ def test_competitors_shuffle_nothing_where_the_dictionary_travels(spark, monkeyp
         found = B.methods()[name](d, e, 2)
         assert rows(found) == matches([(i, t) for i, (_, t) in enumerate(docs)], entities[:3], 2), name
         assert "MapInArrow" not in found._jdf.queryExecution().executedPlan().toString(), name
+
+
+@pytest.mark.parametrize("at_once", [1, 7, 1 << 17])
+def test_votes_by_grams_are_counted_in_the_task(spark, monkeypatch, at_once):
+    from dictspan.operators import spans as S
+
+    rng = random.Random(12)
+    docs = [(i, "".join(rng.choice("abé") for _ in range(n))) for i, n in enumerate((70, 3, 150, 0, 16))] + [(9, "xabbaéabx"), (9, "abbaéaab"), (10, None)]
+    entities = [(1, "abbaéab"), (2, "bbéab"), (3, "aa"), (4, "éaéaéaéab"), (5, "abbaéab")]
+    d, e = frames(spark, docs, entities)
+    monkeypatch.setattr(S, "CANDIDATES", at_once)
+    for q in (2, 3) if at_once == 7 else (2,):
+        found = B.gram_extract(d, e, 2, q)
+        assert rows(found) == sorted(r for x in docs for r in matches([x], entities, 2))
+        assert "hashpartitioning" not in found._jdf.queryExecution().executedPlan().toString()
+    if at_once == 7:
+        monkeypatch.setattr(S, "ENTITIES", 0)
+        docs = docs[:5]
+        assert rows(B.gram_extract(d.where("doc_id < 5"), e, 2, 2)) == matches(docs, entities, 2)
