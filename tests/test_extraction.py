@@ -272,3 +272,19 @@ def test_votes_by_grams_are_counted_in_the_task(spark, monkeypatch, at_once):
         monkeypatch.setattr(S, "ENTITIES", 0)
         docs = docs[:5]
         assert rows(B.gram_extract(d.where("doc_id < 5"), e, 2, 2)) == matches(docs, entities, 2)
+
+
+def test_weights_of_a_stream_are_counted_in_the_task(spark, example, tmp_path, monkeypatch):
+    from dictspan.streaming.streams import evolving_weights
+
+    docs, entities = example
+    docs.union(docs).write.parquet(str(tmp_path / "docs"))
+    want = sorted((r.gram, 2 * r.weight) for r in W.weights_shared(docs, entities, 2, "join").collect())
+    met = []
+    real = W.meet
+    monkeypatch.setattr(W, "meet", lambda *a: met.append(1) or real(*a))
+    for budget in (W.TRIE_BUDGET, 1):
+        monkeypatch.setattr(W, "TRIE_BUDGET", budget)
+        got = evolving_weights(spark.readStream.schema(docs.schema).parquet(str(tmp_path / "docs")), entities, 2)
+        assert sorted(tuple(r) for r in got.select("gram", "weight").collect()) == want
+        assert bool(met) == (budget == 1)  # rows of substrings are made only where the trie is too large
