@@ -288,3 +288,21 @@ def test_weights_of_a_stream_are_counted_in_the_task(spark, example, tmp_path, m
         got = evolving_weights(spark.readStream.schema(docs.schema).parquet(str(tmp_path / "docs")), entities, 2)
         assert sorted(tuple(r) for r in got.select("gram", "weight").collect()) == want
         assert bool(met) == (budget == 1)  # rows of substrings are made only where the trie is too large
+
+
+def test_shared_prefixes_are_counted_once_where_the_index_seems_too_large(spark, monkeypatch):
+    from dictspan.operators import extract as X
+
+    docs = [(i, f"order {i} by Customer#{i:06d} x") for i in range(3)]
+    d, e = frames(spark, docs, [(i, f"Customer#{i:06d}") for i in range(500)])
+    index = I.build_segment_index(e, 1)
+    segs = index.select("seg").distinct()
+    by_characters, by_nodes = (X.table_bytes(segs, "seg", shared=x) for x in (False, True))
+    assert by_nodes >= X.collected(index, 1).automaton.nbytes > by_nodes // 2
+    want = [r.asDict() for r in (work_counters(d, X.collected(index, 1), extension=x).first() for x in ("subtrie", "shared"))]
+    monkeypatch.setattr(X, "INDEX_BYTES", by_nodes + 16 * 500 * 15 + 1000)
+    assert X.INDEX_BYTES < by_characters + 16 * 500 * 15
+    assert [work_counters(d, X.collected(index, 1), extension=x).first().asDict() for x in ("subtrie", "shared")] == want
+    monkeypatch.setattr(X, "INDEX_BYTES", by_nodes)
+    with pytest.raises(MemoryError):
+        X.collected(index, 1)

@@ -1,5 +1,6 @@
 import itertools
 import random
+import time
 import tracemalloc
 
 import numpy as np
@@ -134,3 +135,27 @@ def test_a_piece_of_all_entities_expands_only_live_pairs():
 def test_groups_are_bounded():
     parts = K.bounded(np.array([5, 5, 90, 1, 1, 1]), 10)
     assert np.concatenate(parts).tolist() == list(range(6)) and max(map(len, parts)) < 5
+
+
+def test_long_lists_are_passed_over_where_a_prefix_is_pruned():
+    n, hits = 300_000, 50
+    rest = K.Remainders(np.zeros(n, np.int64), [f"{i:09d}" for i in range(n)], 1)
+    text, at, none = K.codes("000123456 "), np.zeros(hits, np.int64), np.zeros(hits, np.int64)
+    found = []
+    for run in (K.subtrie_bands, K.shared_bands):
+        began = time.process_time()
+        hit, post, band, work = run(rest, none, text, at, 1, at + len(text), 1)
+        assert time.process_time() - began < 5  # one step for each remainder took 15 s
+        found.append((sorted(zip(hit.tolist(), post.tolist(), map(tuple, band.tolist()))), work))
+    assert found[0] == found[1] and (0, 123456) in {f[:2] for f in found[0][0]}
+
+
+def test_bands_of_wide_bounds_and_high_codes():
+    rng = random.Random(6)
+    for tau, letters in ((101, "ab"), (2, "aþÿĀ"), (2, "aþ\U0001f600")):
+        strings, text = [word(rng, letters, 0, 6) for _ in range(8)], K.codes(word(rng, "aþÿĀ￾\U0001f600b", 20, 20))
+        mat, size = K.padded(strings, 1)
+        rest, none, at = K.Remainders(np.zeros(8, np.int64), (K.narrow(mat), size), 1), np.zeros(3, np.int64), np.array([0, 4, 9])
+        sub, lists = (sorted(zip(r[0].tolist(), r[1].tolist(), map(tuple, r[2].tolist()))) for r in (f(rest, none, text, at, 1, 20 - at, tau) for f in (K.subtrie_bands, K.shared_bands)))
+        plain = [(h, p, tuple(K.bands(mat[[p]], size[[p]], text, at[[h]], 1, 20 - at[[h]], np.array([tau]), tau)[0][0].tolist())) for h in range(3) for p in range(8)]
+        assert sub == lists == [r for r in plain if min(r[2]) <= tau]
