@@ -145,7 +145,7 @@ def test_long_lists_are_passed_over_where_a_prefix_is_pruned():
     for run in (K.subtrie_bands, K.shared_bands):
         began = time.process_time()
         hit, post, band, work = run(rest, none, text, at, 1, at + len(text), 1)
-        assert time.process_time() - began < 5  # one step for each remainder took 15 s
+        assert time.process_time() - began < 2  # one step for each remainder took 4.4 s, this 0.2 s
         found.append((sorted(zip(hit.tolist(), post.tolist(), map(tuple, band.tolist()))), work))
     assert found[0] == found[1] and (0, 123456) in {f[:2] for f in found[0][0]}
 
